@@ -1,10 +1,58 @@
-"""The corpus pipeline: stages that call the training-data operators, in order."""
+"""The corpus pipeline: five stages over `documents`, each calling one training-data operator.
+
+Each stage takes (spark, docs, sf_dir) and returns a DataFrame; run() writes it as Parquet
+into the shared folder and gives it, read again, to the next stage. All but the last
+return the columns of documents: rejected documents, later copies and leaks go, secrets
+are masked in the text, and the last stage gives the token digests of what is left.
+"""
 
 from __future__ import annotations
 
-STAGES: list = []
+import uuid
+
+from pyspark.sql import DataFrame, SparkSession
+
+from spatialrec.llm import byte_bpe, latent_leaks, lsh_forest, quality_forest, secret_owners
+
+
+def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return quality_forest.keep_documents(docs, quality_forest.fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return lsh_forest.keep_documents(docs)
+
+
+def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return latent_leaks.keep_documents(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+
+
+def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return secret_owners.redact(docs)
+
+
+def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    from spatialrec import _tokenizer_assets
+
+    return byte_bpe.round_trip(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
+
+
+STAGES = [
+    ("quality rules", quality_rules),
+    ("n-gram Jaccard join", near_duplicates),
+    ("benchmark decontamination", decontamination),
+    ("secret scans", secrets),
+    ("byte-level BPE", tokens),
+]
+#: The forest, the LSH forest and the tokenizer cannot be said in SQL: see tests/llm/test_pipeline.py.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir: str):
-    raise NotImplementedError
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    shared = spark.sparkContext.getConf().get("spark.checkpoint.dir", "/tmp/spatialrec-checkpoints")
+    folder = f"{shared}/pipeline-{uuid.uuid4().hex}"
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for k, (_, stage) in enumerate(STAGES):
+        stage(spark, docs, sf_dir).write.parquet(f"{folder}/{k}")
+        docs = spark.read.parquet(f"{folder}/{k}")
+    return docs
