@@ -154,7 +154,7 @@ def _score(table: pa.Table, answers: pa.Table, totals: tuple[int, int], k: float
     return pa.table([pa.array(c, t) for c, t in zip(columns, kinds)], names=[x.split()[0] for x in ROWS.split(", ")])
 
 
-def score(docs: DataFrame, k: float = 30.0, folds: int = 10, block_bytes: int = 16_000_000, n_blocks: int | None = None) -> DataFrame:
+def score(docs: DataFrame, k: float = 30.0, folds: int = 10, block_bytes: int = 4_000_000, n_blocks: int | None = None) -> DataFrame:
     """One row per document. k: weight of the unigram state in each history's smoothing.
 
     The answers of the buckets are checkpointed: the totals N and V are read from them.

@@ -97,7 +97,7 @@ def dealt(table: pa.Table):
         yield ids, np.concatenate([[0], np.cumsum(lens)]).astype(np.int64), buf
 
 
-def pieces(table: pa.Table, most: int = 2_000_000):
+def pieces(table: pa.Table, most: int = 1_000_000):
     """As dealt(), cut between documents into buffers of about `most` bytes."""
     for ids, bounds, buf in dealt(table):
         at = 0

@@ -398,7 +398,7 @@ def _table(rows: list[tuple], schema: pa.Schema) -> pa.Table:
     return pa.table([pa.array(list(c), f.type) for c, f in zip(cols, schema)], schema=schema)
 
 
-def remove_repeats(docs: DataFrame, length: int = 50, block_bytes: int = 16_000_000, hot: int = 4096, n_blocks: int | None = None, with_kept: bool = False) -> DataFrame:
+def remove_repeats(docs: DataFrame, length: int = 50, block_bytes: int = 4_000_000, hot: int = 4096, n_blocks: int | None = None, with_kept: bool = False) -> DataFrame:
     """One row per document: digest columns, and `kept` (the bytes that stay) if with_kept."""
     if length < 4:
         raise ValueError("length: 4 or more")
