@@ -61,7 +61,8 @@ class Windows:
         low = np.where(valid, slide(h, self.reach, np.minimum), U64(0))
         padded = np.concatenate([np.zeros(self.side, U64), low, np.zeros(self.side, U64)])
         at = np.flatnonzero(slide(padded, self.reach, np.maximum) == h)
-        return ph, at, h[at], np.searchsorted(bounds, at, "right") - 1
+        # anchors are small hashes: mixed again, they are even over the buckets
+        return ph, at, mix(h[at] ^ U64(0x6A09E667F3BCC909)), np.searchsorted(bounds, at, "right") - 1
 
     def context(self, bounds, at, doc):
         left = np.minimum(self.side, at - bounds[doc])
