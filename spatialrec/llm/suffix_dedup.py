@@ -6,10 +6,11 @@ anchor): equal windows have equal anchors, so only anchors that two documents
 share can matter, about one byte in thirteen is an anchor, and no window is missed.
 
 1. blocks send the distinct anchor hashes to buckets, which say which are shared;
-2. blocks send the distinct byte contexts of shared anchors; a bucket sorts the
-   anchored suffixes by a mergesort whose comparisons are binary searches on prefix
-   polynomial hashes, checks the neighbours' bytes (a collision falls back to the
-   bytes themselves) and finds the least document of each window;
+2. blocks send the distinct byte contexts of shared anchors (what stands left and right
+   of them, and a second hash of the anchor); a bucket sorts the suffixes behind equal
+   anchors by a mergesort whose comparisons are binary searches on prefix polynomial
+   hashes, checks the neighbours' bytes (a collision falls back to the bytes themselves)
+   and finds the least document of each window;
 3. blocks mark and remove. Anchors in many documents (`hot`) are asked for by
    window instead of by anchor, so no bucket holds a hot anchor's contexts alone.
 
@@ -72,15 +73,23 @@ class Windows:
     def context_key(self, ph, at, left, right):
         return mix(ph.span(at - left, at + self.key + right) ^ (left.astype(U64) * U64(0x9E3779B97F4A7C15)))
 
-    def bytes_at(self, buf, at, left, right):
-        """[n, side + key + side] bytes around anchors; 0 outside of the document."""
+    def sides(self, buf, at, left, right):
+        """[n, 2 * side] bytes left and right of anchors; 0 outside of the document."""
         pad = np.concatenate([np.zeros(self.side, np.uint8), buf, np.zeros(self.side, np.uint8)])
-        m = pad[at[:, None] + np.arange(2 * self.side + self.key)]
         col = np.arange(self.side)
+        m = pad[at[:, None] + np.concatenate([col, col + self.side + self.key])]
         m[:, : self.side][col[None, :] < (self.side - left)[:, None]] = 0
-        m[:, self.side + self.key :][col[None, :] >= right[:, None]] = 0
+        m[:, self.side :][col[None, :] >= right[:, None]] = 0
         return m
 
+    def check(self, buf, at):
+        """A second, independent hash of each anchor's bytes."""
+        up = np.cumprod(np.full(self.key, 0x01000193, np.uint64)).astype(np.uint32)
+        out = np.zeros(len(at), np.uint32)
+        for i in range(self.key):
+            out += (buf[at + i].astype(np.uint32) + np.uint32(7)) * up[i]
+        return out
+
 
 def _firsts(*keys: np.ndarray) -> np.ndarray:
     """Where sorted rows begin a new key."""
@@ -90,39 +99,54 @@ def _firsts(*keys: np.ndarray) -> np.ndarray:
     return new
 
 
+def _cut(h: np.ndarray, n: int) -> np.ndarray:
+    """The keys as bytes for the wire: 48 bits beside the bucket, or all of them when buckets are many.
+
+    Two anchors that then fall together are only taken for shared; step 2 compares in full.
+    """
+    return np.ascontiguousarray(h).view(np.uint8).reshape(-1, 8)[:, : 6 if n <= 65536 else 8]
+
+
+def _uncut(raw: np.ndarray, bucket: int, n: int) -> np.ndarray:
+    out = np.zeros((len(raw), 8), np.uint8)
+    out[:, : raw.shape[1]] = raw
+    h = out.view(U64).reshape(-1)
+    return h | (U64(bucket) << U64(48)) if n <= 65536 else h
+
+
+def _code(h: np.ndarray, n: int) -> np.ndarray:
+    return (h & U64((1 << 48) - 1)) | (bucket_of(h, n).astype(U64) << U64(48)) if n <= 65536 else h
+
+
 # ---- 1. which anchors are shared
 
 
 def _ask_shared(table: pa.Table, w: Windows, n: int) -> pa.Table:
-    block, hs, ds, base = table.column("block")[0].as_py(), [], [], 0
+    block, hs, base = table.column("block")[0].as_py(), [], 0
     for ids, bounds, buf in pieces(table):
         _, _, h, doc = w.anchors(buf, bounds)
-        order = np.lexsort((doc, h))
+        order = np.argsort(h, kind="stable")  # documents stay in order within a hash
         h, doc = h[order], doc[order]
-        keep = _firsts(h, doc)
-        hs.append(h[keep])
-        ds.append(doc[keep] + base)
+        hs.append(h[_firsts(h, doc)])
         base += len(ids)
-    h = np.concatenate(hs) if hs else np.zeros(0, U64)
-    order = np.argsort(h, kind="stable")
-    h = h[order]
+    h = np.sort(np.concatenate(hs)) if hs else np.zeros(0, U64)
     begin = np.flatnonzero(_firsts(h))
     count = np.diff(np.append(begin, len(h)))
     h, count = h[begin], np.minimum(count, 65535).astype(np.uint16)
-    rows = [(b, block, 0, put(h[s], count[s])) for b, s in by_bucket(h, n)]
-    return _table(rows, _MESSAGE)
+    return _table([(b, block, 0, put(_cut(h[s], n), count[s])) for b, s in by_bucket(h, n)], _MESSAGE)
 
 
-def _tell_shared(table: pa.Table, hot: int) -> pa.Table:
+def _tell_shared(table: pa.Table, hot: int, n: int) -> pa.Table:
+    bucket = table.column("bucket")[0].as_py()
     blocks, parts = table.column("block").to_pylist(), [take(b) for b in table.column("blob").to_pylist()]
-    h = np.concatenate([p[0] for p in parts])
+    h = np.concatenate([_uncut(p[0], bucket, n) for p in parts])
     c = np.concatenate([p[1] for p in parts]).astype(np.int64)
-    order = np.argsort(h, kind="stable")
+    order = np.argsort(h)
     begin = np.flatnonzero(_firsts(h[order]))
     total = np.add.reduceat(c[order], begin) if len(begin) else c
     state = np.empty(len(h), np.uint8)
     state[order] = np.repeat(np.where(total < 2, 0, np.where(total < hot, 1, 2)).astype(np.uint8), np.diff(np.append(begin, len(h))))
-    out, at, bucket = [], 0, table.column("bucket")[0].as_py()
+    out, at = [], 0
     for block, p in zip(blocks, parts):
         own = state[at : at + len(p[0])]
         at += len(p[0])
@@ -134,11 +158,11 @@ def _tell_shared(table: pa.Table, hot: int) -> pa.Table:
 # ---- 2. contexts of the shared ones
 
 
-def _known(answers: pa.Table) -> tuple[np.ndarray, np.ndarray]:
-    parts = [take(b) for b in answers.column("blob").to_pylist()]
+def _known(answers: pa.Table, n: int) -> tuple[np.ndarray, np.ndarray]:
+    parts = [(b, *take(x)) for b, x in zip(answers.column("bucket").to_pylist(), answers.column("blob").to_pylist())]
     if not parts:
         return np.zeros(0, U64), np.zeros(0, np.uint8)
-    h, s = np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts])
+    h, s = np.concatenate([_uncut(p[1], p[0], n) for p in parts]), np.concatenate([p[2] for p in parts])
     order = np.argsort(h)
     return h[order], s[order]
 
@@ -151,12 +175,12 @@ def _find(sorted_keys: np.ndarray, keys: np.ndarray) -> np.ndarray:
     return np.where(sorted_keys[at] == keys, at, -1)
 
 
-def _window_rows(w: Windows, m, left, right, ids):
+def _window_rows(w: Windows, buf, at, left, right, ids):
     """Every window of hot anchors: bytes, id."""
     bits, own = [], []
     for o in range(w.reach):  # o bytes of the window lie right of the anchor
         ok = (left >= w.side - o) & (right >= o)
-        bits.append(m[ok, o : o + w.length])
+        bits.append(buf[(at[ok] - (w.side - o))[:, None] + np.arange(w.length)])
         own.append(ids[ok])
     return np.concatenate(bits), np.concatenate(own)
 
@@ -177,38 +201,45 @@ def _least(m: np.ndarray, h: np.ndarray, ids: np.ndarray):
     return m[new], h[new], ids[new], order, np.cumsum(new) - 1
 
 
+def _once(h: np.ndarray, key: np.ndarray, ids: np.ndarray):
+    """Rows of distinct (h, key) in order, and the least id of each."""
+    order = np.lexsort((key, h))
+    begin = np.flatnonzero(_firsts(h[order], key[order]))
+    return order[begin], (np.minimum.reduceat(ids[order], begin) if len(begin) else ids)
+
+
 def _ask_contexts(table: pa.Table, answers: pa.Table, w: Windows, n: int) -> pa.Table:
     if not table.num_rows:
         return _table([], _MESSAGE)
-    known, state = _known(answers)
+    known, state = _known(answers, n)
     block = table.column("block")[0].as_py()
     cold, hot = [], []
     for ids, bounds, buf in pieces(table):
         ph, at, h, doc = w.anchors(buf, bounds)
-        found = _find(known, h)
+        found = _find(known, _code(h, n))
         kind = np.where(found >= 0, state[found] if len(state) else 0, 0)
-        left, right = w.context(bounds, at, doc)
-        for want, into in ((1, cold), (2, hot)):
-            pick = np.flatnonzero(kind == want)
-            if not len(pick):
-                continue
-            key = w.context_key(ph, at[pick], left[pick], right[pick])
-            order = np.lexsort((ids[doc[pick]], key))
-            first = order[_firsts(key[order])]  # the least id of each context in this buffer
-            pick, key = pick[first], key[first]
-            m = w.bytes_at(buf, at[pick], left[pick], right[pick])
-            into.append((h[pick], key, m, left[pick].astype(np.uint8), right[pick].astype(np.uint8), ids[doc[pick]]))
+        pick = np.flatnonzero(kind == 1)
+        if len(pick):
+            left, right = w.context(bounds, at[pick], doc[pick])
+            key = w.context_key(ph, at[pick], left, right)
+            first, least = _once(h[pick], key, ids[doc[pick]])
+            pick, key, left, right = pick[first], key[first], left[first], right[first]
+            cold.append((h[pick], key, w.check(buf, at[pick]), w.sides(buf, at[pick], left, right), left.astype(np.uint8), right.astype(np.uint8), least))
+        pick = np.flatnonzero(kind == 2)
+        if len(pick):
+            left, right = w.context(bounds, at[pick], doc[pick])
+            m, own = _window_rows(w, buf, at[pick], left, right, ids[doc[pick]])
+            m, x, own, _, _ = _least(m, _matrix_hash(m), own)
+            hot.append((m, x, own))
     rows = []
     if cold:
-        h, key, m, left, right, ids = (np.concatenate(x) for x in zip(*cold))
-        order = np.lexsort((ids, key, h))
-        keep = order[_firsts(h[order], key[order])]
-        h, key, m, left, right, ids = (x[keep] for x in (h, key, m, left, right, ids))
-        rows += [(b, block, 0, put(h[s], key[s], m[s], left[s], right[s], ids[s])) for b, s in by_bucket(h, n)]
+        h, key, check, m, left, right, ids = (np.concatenate(x) for x in zip(*cold))
+        keep, least = _once(h, key, ids)
+        h, check, m, left, right = (x[keep] for x in (h, check, m, left, right))
+        rows += [(b, block, 0, put(h[s], check[s], m[s], left[s], right[s], least[s])) for b, s in by_bucket(h, n)]
     if hot:
-        _, _, m, left, right, ids = (np.concatenate(x) for x in zip(*hot))
-        m, ids = _window_rows(w, m, left.astype(int), right.astype(int), ids)
-        m, h, ids, _, _ = _least(m, _matrix_hash(m), ids)
+        m, h, ids = (np.concatenate(x) for x in zip(*hot))
+        m, h, ids, _, _ = _least(m, h, ids)
         rows += [(b, block, 1, put(h[s], m[s], ids[s])) for b, s in by_bucket(h, n)]
     return _table(rows, _MESSAGE)
 
@@ -252,51 +283,62 @@ def merge_sort(ph: PrefixHash, buf: np.ndarray, start: np.ndarray, length: np.nd
     return perm
 
 
-def _window_minima(w: Windows, m, left, right, ids, h) -> np.ndarray:
+def _window_minima(w: Windows, h, check, m, left, right, ids) -> np.ndarray:
     """[n, reach] least document id that holds each window of each context."""
-    n, side, key = len(m), w.side, w.key
+    content = mix(_matrix_hash(m) ^ (left.astype(U64) << U64(8)) ^ right.astype(U64) ^ (check.astype(U64) << U64(32)))
+    order = np.lexsort((content, check, h))
+    new = _firsts(h[order], check[order], content[order])
+    if len(order) > 1:  # equal hashes with other bytes stay apart
+        new[1:] |= (m[order][1:] != m[order][:-1]).any(axis=1) | (left[order][1:] != left[order][:-1]) | (right[order][1:] != right[order][:-1])
+    begin = np.flatnonzero(new)
+    back = np.empty(len(order), np.int64)
+    back[order] = np.cumsum(new) - 1
+    least, first = np.minimum.reduceat(ids[order], begin), order[begin]
+    return _distinct_minima(w, h[first], check[first], m[first], left[first].astype(np.int64), right[first].astype(np.int64), least)[back]
+
+
+def _distinct_minima(w: Windows, h, check, m, left, right, ids) -> np.ndarray:
+    """The same for distinct contexts, equal anchors next to each other."""
+    side = w.side
     out = np.repeat(ids[:, None], w.reach, axis=1)
-    order = np.argsort(h, kind="stable")
-    group = np.cumsum(_firsts(h[order])) - 1
-    anchor = m[:, side : side + key]
-    if n > 1 and (anchor[order][1:] != anchor[order][:-1]).any(axis=1)[group[1:] == group[:-1]].any():
-        order = np.lexsort(anchor.T[::-1])  # a collision of anchors: group by the bytes themselves
-        group = np.cumsum(np.concatenate([[True], (anchor[order][1:] != anchor[order][:-1]).any(axis=1)])) - 1
-    many = np.bincount(group)[group] > 1
-    order, group = order[many], group[many]
+    group = np.cumsum(_firsts(h, check)) - 1
+    order = np.flatnonzero(np.bincount(group)[group] > 1)
     if not len(order):
         return out
-    m, left, right, ids = m[order], left[order].astype(np.int64), right[order].astype(np.int64), ids[order]
+    m, left, right, ids, group = m[order], left[order], right[order], ids[order], group[order]
     flat = np.ascontiguousarray(m).reshape(-1)
-    ph, wide = PrefixHash(flat), m.shape[1]
-    row = np.arange(len(m), dtype=np.int64) * wide
-    tail = row + side + key
+    ph = PrefixHash(flat)
+    row = np.arange(len(m), dtype=np.int64) * (2 * side)
+    tail = row + side
     perm = merge_sort(ph, flat, tail, right, group)
-    a, b = perm[:-1], perm[1:]
-    most = np.minimum(right[a], right[b])
-    lcp = ph.common(tail[a], tail[b], most)
-    differ = m[a, side + key :] != m[b, side + key :]
-    true = np.minimum(np.where(differ.any(axis=1), differ.argmax(axis=1), side), most) if side else most
-    if (lcp != true).any():  # a collision in the sort: order by the bytes
-        perm = np.lexsort((*[m[:, side + key + i] for i in range(side - 1, -1, -1)], group))
+
+    def neighbours(perm):
         a, b = perm[:-1], perm[1:]
-        differ = m[a, side + key :] != m[b, side + key :]
-        lcp = np.minimum(np.where(differ.any(axis=1), differ.argmax(axis=1), side), np.minimum(right[a], right[b]))
+        most = np.minimum(right[a], right[b])
+        differ = m[a, side:] != m[b, side:]
+        return ph.common(tail[a], tail[b], most), np.minimum(np.where(differ.any(axis=1), differ.argmax(axis=1), side), most)
+
+    hashed, lcp = neighbours(perm)
+    if (hashed != lcp).any():  # a collision in the sort: order by the bytes
+        perm = np.lexsort((right, *[m[:, side + i] for i in range(side - 1, -1, -1)], group))
+        lcp = neighbours(perm)[1]
     m, left, right, ids, group, row, back = m[perm], left[perm], right[perm], ids[perm], group[perm], row[perm], order[perm]
     apart = group[1:] != group[:-1]
     for o in range(w.reach):
         need = side - o
         cls = np.concatenate([[0], np.cumsum(apart | (lcp < o))])
         ok = np.flatnonzero((left >= need) & (right >= o))
-        if len(ok) < 2:
+        crowd = np.bincount(cls[ok], minlength=1)
+        ok = ok[crowd[cls[ok]] > 1]  # alone behind its anchor: nothing to compare
+        if not len(ok):
             continue
-        head = ph.raw(row[ok] + side - need, row[ok] + side)
+        head = ph.raw(row[ok] + o, row[ok] + side)
         both = mix(head + cls[ok].astype(U64) * U64(0xC2B2AE3D27D4EB4F))
-        seq = np.argsort(both, kind="stable")
+        seq = np.argsort(both)
         x = ok[seq]
         new = _firsts(both[seq], cls[x])
-        if need:
-            new[1:] |= (m[x[1:], side - need : side] != m[x[:-1], side - need : side]).any(axis=1)
+        if need and len(x) > 1:
+            new[1:] |= ~new[1:] & (m[x[1:], o:side] != m[x[:-1], o:side]).any(axis=1)
         begin = np.flatnonzero(new)
         out[back[x], o] = np.repeat(np.minimum.reduceat(ids[x], begin), np.diff(np.append(begin, len(x))))
     return out
@@ -308,11 +350,10 @@ def _tell_contexts(table: pa.Table, w: Windows) -> pa.Table:
     cold = [(b, take(x)) for b, k, x in rows if k == 0]
     hot = [(b, take(x)) for b, k, x in rows if k == 1]
     if cold:
-        h, key, m, left, right, ids = (np.concatenate(x) for x in zip(*[p for _, p in cold]))
-        low, at = _window_minima(w, m, left, right, ids, h), 0
-        for block, p in cold:
+        low, at = _window_minima(w, *(np.concatenate(x) for x in zip(*[p for _, p in cold]))), 0
+        for block, p in cold:  # by distinct anchors; their contexts are in the block's own order
             s = slice(at, at := at + len(p[0]))
-            out.append((block, bucket, 0, put(h[s], key[s], low[s])))
+            out.append((block, bucket, 0, put(p[0][_firsts(p[0])], low[s])))
     if hot:
         h, m, ids = (np.concatenate(x) for x in zip(*[p for _, p in hot]))
         _, _, low, order, cls = _least(m, h, ids)
@@ -328,52 +369,70 @@ def _tell_contexts(table: pa.Table, w: Windows) -> pa.Table:
 
 
 def _answers(table: pa.Table, w: Windows):
-    parts = {0: [], 1: []}
-    for kind, blob in zip(table.column("kind").to_pylist(), table.column("blob").to_pylist()):
-        parts[kind].append(take(blob))
+    """Of cold anchors: hashes in order and the minima of their contexts; of hot ones: windows."""
+    rows = sorted(zip(table.column("kind").to_pylist(), table.column("bucket").to_pylist(), table.column("blob").to_pylist()))
+    parts = {k: [take(x) for kind, _, x in rows if kind == k] for k in (0, 1)}
     none = np.zeros(0, U64)
-    cold = [np.concatenate(x) for x in zip(*parts[0])] if parts[0] else [none, none, np.zeros((0, w.reach), np.int64)]
+    cold = [np.concatenate(x) for x in zip(*parts[0])] if parts[0] else [none, np.zeros((0, w.reach), np.int64)]
     hot = [np.concatenate(x) for x in zip(*parts[1])] if parts[1] else [none, np.zeros(0, np.int64)]
-    both = mix(cold[0] ^ (cold[1] * U64(3)))
-    order, seq = np.argsort(both), np.argsort(hot[0])
-    return (both[order], *[c[order] for c in cold]), (hot[0][seq], hot[1][seq])
-
-
-def _marks(w: Windows, ids, bounds, buf, cold, hot) -> np.ndarray:
-    """True for each byte that goes."""
-    ph, at, h, doc = w.anchors(buf, bounds)
+    order = np.argsort(hot[0])
+    return cold, (hot[0][order], hot[1][order])
+
+
+def _contexts(parts: list, w: Windows, anchors: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct (h, key) of the given anchors in the block, in the order they were sent."""
+    hs, keys = [np.zeros(0, U64)], [np.zeros(0, U64)]
+    for _, bounds, _, (ph, at, h, doc) in parts:
+        pick = np.flatnonzero(_find(anchors, h) >= 0)
+        left, right = w.context(bounds, at[pick], doc[pick])
+        key = w.context_key(ph, at[pick], left, right)
+        first, _ = _once(h[pick], key, np.zeros(len(pick), np.int64))
+        hs.append(h[pick][first])
+        keys.append(key[first])
+    h, key = np.concatenate(hs), np.concatenate(keys)
+    first, _ = _once(h, key, np.zeros(len(h), np.int64))
+    return h[first], key[first]
+
+
+def _marks(w: Windows, ids, bounds, buf, found_anchors, cold, hot) -> np.ndarray:
+    """True for each byte that goes. cold: (mixed key, h, key, minima) by mixed key."""
+    ph, at, h, doc = found_anchors
     left, right = w.context(bounds, at, doc)
-    edge = np.zeros(len(buf) + 1, np.int64)
-    begins = []
+    begins = [np.zeros(0, np.int64)]
     if len(cold[0]) and len(at):
-        key = w.context_key(ph, at, left, right)
-        found = _find(cold[0], mix(h ^ (key * U64(3))))
-        found[(found >= 0) & ((cold[1][found] != h) | (cold[2][found] != key))] = -1
-        hit = np.flatnonzero(found >= 0)
-        low = cold[3][found[hit]]
+        hit = np.flatnonzero(_find(cold[4], h) >= 0)
+        key = w.context_key(ph, at[hit], left[hit], right[hit])
+        found = _find(cold[0], mix(h[hit] ^ (key * U64(3))))
+        good = (found >= 0) & (cold[1][found] == h[hit]) & (cold[2][found] == key)
+        hit, found = hit[good], found[good]
+        low = cold[3][found]
+        own = ids[doc[hit]]
+        some = (low < own[:, None]).any(axis=1)
+        hit, low, own = hit[some], low[some], own[some]
         for o in range(w.reach):
-            ok = (low[:, o] < ids[doc[hit]]) & (left[hit] >= w.side - o) & (right[hit] >= o)
+            ok = (low[:, o] < own) & (left[hit] >= w.side - o) & (right[hit] >= o)
             begins.append(at[hit[ok]] - (w.side - o))
     if len(hot[0]):
         for o in range(w.reach):
             ok = np.flatnonzero((left >= w.side - o) & (right >= o))
             begin = at[ok] - (w.side - o)
-            own = doc[ok]
             found = _find(hot[0], ph.span(begin, begin + w.length))
-            good = (found >= 0) & (hot[1][found] < ids[own])
-            begins.append(begin[good])
-    if begins:
-        begin = np.concatenate(begins)
-        edge[: len(buf) + 1] += np.bincount(begin, minlength=len(buf) + 1)[: len(buf) + 1]
-        edge -= np.bincount(begin + w.length, minlength=len(buf) + 1)[: len(buf) + 1]
-    return np.cumsum(edge[:-1]) > 0
+            begins.append(begin[(found >= 0) & (hot[1][found] < ids[doc[ok]])])
+    begin = np.concatenate(begins)
+    edge = np.bincount(begin, minlength=len(buf) + 1)
+    return np.cumsum((edge - np.bincount(begin + w.length, minlength=len(buf) + 1))[:-1]) > 0
 
 
 def _remove(table: pa.Table, answers: pa.Table, w: Windows, with_kept: bool) -> pa.Table:
-    cold, hot = _answers(answers, w)
+    (anchors, low), hot = _answers(answers, w)
+    parts = [(ids, bounds, buf, w.anchors(buf, bounds)) for ids, bounds, buf in pieces(table)]
+    h, key = _contexts(parts, w, anchors) if len(anchors) else (anchors, anchors)
+    both = mix(h ^ (key * U64(3)))
+    order = np.argsort(both)
+    cold = (both[order], h[order], key[order], low[order], anchors)
     out: dict[str, list] = {k: [] for k in ("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept")}
-    for ids, bounds, buf in pieces(table):
-        gone = _marks(w, ids, bounds, buf, cold, hot)
+    for ids, bounds, buf, found_anchors in parts:
+        gone = _marks(w, ids, bounds, buf, found_anchors, cold, hot)
         begins = gone.copy()
         begins[1:] &= ~gone[:-1]
         inner = bounds[1:-1]
@@ -408,7 +467,7 @@ def remove_repeats(docs: DataFrame, length: int = 50, block_bytes: int = 4_000_0
     text = deal(docs, n)
     shared = (
         text.groupBy("block").applyInArrow(lambda t: _ask_shared(t, w, n), MESSAGE)
-        .groupBy("bucket").applyInArrow(lambda t: _tell_shared(t, hot), ANSWER)
+        .groupBy("bucket").applyInArrow(lambda t: _tell_shared(t, hot, n), ANSWER)
     )
     windows = (
         text.groupBy("block").cogroup(shared.groupBy("block")).applyInArrow(lambda t, a: _ask_contexts(t, a, w, n), MESSAGE)
