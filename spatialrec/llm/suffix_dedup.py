@@ -213,7 +213,7 @@ def _ask_contexts(table: pa.Table, answers: pa.Table, w: Windows, n: int) -> pa.
         return _table([], _MESSAGE)
     known, state = _known(answers, n)
     block = table.column("block")[0].as_py()
-    cold, hot = [], []
+    cold, hot, hot_anchors = [], [], []
     for ids, bounds, buf in pieces(table):
         ph, at, h, doc = w.anchors(buf, bounds)
         found = _find(known, _code(h, n))
@@ -231,6 +231,7 @@ def _ask_contexts(table: pa.Table, answers: pa.Table, w: Windows, n: int) -> pa.
             m, own = _window_rows(w, buf, at[pick], left, right, ids[doc[pick]])
             m, x, own, _, _ = _least(m, _matrix_hash(m), own)
             hot.append((m, x, own))
+            hot_anchors.append(np.unique(h[pick]))
     rows = []
     if cold:
         h, key, check, m, left, right, ids = (np.concatenate(x) for x in zip(*cold))
@@ -241,6 +242,8 @@ def _ask_contexts(table: pa.Table, answers: pa.Table, w: Windows, n: int) -> pa.
         m, h, ids = (np.concatenate(x) for x in zip(*hot))
         m, h, ids, _, _ = _least(m, h, ids)
         rows += [(b, block, 1, put(h[s], m[s], ids[s])) for b, s in by_bucket(h, n)]
+        own = np.unique(np.concatenate(hot_anchors))  # a bucket sends them back as they are
+        rows += [(b, block, 2, put(own[s])) for b, s in by_bucket(own, n)]
     return _table(rows, _MESSAGE)
 
 
@@ -345,8 +348,9 @@ def _distinct_minima(w: Windows, h, check, m, left, right, ids) -> np.ndarray:
 
 
 def _tell_contexts(table: pa.Table, w: Windows) -> pa.Table:
-    bucket, out = table.column("bucket")[0].as_py(), []
+    bucket = table.column("bucket")[0].as_py()
     rows = list(zip(table.column("block").to_pylist(), table.column("kind").to_pylist(), table.column("blob").to_pylist()))
+    out = [(b, bucket, 2, x) for b, k, x in rows if k == 2]
     cold = [(b, take(x)) for b, k, x in rows if k == 0]
     hot = [(b, take(x)) for b, k, x in rows if k == 1]
     if cold:
@@ -371,12 +375,12 @@ def _tell_contexts(table: pa.Table, w: Windows) -> pa.Table:
 def _answers(table: pa.Table, w: Windows):
     """Of cold anchors: hashes in order and the minima of their contexts; of hot ones: windows."""
     rows = sorted(zip(table.column("kind").to_pylist(), table.column("bucket").to_pylist(), table.column("blob").to_pylist()))
-    parts = {k: [take(x) for kind, _, x in rows if kind == k] for k in (0, 1)}
+    parts = {k: [take(x) for kind, _, x in rows if kind == k] for k in (0, 1, 2)}
     none = np.zeros(0, U64)
     cold = [np.concatenate(x) for x in zip(*parts[0])] if parts[0] else [none, np.zeros((0, w.reach), np.int64)]
     hot = [np.concatenate(x) for x in zip(*parts[1])] if parts[1] else [none, np.zeros(0, np.int64)]
     order = np.argsort(hot[0])
-    return cold, (hot[0][order], hot[1][order])
+    return cold, (hot[0][order], hot[1][order], np.sort(np.concatenate([none, *[p[0] for p in parts[2]]])))
 
 
 def _contexts(parts: list, w: Windows, anchors: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -413,8 +417,9 @@ def _marks(w: Windows, ids, bounds, buf, found_anchors, cold, hot) -> np.ndarray
             ok = (low[:, o] < own) & (left[hit] >= w.side - o) & (right[hit] >= o)
             begins.append(at[hit[ok]] - (w.side - o))
     if len(hot[0]):
+        hit = np.flatnonzero(_find(hot[2], h) >= 0)
         for o in range(w.reach):
-            ok = np.flatnonzero((left >= w.side - o) & (right >= o))
+            ok = hit[(left[hit] >= w.side - o) & (right[hit] >= o)]
             begin = at[ok] - (w.side - o)
             found = _find(hot[0], ph.span(begin, begin + w.length))
             begins.append(begin[(found >= 0) & (hot[1][found] < ids[doc[ok]])])
