@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
-FLAGSHIP = "cf_topk"
-QUERIES: dict = {}
-ORACLES: dict[str, str] = {}
+from .plans import methods
+
+FLAGSHIP = "combined_topk"
+QUERIES: dict = dict(methods.QUERIES)
+ORACLES: dict[str, str] = dict(methods.ORACLES)
