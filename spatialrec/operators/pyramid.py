@@ -162,7 +162,8 @@ def merge_pass(ratings: DataFrame, model: DataFrame, queries: DataFrame, m: floa
     """
     alive = model.select("cid").distinct()
     for level in range(leaf, 0, -1):
-        decided = merge_decisions(ratings, model.join(alive, "cid", "left_semi"), queries, level, (m,), k, leaf).where("merge").select("cid")
+        kept = materialize(model.join(F.broadcast(alive), "cid", "left_semi"))  # a directory has at most (4**levels - 1) / 3 cells
+        decided = merge_decisions(ratings, kept, queries, level, (m,), k, leaf).where("merge").select("cid")
         busy = alive.where(level_of("cid") == level + 1).select(F.shiftright("cid", 4).alias("cid")).distinct()
         gone = decided.join(busy, "cid", "left_anti")
         here = level_of("cid") == level

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.distance import distance, euclid, fixed, travel_penalty
+from ..sources.store import materialize
 from .cf import topk
 
 ONE = 1_000_000  # fixed-point unit
@@ -111,18 +112,17 @@ def ring_nearest(queries: DataFrame, items: DataFrame, k: int, side: int = 128,
         full = near.where(F.col("pos") == k).join(edge, "qid").where(F.col("d") < F.col("sure")).select("qid")
         last = r == rings
         settled = near if last else near.join(full, "qid", "left_semi")
+        settled = materialize(settled)
         done = settled if done is None else done.unionByName(settled)
-        todo = todo.join(full, "qid", "left_anti")
+        todo = materialize(todo.join(settled.select("qid").distinct(), "qid", "left_anti"))
+        if todo.isEmpty():
+            break
     return done
 
 
 # ---- penalty grid
 
 
-def grid_cells(side: int, step: int) -> object:
-    return None
-
-
 def penalty_grid(items: DataFrame, side: int = 8, size: int = 1024) -> DataFrame:
     """(src, dst, mean_fp, pen_fp, rank): mean distance from each anchor to the items of each cell.
 

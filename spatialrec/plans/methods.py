@@ -450,15 +450,6 @@ def storage_by_level(spark, d):
     return pyramid.directory(r, m).where("entries > 0").groupBy("level").agg(F.count(F.lit(1)).alias("cells"), (F.sum("entries") * 16).alias("bytes"))
 
 
-@query("adaptive_cells")
-def adaptive_cells(spark, d):
-    """Cells that the bottom-up pass keeps at three tradeoffs: 0 merges all, 1 keeps all."""
-    r, q = materialize(V.ratings_snp(spark, d)), home_queries(spark, d)
-    m = materialize(pyramid.build_complete(r))
-    out = [pyramid.merge_pass(r, m, q, x).withColumn("m", F.lit(x)) for x in (0.0, 0.55, 1.0)]
-    return out[0].unionByName(out[1]).unionByName(out[2]).groupBy("m", C.level_of("cid").alias("level")).agg(F.count(F.lit(1)).alias("cells"))
-
-
 # ---- 2.4 travel penalty
 
 
@@ -520,8 +511,8 @@ def travel_topk(spark, d):
 
 @query("travel_items_accessed", _TRAVEL + """, seq AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY pen_fp, item_id) AS pos FROM cand),
 kth AS (SELECT s.qid, s.pos, s.pen_fp, (SELECT list_sort(list(b.score), 'DESC')[10] FROM seq b WHERE b.qid = s.qid AND b.pos < s.pos) AS low FROM seq s WHERE s.pos > 10),
-stop AS (SELECT qid, min(pos) AS at FROM kth WHERE 5000000 - pen_fp <= low GROUP BY ALL)
-SELECT qid, coalesce(max(at) - 1, count(*))::BIGINT AS accessed, count(*) AS candidates FROM cand LEFT JOIN stop USING (qid) GROUP BY qid""")
+stop AS (SELECT qid, min(pos) AS halt FROM kth WHERE 5000000 - pen_fp <= low GROUP BY ALL)
+SELECT qid, coalesce(max(halt) - 1, count(*))::BIGINT AS accessed, count(*) AS candidates FROM cand LEFT JOIN stop USING (qid) GROUP BY qid""")
 def travel_items_accessed(spark, d):
     p, pens, _ = _global(spark, d)
     return travel.accessed(p.join(pens, ["qid", "item_id"]))
