@@ -136,6 +136,28 @@ def _cover(sig: np.ndarray, ids: np.ndarray, pivots: list, near: float, same: fl
         open_[pick[like >= same]] = False
 
 
+def _forest(links: list) -> list:
+    """A spanning forest of the links: connectivity is all that later steps need."""
+    root: dict = {}
+
+    def find(x):
+        path = []
+        while root.get(x, x) != x:
+            path.append(x)
+            x = root[x]
+        for y in path:
+            root[y] = x
+        return x
+
+    out = []
+    for a, b in links:
+        x, y = find(a), find(b)
+        if x != y:
+            root[max(x, y)] = min(x, y)
+            out.append((min(a, b), max(a, b)))
+    return sorted(set(out))
+
+
 def _node_batch(keys, ids, others, sigs) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(ids, pa.int64()), pa.array(others, pa.int64()), pa.array(sigs, pa.binary())], schema=_NODE)
 
@@ -165,7 +187,7 @@ def candidate_links(reps: DataFrame, trees: int, depth: int, near: float = 0.3,
                     chosen = {p for p, _ in pivots}
                     keep += [i for i in part.tolist() if ids[i] in chosen]
                 yield _node_batch(key[keep].view(np.int64), ids[keep], np.zeros(len(keep), np.int64), [small[i].tobytes() for i in keep])
-            if links := sorted(set(links)):
+            if links := _forest(links):
                 a, b = np.array(links, np.int64).T
                 yield _node_batch(a, a, b, [None] * len(a))
 
@@ -187,7 +209,7 @@ def candidate_links(reps: DataFrame, trees: int, depth: int, near: float = 0.3,
                 own = pick[a:b]
                 sig = np.frombuffer(b"".join(sig_col[i].as_py() for i in own.tolist()), np.uint8).reshape(len(own), size)
                 _cover(sig, ids[own], pivots, near, same, links)
-            found = sorted({(min(x), max(x)) for x in links if x[0] != x[1]})
+            found = _forest(links)
             a, b = np.array(found, np.int64).reshape(-1, 2).T
             yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
 
