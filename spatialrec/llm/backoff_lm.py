@@ -28,8 +28,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .blocks import NO_ID, by_bucket, deal, dealt, put, size_blocks, take
-from .bytekit import LOWER, U64, PrefixHash, mix, words
+from .blocks import NO_ID, by_code, code, cut, deal, dealt, put, size_blocks, take, uncut
+from .bytekit import LOWER, U64, PrefixHash, gather, mix, words
 from .suffix_dedup import _ANSWER, _MESSAGE, ANSWER, MESSAGE, _find, _firsts, _table
 
 END = U64(0x5EED0000000000E1)  # fixed value: the end token, also the state that a text begins in
@@ -75,69 +75,106 @@ def _ask(table: pa.Table, n: int, folds: int) -> pa.Table:
     block, singles, pairs, weights = table.column("block")[0].as_py(), [], [], []
     for ids, bounds, buf in dealt(table):
         h, doc = tokens(bounds, buf)
-        train = ~held_out(ids, folds)[doc]
         singles.append(h)
         pairs.append(pair_key(histories(h, doc), h))
-        weights.append(train)
-    rows = []
+        weights.append(~held_out(ids, folds)[doc])
+    rows, weight = [], np.concatenate(weights).astype(np.int64)
     for kind, found in ((0, singles), (1, pairs)):
-        keys, count = _tally(np.concatenate(found), np.concatenate(weights).astype(np.int64))
-        for b, s in by_bucket(keys, n):
-            c = count[s]
-            more = np.flatnonzero(c != 1)  # most are one: state only the others
-            rows.append((b, block, kind, put(keys[s], more.astype(np.int32), c[more])))
+        rows += _message(code(np.concatenate(found), n), weight, block, kind, n)
     return _table(rows, _MESSAGE)
 
 
-def _read(blob: bytes):
-    keys, more, c = take(blob)
-    count = np.ones(len(keys), np.int64)
+def _message(codes: np.ndarray, weight: np.ndarray, block: int, kind: int, n: int) -> list[tuple]:
+    """What a block holds, for each bucket: distinct codes, and the counts that are not one."""
+    codes, count = _tally(codes, weight)
+    rows = []
+    for b, s in by_code(codes, n):
+        more = np.flatnonzero(count[s] != 1)
+        rows.append((b, block, kind, put(cut(codes[s], n), more.astype(np.int32), count[s][more])))
+    return rows
+
+
+def _read(blob: bytes, bucket: int, n: int):
+    raw, more, c = take(blob)
+    count = np.ones(len(raw), np.int64)
     count[more] = c
-    return keys, count
+    return uncut(raw, bucket, n), count
 
 
-def _tell(table: pa.Table) -> pa.Table:
+def _rows(table: pa.Table, kind: int, n: int) -> list[tuple]:
+    bucket = table.column("bucket")[0].as_py()
+    return [(b, *_read(x, bucket, n)) for b, k, x in zip(table.column("block").to_pylist(), table.column("kind").to_pylist(), table.column("blob").to_pylist()) if k == kind]
+
+
+def _tell(table: pa.Table, n: int) -> pa.Table:
     bucket, out = table.column("bucket")[0].as_py(), []
     for kind in (0, 1):
-        rows = [(b, *_read(x)) for b, k, x in zip(table.column("block").to_pylist(), table.column("kind").to_pylist(), table.column("blob").to_pylist()) if k == kind]
+        rows = _rows(table, kind, n)
         if not rows:
             continue
-        keys = np.concatenate([r[1] for r in rows])
-        total_keys, total = _tally(keys, np.concatenate([r[2] for r in rows]))
+        known, total = _tally(np.concatenate([r[1] for r in rows]), np.concatenate([r[2] for r in rows]))
         for block, own, mine in rows:
-            c = total[np.searchsorted(total_keys, own)]
+            c = total[np.searchsorted(known, own)]
             more = np.flatnonzero(c != mine)  # the block knows its own counts
-            out.append((block, bucket, kind, put(own[more], c[more])))
-        if kind == 0:  # tokens and distinct words of this bucket, for the totals
-            out.append((-1, bucket, 2, put(np.array([total.sum(), (total > 0).sum()], np.int64))))
+            if len(more):
+                out.append((block, bucket, kind, put(cut(own[more], n), c[more])))
     return _table(out, _ANSWER)
 
 
-def _score(table: pa.Table, answers: pa.Table, totals: tuple[int, int], k: float, folds: int) -> pa.Table:
-    n_all, v = totals
+def totals(docs: DataFrame, n: int, folds: int) -> tuple[int, int]:
+    """(N, V): training tokens and distinct training tokens, counted over all documents."""
+
+    def ask(batches):
+        for batch in batches:
+            ids = batch.column(0).fill_null(NO_ID).to_numpy(zero_copy_only=False).astype(np.int64)
+            found = []
+            for at, buf, bounds in gather(batch.column(1).fill_null(b"").to_pylist(), 1_000_000):
+                h, doc = tokens(bounds, buf)
+                found.append(_tally(code(h, n)[train], np.ones(train.sum(), np.int64)) if (train := ~held_out(ids[at : at + len(bounds) - 1], folds)[doc]).any() else None)
+            found = [f for f in found if f is not None]
+            if found:
+                rows = _message(np.concatenate([f[0] for f in found]), np.concatenate([f[1] for f in found]), 0, 0, n)
+                yield from _table(rows, _MESSAGE).to_batches()
+
+    def tell(table: pa.Table) -> pa.Table:
+        rows = _rows(table, 0, n)
+        known, count = _tally(np.concatenate([r[1] for r in rows]), np.concatenate([r[2] for r in rows]))
+        return pa.table({"tokens": pa.array([int(count.sum())], pa.int64()), "words": pa.array([len(known)], pa.int64())})
+
+    few = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text"))
+    sums = few.mapInArrow(ask, MESSAGE).groupBy("bucket").applyInArrow(tell, "tokens long, words long").agg(F.sum("tokens"), F.sum("words")).first()
+    return int(sums[0] or 0), int(sums[1] or 0)
+
+
+def _score(table: pa.Table, answers: pa.Table, sums: tuple[int, int], k: float, folds: int, n: int) -> pa.Table:
+    n_all, v = sums
     known = {0: [], 1: []}
+    if not table.num_rows:
+        return pa.Table.from_batches([], _SCORES)
     if answers.num_rows:
-        for kind, blob in zip(answers.column("kind").to_pylist(), answers.column("blob").to_pylist()):
-            if kind in known:
-                known[kind].append(take(blob))
-    parts = []
+        for bucket, kind, blob in zip(answers.column("bucket").to_pylist(), answers.column("kind").to_pylist(), answers.column("blob").to_pylist()):
+            raw, c = take(blob)
+            known[kind].append((uncut(raw, bucket, n), c))
+    parts, singles, pairs, train = [], [], [], []
     for ids, bounds, buf in dealt(table):
         h, doc = tokens(bounds, buf)
-        parts.append((ids, h, doc, ~held_out(ids, folds)[doc]))
-    pairs = [pair_key(histories(h, doc), h) for _, h, doc, _ in parts]
-    train = np.concatenate([t for *_, t in parts]).astype(np.int64)
-    tables = []
-    for kind, keys in ((0, np.concatenate([h for _, h, _, _ in parts])), (1, np.concatenate(pairs))):
-        own, count = _tally(keys, train)
+        u = histories(h, doc)
+        parts.append((ids, doc, code(u, n)))
+        singles.append(code(h, n))
+        pairs.append(code(pair_key(u, h), n))
+        train.append(~held_out(ids, folds)[doc])
+    weight, tables = np.concatenate(train).astype(np.int64), []
+    for kind, found in ((0, singles), (1, pairs)):
+        own, count = _tally(np.concatenate(found), weight)
         if known[kind]:
             other, total = (np.concatenate(x) for x in zip(*known[kind]))
             count[np.searchsorted(own, other)] = total
         tables.append((own, count))
     columns: list[list] = [[] for _ in range(7)]
-    for (ids, h, doc, _), pair in zip(parts, pairs):
+    for (ids, doc, u), h, pair in zip(parts, singles, pairs):
         c = tables[0][1][np.searchsorted(tables[0][0], h)].astype(float)
         both = tables[1][1][np.searchsorted(tables[1][0], pair)].astype(float)
-        at = _find(tables[0][0], histories(h, doc))  # the state's own count; the begin state is END
+        at = _find(tables[0][0], u)  # the state's own count; the begin state is END
         history = np.where(at >= 0, tables[0][1][at], 0).astype(float)
         p = (c + 0.1) / (n_all + 0.1 * (v + 1))
         base = np.log10(p)
@@ -150,23 +187,19 @@ def _score(table: pa.Table, answers: pa.Table, totals: tuple[int, int], k: float
         columns[4] += [n_all] * m
         columns[5] += np.bincount(doc, base, minlength=m).tolist()
         columns[6] += np.bincount(doc, arc, minlength=m).tolist()
-    kinds = [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64()]
-    return pa.table([pa.array(c, t) for c, t in zip(columns, kinds)], names=[x.split()[0] for x in ROWS.split(", ")])
+    return pa.table([pa.array(c, f.type) for c, f in zip(columns, _SCORES)], schema=_SCORES)
 
 
-def score(docs: DataFrame, k: float = 30.0, folds: int = 10, block_bytes: int = 4_000_000, n_blocks: int | None = None) -> DataFrame:
-    """One row per document. k: weight of the unigram state in each history's smoothing.
+_SCORES = pa.schema([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
+
 
-    The answers of the buckets are checkpointed: the totals N and V are read from them.
-    """
+def score(docs: DataFrame, k: float = 30.0, folds: int = 10, block_bytes: int = 4_000_000, n_blocks: int | None = None) -> DataFrame:
+    """One row per document. k: weight of the unigram state in each history's smoothing."""
     n = n_blocks or size_blocks(docs, block_bytes)
+    sums = totals(docs, n, folds)
     text = deal(docs, n)
-    answers = text.groupBy("block").applyInArrow(lambda t: _ask(t, n, folds), MESSAGE).groupBy("bucket").applyInArrow(_tell, ANSWER)
-    answers = checkpointed(answers)
-    sums = [take(r["blob"])[0] for r in answers.where("kind = 2").select("blob").toLocalIterator()]
-    totals = tuple(int(x) for x in np.sum(sums, axis=0)) if sums else (0, 0)
-    own = answers.where("block >= 0")
-    return text.groupBy("block").cogroup(own.groupBy("block")).applyInArrow(lambda t, a: _score(t, a, totals, k, folds), ROWS)
+    answers = text.groupBy("block").applyInArrow(lambda t: _ask(t, n, folds), MESSAGE).groupBy("bucket").applyInArrow(lambda t: _tell(t, n), ANSWER)
+    return text.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(lambda t, a: _score(t, a, sums, k, folds, n), ROWS)
 
 
 def checkpointed(df: DataFrame) -> DataFrame:

@@ -119,3 +119,34 @@ def by_bucket(sorted_keys: np.ndarray, n: int):
     for a, b in zip(np.concatenate([[0], cuts]), np.concatenate([cuts, [len(bucket)]])):
         if b > a:
             yield int(bucket[a]), slice(int(a), int(b))
+
+
+# ---- keys on the wire: 48 bits beside the bucket, or all 64 when buckets are many
+
+
+def code(h: np.ndarray, n: int) -> np.ndarray:
+    """What a cut key stands for: (bucket, low 48 bits). Codes in order are buckets in order."""
+    return (h & np.uint64((1 << 48) - 1)) | (bucket_of(h, n).astype(np.uint64) << np.uint64(48)) if n <= 65536 else h
+
+
+def by_code(sorted_codes: np.ndarray, n: int):
+    """(bucket, slice) of each bucket that the sorted codes reach."""
+    if n > 65536:
+        yield from by_bucket(sorted_codes, n)
+        return
+    bucket = (sorted_codes >> np.uint64(48)).astype(np.int64)
+    cuts = np.flatnonzero(np.diff(bucket)) + 1
+    for a, b in zip(np.concatenate([[0], cuts]), np.concatenate([cuts, [len(bucket)]])):
+        if b > a:
+            yield int(bucket[a]), slice(int(a), int(b))
+
+
+def cut(h: np.ndarray, n: int) -> np.ndarray:
+    return np.ascontiguousarray(h).view(np.uint8).reshape(-1, 8)[:, : 6 if n <= 65536 else 8]
+
+
+def uncut(raw: np.ndarray, bucket: int, n: int) -> np.ndarray:
+    out = np.zeros((len(raw), 8), np.uint8)
+    out[:, : raw.shape[1]] = raw
+    h = out.view(np.uint64).reshape(-1)
+    return h | (np.uint64(bucket) << np.uint64(48)) if n <= 65536 else h

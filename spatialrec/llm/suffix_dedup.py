@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .blocks import NO_ID, bucket_of, by_bucket, deal, pieces, put, size_blocks, take
+from .blocks import NO_ID, by_bucket, code, cut, deal, pieces, put, size_blocks, take, uncut
 from .bytekit import U64, PrefixHash, mix, slide
 
 ROWS = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
@@ -99,25 +99,6 @@ def _firsts(*keys: np.ndarray) -> np.ndarray:
     return new
 
 
-def _cut(h: np.ndarray, n: int) -> np.ndarray:
-    """The keys as bytes for the wire: 48 bits beside the bucket, or all of them when buckets are many.
-
-    Two anchors that then fall together are only taken for shared; step 2 compares in full.
-    """
-    return np.ascontiguousarray(h).view(np.uint8).reshape(-1, 8)[:, : 6 if n <= 65536 else 8]
-
-
-def _uncut(raw: np.ndarray, bucket: int, n: int) -> np.ndarray:
-    out = np.zeros((len(raw), 8), np.uint8)
-    out[:, : raw.shape[1]] = raw
-    h = out.view(U64).reshape(-1)
-    return h | (U64(bucket) << U64(48)) if n <= 65536 else h
-
-
-def _code(h: np.ndarray, n: int) -> np.ndarray:
-    return (h & U64((1 << 48) - 1)) | (bucket_of(h, n).astype(U64) << U64(48)) if n <= 65536 else h
-
-
 # ---- 1. which anchors are shared
 
 
@@ -133,13 +114,13 @@ def _ask_shared(table: pa.Table, w: Windows, n: int) -> pa.Table:
     begin = np.flatnonzero(_firsts(h))
     count = np.diff(np.append(begin, len(h)))
     h, count = h[begin], np.minimum(count, 65535).astype(np.uint16)
-    return _table([(b, block, 0, put(_cut(h[s], n), count[s])) for b, s in by_bucket(h, n)], _MESSAGE)
+    return _table([(b, block, 0, put(cut(h[s], n), count[s])) for b, s in by_bucket(h, n)], _MESSAGE)
 
 
 def _tell_shared(table: pa.Table, hot: int, n: int) -> pa.Table:
     bucket = table.column("bucket")[0].as_py()
     blocks, parts = table.column("block").to_pylist(), [take(b) for b in table.column("blob").to_pylist()]
-    h = np.concatenate([_uncut(p[0], bucket, n) for p in parts])
+    h = np.concatenate([uncut(p[0], bucket, n) for p in parts])
     c = np.concatenate([p[1] for p in parts]).astype(np.int64)
     order = np.argsort(h)
     begin = np.flatnonzero(_firsts(h[order]))
@@ -162,7 +143,7 @@ def _known(answers: pa.Table, n: int) -> tuple[np.ndarray, np.ndarray]:
     parts = [(b, *take(x)) for b, x in zip(answers.column("bucket").to_pylist(), answers.column("blob").to_pylist())]
     if not parts:
         return np.zeros(0, U64), np.zeros(0, np.uint8)
-    h, s = np.concatenate([_uncut(p[1], p[0], n) for p in parts]), np.concatenate([p[2] for p in parts])
+    h, s = np.concatenate([uncut(p[1], p[0], n) for p in parts]), np.concatenate([p[2] for p in parts])
     order = np.argsort(h)
     return h[order], s[order]
 
@@ -216,7 +197,7 @@ def _ask_contexts(table: pa.Table, answers: pa.Table, w: Windows, n: int) -> pa.
     cold, hot, hot_anchors = [], [], []
     for ids, bounds, buf in pieces(table):
         ph, at, h, doc = w.anchors(buf, bounds)
-        found = _find(known, _code(h, n))
+        found = _find(known, code(h, n))
         kind = np.where(found >= 0, state[found] if len(state) else 0, 0)
         pick = np.flatnonzero(kind == 1)
         if len(pick):
