@@ -115,9 +115,9 @@ def _tell(table: pa.Table, n: int) -> pa.Table:
         known, total = _tally(np.concatenate([r[1] for r in rows]), np.concatenate([r[2] for r in rows]))
         for block, own, mine in rows:
             c = total[np.searchsorted(known, own)]
-            more = np.flatnonzero(c != mine)  # the block knows its own counts
-            if len(more):
-                out.append((block, bucket, kind, put(cut(own[more], n), c[more])))
+            more = c != mine  # the block knows its own counts, and the order in which it asked
+            if more.any():
+                out.append((block, bucket, kind, put(np.packbits(more), c[more])))
     return _table(out, _ANSWER)
 
 
@@ -148,13 +148,12 @@ def totals(docs: DataFrame, n: int, folds: int) -> tuple[int, int]:
 
 def _score(table: pa.Table, answers: pa.Table, sums: tuple[int, int], k: float, folds: int, n: int) -> pa.Table:
     n_all, v = sums
-    known = {0: [], 1: []}
     if not table.num_rows:
         return pa.Table.from_batches([], _SCORES)
+    known: dict[int, list] = {0: [], 1: []}
     if answers.num_rows:
         for bucket, kind, blob in zip(answers.column("bucket").to_pylist(), answers.column("kind").to_pylist(), answers.column("blob").to_pylist()):
-            raw, c = take(blob)
-            known[kind].append((uncut(raw, bucket, n), c))
+            known[kind].append((bucket, *take(blob)))
     parts, singles, pairs, train = [], [], [], []
     for ids, bounds, buf in dealt(table):
         h, doc = tokens(bounds, buf)
@@ -166,9 +165,10 @@ def _score(table: pa.Table, answers: pa.Table, sums: tuple[int, int], k: float,
     weight, tables = np.concatenate(train).astype(np.int64), []
     for kind, found in ((0, singles), (1, pairs)):
         own, count = _tally(np.concatenate(found), weight)
-        if known[kind]:
-            other, total = (np.concatenate(x) for x in zip(*known[kind]))
-            count[np.searchsorted(own, other)] = total
+        asked = dict(by_code(own, n))
+        for bucket, mask, total in known[kind]:
+            s = asked[bucket]
+            count[s.start + np.flatnonzero(np.unpackbits(mask)[: s.stop - s.start])] = total
         tables.append((own, count))
     columns: list[list] = [[] for _ in range(7)]
     for (ids, doc, u), h, pair in zip(parts, singles, pairs):
