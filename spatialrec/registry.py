@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from .plans import methods
+from .plans import methods, surround
 
 FLAGSHIP = "combined_topk"
-QUERIES: dict = dict(methods.QUERIES)
-ORACLES: dict[str, str] = dict(methods.ORACLES)
+QUERIES: dict = methods.QUERIES | surround.QUERIES
+ORACLES: dict[str, str] = methods.ORACLES | surround.ORACLES
