@@ -111,13 +111,18 @@ def redact(docs: DataFrame, mask: str = "[redacted]") -> DataFrame:
     """The documents with every span masked and all other columns as they were.
 
     Rows find their spans by doc_id and a hash of the text; n_chars follows the new text.
+    Columns of any name pass through: those added here take names that the rows lack.
     """
-    found = scan(docs).where(F.size("all") > 0).select(F.col("doc_id").alias("_id"), F.col("hash").alias("_hash"), F.col("all").alias("_all"))
-    found = found.groupBy("_id", "_hash").agg(F.min("_all").alias("_all"))
+    free = "_"
+    while any(c.lower().startswith(free) for c in docs.columns):
+        free += "_"
+    id_, hash_, all_, text_ = (free + c for c in ("id", "hash", "all", "text"))
+    found = scan(docs).where(F.size("all") > 0).select(F.col("doc_id").alias(id_), F.col("hash").alias(hash_), F.col("all").alias(all_))
+    found = found.groupBy(id_, hash_).agg(F.min(all_).alias(all_))
     text_hash = F.xxhash64(F.coalesce(docs["text"], F.lit("")))
-    hit = docs.join(found, docs["doc_id"].cast("long").eqNullSafe(found["_id"]) & (text_hash == found["_hash"]), "left")
+    hit = docs.join(found, docs["doc_id"].cast("long").eqNullSafe(found[id_]) & (text_hash == found[hash_]), "left")
     pieces = F.aggregate(
-        "_all",
+        all_,
         F.struct(F.lit(0).alias("at"), F.lit("").alias("out")),
         lambda acc, s: F.struct(
             F.greatest(acc["at"], s["end"]).alias("at"),
@@ -125,10 +130,12 @@ def redact(docs: DataFrame, mask: str = "[redacted]") -> DataFrame:
         ),
         lambda acc: F.concat(acc["out"], F.substring(F.col("text"), acc["at"] + 1, F.length("text"))),
     )
-    text = F.when(F.col("_all").isNull(), F.col("text")).otherwise(pieces)
-    out = hit.withColumn("_text", text)
-    cols = [F.col("_text").alias("text") if c == "text" else F.when(F.col("_all").isNull(), F.col(c)).otherwise(F.length("_text")).cast(docs.schema[c].dataType).alias(c) if c == "n_chars" else F.col(c) for c in docs.columns]
-    return out.select(*cols)
+    clean = F.col(all_).isNull()
+    out = hit.withColumn(text_, F.when(clean, F.col("text")).otherwise(pieces))
+    new = {"text": F.col(text_)}
+    if "n_chars" in docs.columns:
+        new["n_chars"] = F.when(clean, F.col("n_chars")).otherwise(F.length(text_)).cast(docs.schema["n_chars"].dataType)
+    return out.select(*[new.get(c, F.col(f"`{c}`")).alias(c) for c in docs.columns])
 
 
 def op2_secret_owners(spark, sf_dir: str) -> DataFrame:
