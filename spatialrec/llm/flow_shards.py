@@ -126,10 +126,16 @@ def reshard(docs: DataFrame, old_shard: Column, n_new: int = 24) -> DataFrame:
     session = docs.sparkSession
     plan = session.createDataFrame([(i, c, n, n == counts[i, c]) for (i, c), n in outs.items()] or [(-1, -1, 0, False)], "old int, class int, n long, whole boolean")
     told = rows.join(F.broadcast(plan), ["old", "class"], "left")
-    # of a class that moves in part, the smallest rows go
+    # of a class that moves in part, the smallest rows go: all below a limit, and enough of the limit's size
     part = told.where("n is not null and not whole")
-    ranked = part.withColumn("k", F.row_number().over(Window.partitionBy("old", "class").orderBy("size", "doc_id", "row"))).where("k <= n").select(F.col("row"), F.lit(True).alias("goes"))
-    told = checkpointed(told.join(ranked, "row", "left").withColumn("moved", F.coalesce("whole", F.lit(False)) | F.coalesce("goes", F.lit(False))).select("row", "doc_id", "size", "text_crc32", "old", "moved"))
+    ladder = part.groupBy("old", "class", "size").agg(F.count(F.lit(1)).alias("c"), F.first("n").alias("n"))
+    below = Window.partitionBy("old", "class").orderBy("size").rowsBetween(Window.unboundedPreceding, -1)
+    ladder = ladder.withColumn("at", F.coalesce(F.sum("c").over(below), F.lit(0))).where("at < n and at + c >= n")
+    limits = checkpointed(ladder.select("old", "class", F.col("size").alias("limit"), (F.col("n") - F.col("at")).alias("need")))  # a row for each entry of the plan at most
+    told = told.join(F.broadcast(limits), ["old", "class"], "left")
+    ties = _numbered(told.where("size = limit"), ["old", "class"], ["row"], "k").where("k < need").select("row", F.lit(True).alias("goes"))
+    told = told.join(ties, "row", "left").withColumn("moved", F.coalesce("whole", F.lit(False)) | F.coalesce(F.col("size") < F.col("limit"), F.lit(False)) | F.coalesce("goes", F.lit(False)))
+    told = checkpointed(told.select("row", "doc_id", "size", "text_crc32", "old", "moved"))
     gone = _numbered(told.where("moved").withColumn("_one", F.lit(0)), ["_one"], ["row"], "nth").drop("_one")
     ends, at = [], 0
     for j, n in sorted(ins.items()):
@@ -143,10 +149,13 @@ def reshard(docs: DataFrame, old_shard: Column, n_new: int = 24) -> DataFrame:
 
 
 def rewrite(docs: DataFrame, assigned: DataFrame, path: str) -> None:
-    """Write the files of the shards that gain or lose rows; docs.doc_id must be unique."""
+    """Write the files of the shards that gain or lose rows; docs.doc_id must be unique.
+
+    Columns of docs named shard and slot give way to the new ones.
+    """
     touched = assigned.where("moved").select(F.explode(F.array("old", "shard")).alias("shard")).distinct()
     rows = assigned.join(F.broadcast(touched), "shard").select(F.col("doc_id").alias("_id"), "shard", "slot")
-    out = docs.join(rows, docs["doc_id"] == rows["_id"]).drop("_id")
+    out = docs.drop("shard", "slot").join(rows, docs["doc_id"] == rows["_id"]).drop(rows["_id"])
     out.repartition("shard", F.floor(F.col("slot") / 1_000_000)).sortWithinPartitions("shard", "slot").write.partitionBy("shard").parquet(path)
 
 
