@@ -109,6 +109,39 @@ def test_leaks(spark):
     assert len(got) == len(rows)
 
 
+def leak_windows(text, item, common=0.75, loose=0.6):
+    """Items shares of every window by the plain table of the longest common subsequence."""
+
+    def longest(a, b):
+        row = [0] * (len(a) + 1)
+        for x in b:
+            last = row[:]
+            for i, y in enumerate(a):
+                row[i + 1] = last[i] + 1 if x == y else max(last[i + 1], row[i])
+        return row[-1]
+
+    a, w, best = item.split(), text.split(), 0.0
+    for s in range(0, max(1, len(w) - len(a) // 2), max(1, len(a) // 2)):
+        b = w[s : s + len(a) + len(a) // 2]
+        if len(set(a) & set(b)) < 0.3 * len(set(a)):
+            continue
+        share = longest(a, b) / len(a)
+        if share >= loose and (share >= common or longest(a[-8:], b) * 2 >= min(8, len(a))):
+            best = max(best, share)
+    return best
+
+
+def test_leaks_of_a_passage_in_a_third_of_many_documents(spark):
+    rng = random.Random(4)
+    vocab = ["".join(rng.choice("bcdfgaeiou") for _ in range(rng.randint(3, 8))) for _ in range(4000)]
+    text = lambda k: " ".join(rng.choice(vocab) for _ in range(k))
+    items = [(0, text(20)), (1, text(40))]
+    n, hot = 60_000, items[0][1]
+    rows = [(i, text(20) + " " + hot + " " + text(20) if i % 5 < 2 else text(20)) for i in range(n)]
+    got = latent_leaks.leaks(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"))
+    assert {(r.doc_id, *r["items"]) for r in got.where("contaminated").collect()} == {(i, 0) for i in range(n) if i % 5 < 2}
+
+
 def test_secrets(spark):
     rows = [(1, 'x token = "abcdef0123" y', "en", "a", 1), (2, "AKIA" + "A1" * 8 + "\nq", "en", "b", 1), (3, "ab" * 12 + "!", "en", "a", 1), (4, None, None, None, 1), (5, "id Zz9" + "k" * 20, "en", "c", 1), (6, "id Yy8" + "k" * 20, "en", "c", 1), (7, "id Yy8" + "k" * 20, "en", "d", 1)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
