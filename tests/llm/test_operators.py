@@ -142,6 +142,28 @@ def test_leaks_of_a_passage_in_a_third_of_many_documents(spark):
     assert {(r.doc_id, *r["items"]) for r in got.where("contaminated").collect()} == {(i, 0) for i in range(n) if i % 5 < 2}
 
 
+@pytest.mark.parametrize("scale", [1, 300, 100_000])
+def test_leaks_are_those_of_brute_force_at_any_number_of_documents(scale):
+    """The gate with the frequencies of a larger corpus: paraphrases by replaced and dropped words."""
+    rng = random.Random(6)
+    vocab = ["".join(rng.choice("bcdfgaeiou") for _ in range(rng.randint(3, 8))) for _ in range(3000)]
+    draw = lambda k: [vocab[int(len(vocab) * rng.random() ** 3)] for _ in range(k)]
+    words = [draw(rng.randint(15, 59)) for _ in range(20)]
+    texts = []
+    for j in range(240):
+        w, way = words[j % 20], j // 20 % 4
+        leak = [draw(1)[0] if way < 2 and i % (5 - 2 * way) == 2 else x for i, x in enumerate(w) if way < 2 or i % (7 - 2 * way) != 2]
+        texts.append(" ".join(draw(rng.randint(0, 90)) + leak + draw(rng.randint(0, 90))))
+    items = latent_leaks.Items([(k, " ".join(w)) for k, w in enumerate(words)])
+    df = collections.Counter(int(i) for t in texts for i in set(items.index(latent_leaks.Items([(0, t)]).words[0]).tolist()) if i >= 0)
+    df = latent_leaks.np.array([df[i] * scale for i in range(len(items.vocabulary))])
+    idf = latent_leaks.np.maximum(latent_leaks.np.log((len(texts) * scale + 1.0) / (df + 1.0)), 1e-3)
+    basis = latent_leaks.np.linalg.qr(latent_leaks.np.random.default_rng(2).standard_normal((len(idf), 8)))[0]
+    got = latent_leaks.Finder(items, idf, basis, 16, 0.3, 0.75, 0.6, 5).find([t.encode() for t in texts])
+    want = [{k: s for k, w in enumerate(words) if (s := leak_windows(t, " ".join(w)))} for t in texts]
+    assert got == want and sum(map(len, want)) > 150
+
+
 def test_secrets(spark):
     rows = [(1, 'x token = "abcdef0123" y', "en", "a", 1), (2, "AKIA" + "A1" * 8 + "\nq", "en", "b", 1), (3, "ab" * 12 + "!", "en", "a", 1), (4, None, None, None, 1), (5, "id Zz9" + "k" * 20, "en", "c", 1), (6, "id Yy8" + "k" * 20, "en", "c", 1), (7, "id Yy8" + "k" * 20, "en", "d", 1)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
