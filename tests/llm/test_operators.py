@@ -164,6 +164,19 @@ def test_leaks_are_those_of_brute_force_at_any_number_of_documents(scale):
     assert got == want and sum(map(len, want)) > 150
 
 
+def test_leaks_of_short_and_long_items(spark):
+    rng = random.Random(8)
+    vocab = ["".join(rng.choice("bcdfgaeiou") for _ in range(rng.randint(3, 8))) for _ in range(3000)]
+    text = lambda k: " ".join(rng.choice(vocab) for _ in range(k))
+    items = [(0, "xqa"), (1, "xqb xqc"), (2, "xqd xqe xqf xqd"), (3, text(900)), (4, text(5)), (5, "")]
+    rows = [(i, text(200)) for i in range(40)]
+    for d, k in ((0, 0), (1, 1), (2, 2), (3, 3), (4, 4)):
+        rows[d] = (d, text(90) + " " + items[k][1] + " " + text(90))
+    rows += [(40, text(9) + " xqb " + text(1) + " xqc"), (41, "xqd xqe xqf"), (42, "xqb"), (43, "xqc xqb"), (44, "xqa")]
+    got = latent_leaks.leaks(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect()
+    assert {(r.doc_id, i) for r in got for i in r["items"]} == {(0, 0), (1, 1), (2, 2), (3, 3), (4, 4), (44, 0)}
+
+
 def test_secrets(spark):
     rows = [(1, 'x token = "abcdef0123" y', "en", "a", 1), (2, "AKIA" + "A1" * 8 + "\nq", "en", "b", 1), (3, "ab" * 12 + "!", "en", "a", 1), (4, None, None, None, 1), (5, "id Zz9" + "k" * 20, "en", "c", 1), (6, "id Yy8" + "k" * 20, "en", "c", 1), (7, "id Yy8" + "k" * 20, "en", "d", 1)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
