@@ -3,10 +3,11 @@
 Documents are sets of five-word shingles (lower-cased ASCII; a text of one to four words
 is one shingle; without a word there is none, and no link). Equal sets are one class.
 
-The forest has `trees` prefix tries of MinHash signatures. The matched prefix starts at
-`deepest` and is shortened until the recall of a pair at the threshold reaches `recall`
-(1 - (1 - s**depth)**trees): 16 trees at depth 4 and 0.9997 by default. Members of a trie
-node are not paired: each is compared by its signature with the node's pivots and linked
+The forest has `trees` trees of MinHash signatures, all cut at one depth: the largest, up
+to `deepest`, at which the recall of a pair at the threshold reaches `recall`
+(1 - (1 - s**depth)**trees), fixed before any data are read; 16 trees at depth 4 and 0.9997
+by default. No prefix is shortened for a node or a query. Members of a tree's node are not
+paired: each is compared by its signature with the node's pivots and linked
 to a pivot, first inside each mapper (so a hot node reaches a bucket as a few pivots) and
 then in the bucket, streaming in key order with the pivots alone in memory. If two texts
 are similar, their pivots are too, so the links connect every pair to be found.
