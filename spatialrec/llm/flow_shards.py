@@ -6,6 +6,8 @@ class (cost: mean bytes of a row) into a hub, and sinks with the new capacities,
 just enough may take one row more. Its solution says how many rows of each old shard's
 size classes move; the rows that move are the smallest ones, so only shards with a
 surplus lose rows and only shards with room gain them: `rewrite` touches no other files.
+The row at the margin of each shard, the only one that the choice of the larger shards
+turns on, has an arc of its own with its exact size, so the bytes moved are the fewest.
 
 Counts by (old shard, size class) are bounded by shards x classes, and slots are given by
 a fixed number of hash buckets, so nothing that grows with the rows is gathered.
@@ -22,7 +24,7 @@ from collections import defaultdict
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .backoff_lm import checkpointed
+from ..sources.store import materialize as checkpointed
 
 BUCKETS = 4096  # fixed bound of the slot offsets: BUCKETS x shards rows
 
@@ -76,25 +78,50 @@ class Flow:
                 total += push * self.arcs[k][2]
 
 
-def plan_moves(held: dict[int, list[tuple[int, int, int]]], n_new: int):
-    """held: per old shard (class, rows, bytes). Returns (rows out by (old, class), rows in by new shard, cost)."""
+def plan_moves(held: dict[int, list[tuple[int, int, int]]], n_new: int, margin: dict[int, tuple[int, int, int, int]] = {}):
+    """held: per old shard (class, rows, bytes), classes in order of size.
+
+    margin: per old shard (class, rows of it that go in any case, their bytes, size of the row after
+    them): the one row that stays only if its shard is among those with a row more. Its arc has the exact
+    cost, so the flow's choice is exact although the other arcs have mean costs.
+    Returns (rows out by (old, class), rows in by new shard).
+    """
     total = sum(r for rows in held.values() for _, r, _ in rows)
     base, extra = divmod(total, n_new)
-    flow, outs, ins = Flow(), {}, {}
+    flow, outs, ins = Flow(), defaultdict(list), {}
     for i, rows in sorted(held.items()):
         count = sum(r for _, r, _ in rows)
         flow.arc("s", ("old", i), count, 0)
         if i < n_new:
             flow.arc(("old", i), ("new", i), count, 0)
         for c, r, b in rows:
-            outs[i, c] = flow.arc(("old", i), "hub", r, b * 16 // r)
+            parts = [(r, b)]
+            if i in margin and margin[i][0] == c:
+                _, sure, below, size = margin[i]
+                parts = [(sure, below), (1, size), (r - sure - 1, b - below - size)]
+            outs[i, c] += [flow.arc(("old", i), "hub", n, x * 16 // n) for n, x in parts if n]
     for j in range(n_new):
         ins[j] = flow.arc("hub", ("new", j), total, 0)
         flow.arc(("new", j), "t", base, 0)
         flow.arc(("new", j), "more", 1, 0)
     flow.arc("more", "t", extra, 0)
-    cost = flow.solve("s", "t")
-    return {k: n for k, a in outs.items() if (n := flow.used(a))}, {j: n for j, a in ins.items() if (n := flow.used(a))}, cost / 16
+    flow.solve("s", "t")
+    return {k: n for k, arcs in outs.items() if (n := sum(map(flow.used, arcs)))}, {j: n for j, a in ins.items() if (n := flow.used(a))}
+
+
+def marginal_classes(held: dict[int, list[tuple[int, int, int]]], n_new: int) -> dict[int, tuple[int, int]]:
+    """Per old shard with a surplus: the class of its marginal row, and how many rows of the class come before it."""
+    base = sum(r for rows in held.values() for _, r, _ in rows) // n_new
+    out = {}
+    for i, rows in held.items():
+        left = sum(r for _, r, _ in rows) - base - 1  # rows that go even if the shard may hold one more
+        if i < n_new and left >= 0:
+            for c, r, _ in rows:
+                if left < r:
+                    out[i] = (c, left)
+                    break
+                left -= r
+    return out
 
 
 def size_class(size: Column) -> Column:
@@ -113,25 +140,41 @@ def _numbered(rows: DataFrame, by: list[str], order: list[str], name: str) -> Da
     return rows.withColumn("_own", own).join(F.broadcast(count), [*by, "_b"]).withColumn(name, (F.col("_at") + F.col("_own")).cast("long")).drop("_at", "_own", "_b")
 
 
-def reshard(docs: DataFrame, old_shard: Column, n_new: int = 24) -> DataFrame:
-    """(doc_id, size, text_crc32, old, shard, slot, moved) of each row."""
+def _ladder(rows: DataFrame, plan: DataFrame) -> DataFrame:
+    """plan (old, class, n) with the size at which its n smallest rows end: (limit, at, below).
+
+    at and below: how many rows of the class are smaller than limit, and their bytes.
+    """
+    steps = rows.join(F.broadcast(plan), ["old", "class"]).groupBy("old", "class", "n", "size").agg(F.count(F.lit(1)).alias("c"))
+    under = Window.partitionBy("old", "class").orderBy("size").rowsBetween(Window.unboundedPreceding, -1)
+    steps = steps.withColumn("at", F.coalesce(F.sum("c").over(under), F.lit(0))).withColumn("below", F.coalesce(F.sum(F.col("c") * F.col("size")).over(under), F.lit(0)))
+    return steps.where("at < n and at + c >= n").select("old", "class", "n", F.col("size").alias("limit"), "at", "below")
+
+
+def reshard(docs: DataFrame, old_shard: Column, n_new: int = 24, row: Column | None = None) -> DataFrame:
+    """(doc_id, size, text_crc32, old, shard, slot, moved) of each row, and `row` if it was given.
+
+    row: a column that tells the rows of docs apart in every reading, such as file_row().
+    """
     text = F.coalesce(F.col("text"), F.lit("")).cast("binary")
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), (F.octet_length(text) + 8).cast("long").alias("size"), F.crc32(text).alias("text_crc32"), old_shard.cast("int").alias("old"))
-    rows = checkpointed(rows.withColumn("row", F.monotonically_increasing_id()).withColumn("class", size_class(F.col("size"))))
+    own = F.monotonically_increasing_id() if row is None else row
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), (F.octet_length(text) + 8).cast("long").alias("size"), F.crc32(text).alias("text_crc32"), old_shard.cast("int").alias("old"), own.alias("row"))
+    rows = checkpointed(rows.withColumn("class", size_class(F.col("size"))))
     held = defaultdict(list)
     for r in rows.groupBy("old", "class").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("b")).orderBy("old", "class").collect():
         held[r["old"]].append((r["class"], r["n"], r["b"]))
-    outs, ins, _ = plan_moves(held, n_new)
-    counts = {(i, c): r for i, own in held.items() for c, r, _ in own}
     session = docs.sparkSession
-    plan = session.createDataFrame([(i, c, n, n == counts[i, c]) for (i, c), n in outs.items()] or [(-1, -1, 0, False)], "old int, class int, n long, whole boolean")
-    told = rows.join(F.broadcast(plan), ["old", "class"], "left")
+    told_off = "old int, class int, n long"
+    edge = marginal_classes(held, n_new)
+    known = _ladder(rows, session.createDataFrame([(i, c, k + 1) for i, (c, k) in edge.items()], told_off)).collect() if edge else []  # a row for each old shard at most
+    margin = {r["old"]: (r["class"], r["n"] - 1, r["below"] + (r["n"] - 1 - r["at"]) * r["limit"], r["limit"]) for r in known}
+    outs, ins = plan_moves(held, n_new, margin)
+    counts = {(i, c): r for i, own_ in held.items() for c, r, _ in own_}
+    plan = session.createDataFrame([(i, c, n, n == counts[i, c]) for (i, c), n in outs.items()] or [(-1, -1, 0, False)], f"{told_off}, whole boolean")
+    told = rows.join(F.broadcast(plan.select("old", "class", "whole")), ["old", "class"], "left")
     # of a class that moves in part, the smallest rows go: all below a limit, and enough of the limit's size
-    part = told.where("n is not null and not whole")
-    ladder = part.groupBy("old", "class", "size").agg(F.count(F.lit(1)).alias("c"), F.first("n").alias("n"))
-    below = Window.partitionBy("old", "class").orderBy("size").rowsBetween(Window.unboundedPreceding, -1)
-    ladder = ladder.withColumn("at", F.coalesce(F.sum("c").over(below), F.lit(0))).where("at < n and at + c >= n")
-    limits = checkpointed(ladder.select("old", "class", F.col("size").alias("limit"), (F.col("n") - F.col("at")).alias("need")))  # a row for each entry of the plan at most
+    limits = _ladder(rows, plan.where("not whole").select("old", "class", "n")).select("old", "class", "limit", (F.col("n") - F.col("at")).alias("need"))
+    limits = checkpointed(limits)  # a row for each entry of the plan at most
     told = told.join(F.broadcast(limits), ["old", "class"], "left")
     ties = _numbered(told.where("size = limit"), ["old", "class"], ["row"], "k").where("k < need").select("row", F.lit(True).alias("goes"))
     told = told.join(ties, "row", "left").withColumn("moved", F.coalesce("whole", F.lit(False)) | F.coalesce(F.col("size") < F.col("limit"), F.lit(False)) | F.coalesce("goes", F.lit(False)))
@@ -145,18 +188,29 @@ def reshard(docs: DataFrame, old_shard: Column, n_new: int = 24) -> DataFrame:
     for j, end in reversed(ends):
         to = F.when(F.col("nth") < end, F.lit(j)).otherwise(to)
     placed = told.where("not moved").withColumn("shard", F.col("old")).unionByName(gone.withColumn("shard", to).drop("nth"))
-    return _numbered(checkpointed(placed), ["shard"], ["doc_id", "row"], "slot").drop("row")
+    out = _numbered(checkpointed(placed), ["shard"], ["doc_id", "row"], "slot")
+    return out.drop("row") if row is None else out
+
+
+def file_row() -> Column:
+    """File and place in the file of each row of a file scan: the same in every reading."""
+    return F.struct(F.col("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("at"))
 
 
-def rewrite(docs: DataFrame, assigned: DataFrame, path: str) -> None:
-    """Write the files of the shards that gain or lose rows; docs.doc_id must be unique.
+def rewrite(docs: DataFrame, old_shard: Column, path: str, n_new: int = 24) -> DataFrame:
+    """Write anew the files of the shards that gain or lose rows, all columns kept; returns the layout.
 
-    Columns of docs named shard and slot give way to the new ones.
+    docs: a file scan. Rows keep to their file and place, so null and repeated ids are rows like
+    others. The folder has one subfolder for each shard; a column named shard or slot gives way to the new ones.
     """
-    touched = assigned.where("moved").select(F.explode(F.array("old", "shard")).alias("shard")).distinct()
-    rows = assigned.join(F.broadcast(touched), "shard").select(F.col("doc_id").alias("_id"), "shard", "slot")
-    out = docs.drop("shard", "slot").join(rows, docs["doc_id"] == rows["_id"]).drop(rows["_id"])
+    assigned = checkpointed(reshard(docs, old_shard, n_new, file_row()))
+    ends = assigned.where("moved").select(F.explode(F.array("old", "shard")).alias("s")).distinct().collect()  # old and new shards at most
+    touched = sorted({r["s"] for r in ends})
+    rows = assigned.where(F.col("shard").isin(touched)).select(F.col("row").alias("_row"), F.col("shard").alias("_shard"), F.col("slot").alias("_slot"))
+    near = docs.withColumn("_here", file_row()).where(old_shard.cast("int").isin(touched))  # a row of a touched shard comes from one
+    out = near.join(rows, F.col("_here") == F.col("_row")).drop("_here", "_row", "shard", "slot").withColumnsRenamed({"_shard": "shard", "_slot": "slot"})
     out.repartition("shard", F.floor(F.col("slot") / 1_000_000)).sortWithinPartitions("shard", "slot").write.partitionBy("shard").parquet(path)
+    return assigned
 
 
 def old_layout(n_old: int = 20) -> Column:
