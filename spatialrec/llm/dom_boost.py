@@ -1,6 +1,6 @@
 """Main-text extraction: gradient-boosted trees over DOM-node features, hierarchical decoding.
 
-Pages are parsed to trees by one tokenising pattern. Each element gets features of its
+Pages are parsed to trees in one forward pass. Each element gets features of its
 subtree (density of text, links, marks and elements), attribute tokens, depth and
 siblings; boosted trees give the log odds that it belongs to the article. Decoding picks
 the labelling of the tree with the largest total score in which nothing is kept below a
@@ -9,8 +9,8 @@ dropped element, so an ancestor and its descendants never contradict each other.
 The trees are trained when the query starts, on pages that a generator of layouts makes
 (fixed seed, `pages` of them): the given pages carry no labels.
 
-Cases: null or empty html gives an empty text; unclosed or stray tags, cut-off pages and
-unknown elements are parsed as browsers do in the main; repeated rows are each extracted;
+Cases: null or empty html gives an empty text; unclosed or stray tags and unknown elements are
+parsed as browsers do in the main; a page cut off inside a tag ends before that tag; repeated rows are each extracted;
 other columns are ignored; an empty table gives no rows.
 """
 
@@ -25,8 +25,9 @@ from pyspark.sql import DataFrame
 
 ROWS = "page_id long, url string, text string, n_chars long"
 
-_TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:"[^"]*"|'[^']*'|[^>"'])*)>|<[!?][^>]*>""", re.S)
-_ATTR = re.compile(r"""([^\s=/"']+)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"']+))""")
+_NAME = re.compile(r"(/?)([a-zA-Z][^\s/>]*)")
+_EVENT = re.compile("[>\"']")
+_ATTR = re.compile(r"""(?<![^\s=/"'])([^\s=/"']++)\s*+=\s*+(?:"([^"]*)"|'([^']*)'|([^\s"']+))""")
 # Element classes of the HTML standard.
 _VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 _RAW = frozenset("script style textarea title noscript template iframe svg xmp noembed".split())
@@ -44,6 +45,92 @@ _MARKS = re.compile(r"[.,;:!?]")
 _OPEN: dict = {}
 
 
+class Scanner:
+    """The tags of a page in one forward pass, in time in proportion to its length.
+
+    A tag ends at the first > outside of quotes; if its quotes never close, at the first > at all;
+    without one, the page ends in it. Quotes at which such a search failed are remembered, so
+    no stretch is searched again and again.
+    """
+
+    def __init__(self, source: str):
+        self.source, self._failed = source, set()
+
+    def _close(self, p: int) -> int:
+        j, opened, source = p, [], self.source
+        while (m := _EVENT.search(source, j)) and (k := m.start()) not in self._failed:
+            if source[k] == ">":
+                return k
+            opened.append(k)
+            j = source.find(source[k], k + 1) + 1
+            if not j:
+                break
+        self._failed.update(opened)
+        return source.find(">", p)
+
+    def tag(self, at: int):
+        """(begin, end, closing, name, attributes) of the next tag; name is None for comments and the like."""
+        source = self.source
+        while (i := source.find("<", at)) >= 0:
+            if m := _NAME.match(source, i + 1):
+                k = self._close(m.end())
+                return (i, k + 1, bool(m[1]), m[2].lower(), source[m.end() : k]) if k >= 0 else (i, len(source), False, None, "")
+            if source.startswith("!--", i + 1):
+                k = source.find("-->", i + 4)
+                return i, k + 3 if k >= 0 else len(source), False, None, ""
+            if source[i + 1 : i + 2] in ("!", "?"):
+                return i, source.find(">", i) + 1 or len(source), False, None, ""
+            at = i + 1  # a plain character
+        return None
+
+
+_WALLS = frozenset(("td", "th", "table", "article", "body"))  # an inline end tag does not reach beyond these
+
+
+class Nest:
+    """The open elements, with the places of each name, so that no step walks down the stack."""
+
+    def __init__(self):
+        self.ids, self.tags, self.where = [0], ["html"], {"html": [0]}
+        self.blocks, self.walls = [0], [-1]
+
+    def push(self, i: int, tag: str) -> None:
+        k = len(self.ids)
+        self.ids.append(i)
+        self.tags.append(tag)
+        self.where.setdefault(tag, []).append(k)
+        if tag in _BLOCK and tag != "p":
+            self.blocks.append(k)
+        if tag in _WALLS:
+            self.walls.append(k)
+
+    def cut(self, k: int) -> None:
+        for tag in self.tags[k:]:
+            self.where[tag].pop()
+        del self.ids[k:], self.tags[k:]
+        for marks in (self.blocks, self.walls):
+            while marks[-1] >= k:
+                marks.pop()
+
+    def last(self, tag: str) -> int:
+        at = self.where.get(tag)
+        return at[-1] if at else -1
+
+    def in_p(self) -> bool:
+        return self.last("p") > self.blocks[-1]
+
+    def shut(self, name: str) -> None:
+        k = self.last(name)
+        stop = self.blocks[-1] if name == "p" else self.walls[-1] if name not in _BLOCK else 0
+        if k > 0 and k > stop:
+            self.cut(k)
+
+    def close_like(self, alike, scope) -> None:
+        k = max(map(self.last, alike))
+        if k > 0 and k > max(map(self.last, scope)):
+            self.cut(k)
+
+
 class Page:
     """Elements in document order: parent, tag, attribute flags, and the texts between tags."""
 
@@ -52,22 +139,20 @@ class Page:
     def __init__(self, source: str, truth: bool = False):
         self.tag, self.parent, self.good, self.bad, self.truth, self.end = ["html"], [-1], [0], [0], [None], [0]
         self.texts: list[tuple[int, str]] = []  # (element, raw text); a block boundary is (element, None)
-        stack, at, texts, low = [0], 0, self.texts, None
-        for m in _TOKEN.finditer(source):
-            if m.start() < at:
-                continue
-            if m.start() > at:
-                texts.append((stack[-1], source[at : m.start()]))
-            at, name = m.end(), m[2]
+        scan, nest, at, texts, low = Scanner(source), Nest(), 0, self.texts, None
+        while token := scan.tag(at):
+            begin, end, closing, name, attributes = token
+            if begin > at:
+                texts.append((nest.ids[-1], source[at:begin]))
+            at = end
             if name is None:
                 continue
-            name = name.lower()
-            if m[1]:
-                self._shut(stack, name)
+            if closing:
+                nest.shut(name)
                 if name in _BLOCK:
-                    texts.append((stack[-1], None))
+                    texts.append((nest.ids[-1], None))
                 continue
-            if name in ("html", "body") and name in (self.tag[i] for i in stack):
+            if name in ("html", "body") and nest.last(name) >= 0:
                 continue
             if name in _RAW:
                 low = source.lower() if low is None else low
@@ -75,69 +160,45 @@ class Page:
                 at = len(source) if end < 0 else max(source.find(">", end) + 1, end + 2)
                 continue
             if name in _BLOCK:
-                if name != "html" and any(self.tag[i] == "p" for i in stack[-12:]) and self._in_p(stack):
-                    self._shut(stack, "p")
+                if nest.in_p():
+                    nest.shut("p")
                 if name in _CLOSES:
-                    self._close_like(stack, *_CLOSES[name])
-                texts.append((stack[-1], None))
+                    nest.close_like(*_CLOSES[name])
+                texts.append((nest.ids[-1], None))
             if name == "br":
-                texts.append((stack[-1], " "))
+                texts.append((nest.ids[-1], " "))
             if name in _VOID:
                 continue
-            i = len(self.tag)
+            i, up = len(self.tag), nest.ids[-1]
             self.tag.append(name)
-            self.parent.append(stack[-1])
+            self.parent.append(up)
             self.end.append(i)
-            good = bad = 0
-            mark = self.truth[stack[-1]]
-            if m[3] and "=" in m[3]:
-                for a in _ATTR.finditer(m[3]):
-                    key = a[1].lower()
-                    value = a[2] or a[3] or a[4] or ""
-                    if key in ("class", "id", "role", "aria-label", "itemprop"):
-                        for w in re.split(r"[^a-z]+", re.sub(r"([a-z])([A-Z])", r"\1 \2", value).lower()):
-                            good += w in _GOOD
-                            bad += w in _BAD
-                    elif truth and key == "data-keep":
-                        mark = value == "1"
+            good, bad, mark = self._words(attributes, self.truth[up], truth)
             self.good.append(good)
             self.bad.append(bad)
             self.truth.append(mark)
-            if not m[3].endswith("/") or name in _BLOCK:
-                stack.append(i)
+            if not attributes.endswith("/") or name in _BLOCK:
+                nest.push(i, name)
         if at < len(source):
-            texts.append((stack[-1], source[at:]))
-        n = len(self.tag)
-        for i in range(n - 1, 0, -1):
-            self.end[i] = max(self.end[i], i)
+            texts.append((nest.ids[-1], source[at:]))
+        for i in range(len(self.tag) - 1, 0, -1):
             if self.end[i] > self.end[self.parent[i]]:
                 self.end[self.parent[i]] = self.end[i]
 
-    def _in_p(self, stack) -> bool:
-        for i in reversed(stack):
-            if self.tag[i] == "p":
-                return True
-            if self.tag[i] in _BLOCK:
-                return False
-        return False
-
-    def _shut(self, stack, name) -> None:
-        for k in range(len(stack) - 1, 0, -1):
-            tag = self.tag[stack[k]]
-            if tag == name:
-                del stack[k:]
-                return
-            if name == "p" and tag in _BLOCK or name not in _BLOCK and tag in ("td", "th", "table", "article", "body"):
-                return
-
-    def _close_like(self, stack, alike, scope) -> None:
-        for k in range(len(stack) - 1, 0, -1):
-            tag = self.tag[stack[k]]
-            if tag in alike:
-                del stack[k:]
-                return
-            if tag in scope:
-                return
+    @staticmethod
+    def _words(attributes: str, mark, truth: bool):
+        good = bad = 0
+        if attributes and "=" in attributes:
+            for a in _ATTR.finditer(attributes):
+                key = a[1].lower()
+                value = a[2] or a[3] or a[4] or ""
+                if key in ("class", "id", "role", "aria-label", "itemprop"):
+                    for w in re.split(r"[^a-z]+", re.sub(r"([a-z])([A-Z])", r"\1 \2", value).lower()):
+                        good += w in _GOOD
+                        bad += w in _BAD
+                elif truth and key == "data-keep":
+                    mark = value == "1"
+        return good, bad, mark
 
     def text(self, keep) -> str:
         """The kept texts by blocks: white space as one space, blocks joined by a line end."""
