@@ -1,18 +1,29 @@
 """Language-model scoring with a weighted backoff automaton learnt from the corpus.
 
-A smoothed bigram model is an automaton: one state per history word, an arc for each
-bigram seen in training, and a failure arc to the unigram state. Scoring walks a text
-once, left to right, and carries its state:
-
-    seen arc      log10((c(u,w) + k * p(w)) / (c(u) + k))
-    failure arc   log10(k / (c(u) + k)), then the unigram arc log10 p(w)
-    unigram arc   p(w) = (c(w) + 0.1) / (N + 0.1 * (V + 1))
-
-so the probabilities after each state sum to one. Blocks send their distinct training
-bigrams and words with counts to buckets, ask for what they hold, and walk their texts
-with the answers; no table of the vocabulary is ever gathered in one place.
-
-Words are compared by 64-bit hashes of their lower-cased bytes.
+A smoothed n-gram model (order 4 by default) is an automaton. Its states are the histories of up to
+three tokens that training texts go on from; the empty history is the root. A state has an arc for
+each continuation seen in training, and a failure arc to the state of its history without the first token:
+
+    arc of w from state h      log10 p(w | h), p(w | h) = (c(h w) + k p(w | h')) / (c(h) + k)
+    failure arc of h to h'     log10(k / (c(h) + k))
+    arc of w from the root     log10 p(w), p(w) = (c(w) + 0.1) / (N + 0.1 (V + 1))
+
+with one weight k for each order, so the probabilities after each state sum to one. A text is
+walked once from left to right from the state of the beginning; the walk carries its state, takes
+the arc of the next token or else failure arcs until one has it, and adds up the weights. An arc leads to
+the longest history that training texts go on from. Long texts are walked in pieces side by side: the state
+before a piece follows from the three tokens before it.
+
+Counting. Blocks send their distinct words and bigrams with training counts to buckets, which tell
+each block what others hold beside it. A longer n-gram can come in another block only if all its bigrams do, so
+a second exchange asks for those alone; of all others the block has the whole count itself. (Held-out texts
+ask too, so that whoever holds such an n-gram in training sends its count.)
+Each block builds the part of the automaton that its texts can reach. No table of the vocabulary
+is gathered in one place, and no count is cut off.
+
+Words are compared by 64-bit hashes of their lower-cased bytes (N is exact; V and n_known are but for
+colliding hashes, of which fewer than one is expected below some 6e9 distinct words). Longer n-grams
+have keys of 48 bits beside their bucket (64 from 65,537 buckets on).
 
 Cases: a null text is empty and has one token, the end; a null doc_id is held in
 training as the text of no id and comes back null; with no training rows every token
@@ -28,12 +39,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .blocks import NO_ID, by_code, code, cut, deal, dealt, put, size_blocks, take, uncut
+from .blocks import DIRECT, NO_ID, by_bucket, by_code, code, deal, dealt, opened, put, relay, size_blocks, take, thick, thin
 from .bytekit import LOWER, U64, PrefixHash, gather, mix, words
-from .suffix_dedup import _ANSWER, _MESSAGE, ANSWER, MESSAGE, _find, _firsts, _table
+from .suffix_dedup import _ANSWER, _MESSAGE, ANSWER, MESSAGE, _firsts, _table
 
 END = U64(0x5EED0000000000E1)  # fixed value: the end token, also the state that a text begins in
+WEIGHTS = (100.0, 10.0, 1.0)  # k of the second, third and fourth order: of eight triples the best on held-out texts at scale 0.1
 ROWS = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
+PIECE = 256  # tokens that a lane of the walk has
 
 
 def held_out(ids: np.ndarray, folds: int = 10) -> np.ndarray:
@@ -52,16 +65,75 @@ def tokens(bounds: np.ndarray, buf: np.ndarray):
     return h[order], doc[order]
 
 
-def histories(h: np.ndarray, doc: np.ndarray) -> np.ndarray:
-    """The state before each token: the word before it, END at the beginning of a text."""
-    u = np.empty_like(h)
-    u[1:], u[:1] = h[:-1], END
-    u[_firsts(doc)] = END
-    return u
-
-
-def pair_key(u: np.ndarray, h: np.ndarray) -> np.ndarray:
-    return mix(u * U64(0x9FB21C651E98DF25) + h)
+class Grams:
+    """The n-grams of a block by the token they end at; the beginning of a text counts as END before it.
+
+    codes[k]: distinct codes of order k + 1 in order; at[k]: the index of each token's gram, -1 where
+    the text has no such gram; count[k]: training counts, first the block's own.
+    """
+
+    def __init__(self, table: pa.Table, n: int, folds: int, order: int):
+        self.n, self.order, self.ids, hs, docs, base = n, order, [], [], [], 0
+        for ids, bounds, buf in dealt(table):
+            h, doc = tokens(bounds, buf)
+            hs.append(h)
+            docs.append(doc + base)
+            self.ids.append(ids)
+            base += len(ids)
+        self.ids, self.doc, h = np.concatenate(self.ids), np.concatenate(docs), np.concatenate(hs)
+        first = np.flatnonzero(_firsts(self.doc))
+        self.place = np.arange(len(h)) - np.repeat(first, np.diff(np.append(first, len(h))))
+        self.out = held_out(self.ids, folds)
+        train = ~self.out[self.doc]
+        gram, before = h, np.concatenate([[END], h[:-1]])
+        before[first] = END
+        self.codes, self.at, self.count = [], [], []
+        for k in range(order):
+            if k:
+                gram = mix(before * U64(0x9FB21C651E98DF25) + h + U64(k))
+            some = np.flatnonzero(self.place >= k - 1)
+            keys, at = np.unique(gram[some] if k == 0 else code(gram[some], n), return_inverse=True)
+            self.codes.append(keys)
+            self.at.append(np.full(len(h), -1))
+            self.at[k][some] = at
+            self.count.append(np.bincount(at, train[some], minlength=len(keys)).astype(np.int64))
+            before = np.concatenate([[END], gram[:-1]])
+
+    def wide(self, k: int) -> np.ndarray:
+        """Of order k + 1: the indexes of grams whose bigrams all come in other blocks too, trained on or not."""
+        more = np.append(self.told[1], False)[self.at[1]]
+        run = more.copy()
+        for j in range(1, k):
+            run[j:] &= more[:-j]
+        return np.unique(self.at[k][run & (self.place >= k - 1)])
+
+    def asked(self, k: int) -> np.ndarray:
+        return np.arange(len(self.codes[k])) if k < 2 else self.wide(k)
+
+    def slices(self, k: int):
+        """(bucket, indexes) of what is asked about order k + 1."""
+        pick = self.asked(k)
+        cut = by_bucket if k == 0 else by_code
+        for bucket, s in cut(self.codes[k][pick], self.n):
+            yield bucket, pick[s]
+
+    def hear(self, answers: pa.Table, orders: tuple[int, ...]) -> None:
+        """Whole counts in place of own ones; told[k]: where others hold the gram too."""
+        known: dict[int, list] = {k: [] for k in orders}
+        if answers.num_rows:
+            for bucket, kind, blob in zip(*(answers.column(c).to_pylist() for c in ("bucket", "kind", "blob"))):
+                if kind in known:
+                    known[kind].append((bucket, *take(blob)))
+        for k in orders:
+            asked = dict(self.slices(k)) if known[k] else {}
+            self.told[k] = np.zeros(len(self.codes[k]), bool)
+            for bucket, mask, total in known[k]:
+                pick = asked[bucket][np.flatnonzero(np.unpackbits(mask)[: len(asked[bucket])])]
+                self.count[k][pick], self.told[k][pick] = total, True
+
+    @property
+    def told(self) -> dict:
+        return self.__dict__.setdefault("_told", {})
 
 
 def _tally(keys: np.ndarray, weight: np.ndarray):
@@ -71,57 +143,54 @@ def _tally(keys: np.ndarray, weight: np.ndarray):
     return keys[begin], (np.add.reduceat(weight, begin) if len(begin) else weight).astype(np.int64)
 
 
-def _ask(table: pa.Table, n: int, folds: int) -> pa.Table:
-    block, singles, pairs, weights = table.column("block")[0].as_py(), [], [], []
-    for ids, bounds, buf in dealt(table):
-        h, doc = tokens(bounds, buf)
-        singles.append(h)
-        pairs.append(pair_key(histories(h, doc), h))
-        weights.append(~held_out(ids, folds)[doc])
-    rows, weight = [], np.concatenate(weights).astype(np.int64)
-    for kind, found in ((0, singles), (1, pairs)):
-        rows += _message(code(np.concatenate(found), n), weight, block, kind, n)
-    return _table(rows, _MESSAGE)
-
-
-def _message(codes: np.ndarray, weight: np.ndarray, block: int, kind: int, n: int) -> list[tuple]:
-    """What a block holds, for each bucket: distinct codes, and the counts that are not one."""
-    codes, count = _tally(codes, weight)
-    rows = []
-    for b, s in by_code(codes, n):
-        more = np.flatnonzero(count[s] != 1)
-        rows.append((b, block, kind, put(cut(codes[s], n), more.astype(np.int32), count[s][more])))
-    return rows
-
-
-def _read(blob: bytes, bucket: int, n: int):
-    raw, more, c = take(blob)
-    count = np.ones(len(raw), np.int64)
+def _message(codes: np.ndarray, count: np.ndarray) -> bytes:
+    """Keys in order and the counts that are not one."""
+    more = np.flatnonzero(count != 1)
+    return put(thin(codes), more.astype(np.int32), count[more])
+
+
+def _read(blob: bytes):
+    planes, more, c = take(blob)
+    keys = thick(planes)
+    count = np.ones(len(keys), np.int64)
     count[more] = c
-    return uncut(raw, bucket, n), count
+    return keys, count
 
 
-def _rows(table: pa.Table, kind: int, n: int) -> list[tuple]:
-    bucket = table.column("bucket")[0].as_py()
-    return [(b, *_read(x, bucket, n)) for b, k, x in zip(table.column("block").to_pylist(), table.column("kind").to_pylist(), table.column("blob").to_pylist()) if k == kind]
+def _ask(grams: Grams, block: int, orders: tuple[int, ...]) -> pa.Table:
+    return _table([(b, block, k, _message(grams.codes[k][pick], grams.count[k][pick])) for k in orders for b, pick in grams.slices(k)], _MESSAGE)
 
 
-def _tell(table: pa.Table, n: int) -> pa.Table:
+def _ask_more(table: pa.Table, answers: pa.Table, n: int, folds: int, order: int) -> pa.Table:
+    if not table.num_rows or order < 3:
+        return _table([], _MESSAGE)
+    grams = Grams(table, n, folds, order)
+    grams.hear(answers, (0, 1))
+    return _ask(grams, table.column("block")[0].as_py(), tuple(range(2, order)))
+
+
+def _rows(table: pa.Table, kind: int) -> list[tuple]:
+    return [(b, *_read(x)) for b, k, x in zip(*(table.column(c).to_pylist() for c in ("block", "kind", "blob"))) if k == kind]
+
+
+def _tell(table: pa.Table, orders: tuple[int, ...]) -> pa.Table:
     bucket, out = table.column("bucket")[0].as_py(), []
-    for kind in (0, 1):
-        rows = _rows(table, kind, n)
+    for kind in orders:
+        rows = _rows(table, kind)
         if not rows:
             continue
-        known, total = _tally(np.concatenate([r[1] for r in rows]), np.concatenate([r[2] for r in rows]))
-        for block, own, mine in rows:
-            c = total[np.searchsorted(known, own)]
-            more = c != mine  # the block knows its own counts, and the order in which it asked
+        keys = np.concatenate([r[1] for r in rows])
+        known, total = _tally(keys, np.concatenate([r[2] for r in rows]))
+        holders = _tally(keys, np.ones(len(keys), np.int64))[1]
+        for block, own, _ in rows:
+            at = np.searchsorted(known, own)
+            more = holders[at] > 1  # else the block has the whole count; it knows the order in which it asked
             if more.any():
-                out.append((block, bucket, kind, put(np.packbits(more), c[more])))
+                out.append((block, bucket, kind, put(np.packbits(more), total[at[more]])))
     return _table(out, _ANSWER)
 
 
-def totals(docs: DataFrame, n: int, folds: int) -> tuple[int, int]:
+def totals(docs: DataFrame, n: int, folds: int, direct: int = DIRECT) -> tuple[int, int]:
     """(N, V): training tokens and distinct training tokens, counted over all documents."""
 
     def ask(batches):
@@ -130,84 +199,146 @@ def totals(docs: DataFrame, n: int, folds: int) -> tuple[int, int]:
             found = []
             for at, buf, bounds in gather(batch.column(1).fill_null(b"").to_pylist(), 1_000_000):
                 h, doc = tokens(bounds, buf)
-                found.append(_tally(code(h, n)[train], np.ones(train.sum(), np.int64)) if (train := ~held_out(ids[at : at + len(bounds) - 1], folds)[doc]).any() else None)
-            found = [f for f in found if f is not None]
+                train = ~held_out(ids[at : at + len(bounds) - 1], folds)[doc]
+                found.append(_tally(h[train], np.ones(train.sum(), np.int64)))
             if found:
-                rows = _message(np.concatenate([f[0] for f in found]), np.concatenate([f[1] for f in found]), 0, 0, n)
-                yield from _table(rows, _MESSAGE).to_batches()
+                keys, count = _tally(*(np.concatenate(x) for x in zip(*found)))
+                yield from _table([(b, 0, 0, _message(keys[s], count[s])) for b, s in by_bucket(keys, n)], _MESSAGE).to_batches()
 
     def tell(table: pa.Table) -> pa.Table:
-        rows = _rows(table, 0, n)
+        rows = _rows(opened(table), 0)
         known, count = _tally(np.concatenate([r[1] for r in rows]), np.concatenate([r[2] for r in rows]))
         return pa.table({"tokens": pa.array([int(count.sum())], pa.int64()), "words": pa.array([len(known)], pa.int64())})
 
     few = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text"))
-    sums = few.mapInArrow(ask, MESSAGE).groupBy("bucket").applyInArrow(tell, "tokens long, words long").agg(F.sum("tokens"), F.sum("words")).first()
+    sums = relay(few.mapInArrow(ask, MESSAGE), "bucket", n, direct).groupBy("bucket").applyInArrow(tell, "tokens long, words long").agg(F.sum("tokens"), F.sum("words")).first()
     return int(sums[0] or 0), int(sums[1] or 0)
 
 
-def _score(table: pa.Table, answers: pa.Table, sums: tuple[int, int], k: float, folds: int, n: int) -> pa.Table:
-    n_all, v = sums
+class Automaton:
+    """States, arcs and failure arcs over the n-grams that a block's texts hold.
+
+    State 0 is the root; the state of gram i of order k + 1 is first[k] + i. Arcs are kept by
+    (state, word) in order, words as indexes among the block's distinct ones.
+    """
+
+    def __init__(self, grams: Grams, sums: tuple[int, int], weights: tuple[float, ...]):
+        n_all, v = sums
+        self.words = len(grams.codes[0])
+        size = [len(c) for c in grams.codes[:-1]]
+        self.first = np.concatenate([[1], 1 + np.cumsum(size)]).astype(np.int64)
+        lives = [c > 0 for c in grams.count]
+        self.fail, self.fail_weight = np.zeros(self.first[-1], np.int64), np.zeros(self.first[-1])
+        p = (grams.count[0] + 0.1) / (n_all + 0.1 * (v + 1))
+        self.base = np.log10(p)
+        end_word = int(np.searchsorted(grams.codes[0], END))  # nothing goes on after the end: it leads to the root
+        self.root_to = np.where(lives[0], 1 + np.arange(self.words), 0)
+        self.begin = int(self.root_to[end_word])
+        self.root_to[end_word] = 0
+        arcs, weight, to = [np.zeros(0, np.int64)], [np.zeros(0)], [np.zeros(0, np.int64)]
+        longest = self.root_to  # the state that is reached by each gram of the order before
+        for k in range(1, grams.order):
+            end = np.full(len(grams.codes[k]), -1)  # a token at which each gram ends
+            some = np.flatnonzero(grams.at[k] >= 0)
+            end[grams.at[k][some]] = some
+            word, suffix = grams.at[0][end], grams.at[k - 1][end]
+            if k == 1:  # the first token of a text comes after END
+                prefix = np.where(grams.place[end] == 0, end_word, grams.at[0][end - 1])
+            else:
+                prefix = grams.at[k - 1][end - 1]
+            history = grams.count[k - 1][prefix].astype(float)
+            p = np.where(history > 0, (grams.count[k] + weights[k - 1] * p[suffix]) / (history + weights[k - 1]), p[suffix])
+            here = np.flatnonzero(lives[k])
+            if k < grams.order - 1:
+                reach = np.where(lives[k] & (word != end_word), self.first[k] + np.arange(len(word)), longest[suffix])
+                self.fail[self.first[k] : self.first[k + 1]] = longest[suffix]
+            else:
+                reach = longest[suffix]
+            arcs.append((self.first[k - 1] + prefix[here]) * self.words + word[here])
+            weight.append(np.log10(p[here]))
+            to.append(reach[here])
+            own = slice(self.first[k - 1], self.first[k])
+            c = grams.count[k - 1].astype(float)
+            self.fail_weight[own] = np.log10(weights[k - 1] / (c + weights[k - 1]))
+            longest = reach
+        order = np.argsort(np.concatenate(arcs))
+        self.arcs, self.weight, self.to = (np.concatenate(x)[order] for x in (arcs, weight, to))
+
+    def step(self, state: np.ndarray, word: np.ndarray):
+        """(next state, log10 probability) of one token from each state."""
+        state, total, after = state.copy(), np.zeros(len(state)), np.empty(len(state), np.int64)
+        todo = np.arange(len(state))
+        while len(todo):
+            s, w = state[todo], word[todo]
+            key = s * self.words + w
+            at = np.minimum(np.searchsorted(self.arcs, key), len(self.arcs) - 1)
+            hit = (s > 0) & (self.arcs[at] == key) if len(self.arcs) else np.zeros(len(s), bool)
+            root = s == 0
+            done = todo[hit]
+            total[done] += self.weight[at[hit]]
+            after[done] = self.to[at[hit]]
+            done = todo[root]
+            total[done] += self.base[w[root]]
+            after[done] = self.root_to[w[root]]
+            todo, s = todo[~(hit | root)], s[~(hit | root)]
+            total[todo] += self.fail_weight[s]
+            state[todo] = self.fail[s]
+        return after, total
+
+    def walk(self, word: np.ndarray, first: np.ndarray, order: int, piece: int = PIECE) -> np.ndarray:
+        """log10 probability of each token; first: where texts begin; piece: order - 1 or more."""
+        size = np.diff(np.append(first, len(word)))
+        parts = -(-size // piece)
+        text = np.repeat(np.arange(len(first)), parts)
+        place = (np.arange(len(text)) - np.repeat(np.cumsum(parts) - parts, parts)) * piece
+        lane, length = first[text] + place, np.minimum(piece, size[text] - place)
+        state = np.where(place == 0, self.begin, 0)
+        inner = np.flatnonzero(place > 0)
+        for back in range(order - 1, 0, -1):  # the state before a piece follows from the tokens before it
+            state[inner] = self.step(state[inner], word[lane[inner] - back])[0]
+        turn = np.argsort(-length, kind="stable")
+        lane, length, state = lane[turn], length[turn], state[turn]
+        out = np.empty(len(word))
+        for t in range(int(length.max()) if len(length) else 0):
+            open_ = int(np.searchsorted(-length, -t, "left"))  # lanes longer than t
+            state[:open_], out[lane[:open_] + t] = self.step(state[:open_], word[lane[:open_] + t])
+        return out
+
+
+def _score(table: pa.Table, answers: pa.Table, sums: tuple[int, int], weights: tuple[float, ...], folds: int, n: int) -> pa.Table:
     if not table.num_rows:
         return pa.Table.from_batches([], _SCORES)
-    known: dict[int, list] = {0: [], 1: []}
-    if answers.num_rows:
-        for bucket, kind, blob in zip(answers.column("bucket").to_pylist(), answers.column("kind").to_pylist(), answers.column("blob").to_pylist()):
-            known[kind].append((bucket, *take(blob)))
-    parts, singles, pairs, train = [], [], [], []
-    for ids, bounds, buf in dealt(table):
-        h, doc = tokens(bounds, buf)
-        u = histories(h, doc)
-        parts.append((ids, doc, code(u, n)))
-        singles.append(code(h, n))
-        pairs.append(code(pair_key(u, h), n))
-        train.append(~held_out(ids, folds)[doc])
-    weight, tables = np.concatenate(train).astype(np.int64), []
-    for kind, found in ((0, singles), (1, pairs)):
-        own, count = _tally(np.concatenate(found), weight)
-        asked = dict(by_code(own, n))
-        for bucket, mask, total in known[kind]:
-            s = asked[bucket]
-            count[s.start + np.flatnonzero(np.unpackbits(mask)[: s.stop - s.start])] = total
-        tables.append((own, count))
-    columns: list[list] = [[] for _ in range(7)]
-    for (ids, doc, u), h, pair in zip(parts, singles, pairs):
-        c = tables[0][1][np.searchsorted(tables[0][0], h)].astype(float)
-        both = tables[1][1][np.searchsorted(tables[1][0], pair)].astype(float)
-        at = _find(tables[0][0], u)  # the state's own count; the begin state is END
-        history = np.where(at >= 0, tables[0][1][at], 0).astype(float)
-        p = (c + 0.1) / (n_all + 0.1 * (v + 1))
-        base = np.log10(p)
-        arc = np.where(both > 0, np.log10((both + k * p) / (history + k)), np.log10(k / (history + k)) + base)
-        m = len(ids)
-        columns[0] += [None if x == NO_ID else x for x in ids.tolist()]
-        columns[1] += held_out(ids, folds).tolist()
-        columns[2] += np.bincount(doc, minlength=m).tolist()
-        columns[3] += np.bincount(doc, c > 0, minlength=m).astype(np.int64).tolist()
-        columns[4] += [n_all] * m
-        columns[5] += np.bincount(doc, base, minlength=m).tolist()
-        columns[6] += np.bincount(doc, arc, minlength=m).tolist()
+    order = len(weights) + 1
+    grams = Grams(table, n, folds, order)
+    grams.hear(answers, (0, 1)[:order])
+    grams.hear(answers, tuple(range(2, order)))
+    machine, m = Automaton(grams, sums, weights), len(grams.ids)
+    steps = machine.walk(grams.at[0], np.flatnonzero(_firsts(grams.doc)), order)
+    add = lambda x: np.bincount(grams.doc, x, minlength=m)
+    columns = [
+        [None if x == NO_ID else x for x in grams.ids.tolist()], grams.out, np.bincount(grams.doc, minlength=m), add(grams.count[0][grams.at[0]] > 0).astype(np.int64),
+        np.full(m, sums[0]), add(machine.base[grams.at[0]]), add(steps),
+    ]
     return pa.table([pa.array(c, f.type) for c, f in zip(columns, _SCORES)], schema=_SCORES)
 
 
 _SCORES = pa.schema([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
 
 
-def score(docs: DataFrame, k: float = 30.0, folds: int = 10, block_bytes: int = 4_000_000, n_blocks: int | None = None) -> DataFrame:
-    """One row per document. k: weight of the unigram state in each history's smoothing."""
-    n = n_blocks or size_blocks(docs, block_bytes)
-    sums = totals(docs, n, folds)
+def score(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, folds: int = 10, block_bytes: int = 4_000_000, n_blocks: int | None = None, direct: int = DIRECT) -> DataFrame:
+    """One row per document. weights: k of the orders from the second on; their number gives the model's order (2 or more)."""
+    if not weights:
+        raise ValueError("weights: one or more")
+    n, order = n_blocks or size_blocks(docs, block_bytes), len(weights) + 1
+    sums = totals(docs, n, folds, direct)
     text = deal(docs, n)
-    answers = text.groupBy("block").applyInArrow(lambda t: _ask(t, n, folds), MESSAGE).groupBy("bucket").applyInArrow(lambda t: _tell(t, n), ANSWER)
-    return text.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(lambda t, a: _score(t, a, sums, k, folds, n), ROWS)
-
-
-def checkpointed(df: DataFrame) -> DataFrame:
-    """The rows, written to the folder that the session names in spark.checkpoint.dir."""
-    sc = df.sparkSession.sparkContext
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir", "/tmp/spatialrec-checkpoints"))
-    return df.checkpoint()
+    go = lambda df, by: relay(df, by, n, direct).groupBy(by)
+    asked = text.groupBy("block").applyInArrow(lambda t: _ask(Grams(t, n, folds, 2), t.column("block")[0].as_py(), (0, 1)), MESSAGE)
+    answers = go(asked, "bucket").applyInArrow(lambda t: _tell(opened(t), (0, 1)), ANSWER)
+    if order > 2:
+        asked = text.groupBy("block").cogroup(go(answers, "block")).applyInArrow(lambda t, a: _ask_more(t, opened(a), n, folds, order), MESSAGE)
+        answers = answers.unionByName(go(asked, "bucket").applyInArrow(lambda t: _tell(opened(t), tuple(range(2, order))), ANSWER))
+    return text.groupBy("block").cogroup(go(answers, "block")).applyInArrow(lambda t, a: _score(t, opened(a), sums, weights, folds, n), ROWS)
 
 
 def op9_backoff_lm(spark, sf_dir: str) -> DataFrame:

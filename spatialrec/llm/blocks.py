@@ -121,11 +121,11 @@ def by_bucket(sorted_keys: np.ndarray, n: int):
             yield int(bucket[a]), slice(int(a), int(b))
 
 
-# ---- keys on the wire: 48 bits beside the bucket, or all 64 when buckets are many
+# ---- keys on the wire: in order, as differences by byte planes, which compress to their entropy
 
 
 def code(h: np.ndarray, n: int) -> np.ndarray:
-    """What a cut key stands for: (bucket, low 48 bits). Codes in order are buckets in order."""
+    """A key of 48 bits beside its bucket (all 64 when buckets are many). Codes in order are buckets in order."""
     return (h & np.uint64((1 << 48) - 1)) | (bucket_of(h, n).astype(np.uint64) << np.uint64(48)) if n <= 65536 else h
 
 
@@ -141,12 +141,71 @@ def by_code(sorted_codes: np.ndarray, n: int):
             yield int(bucket[a]), slice(int(a), int(b))
 
 
-def cut(h: np.ndarray, n: int) -> np.ndarray:
-    return np.ascontiguousarray(h).view(np.uint8).reshape(-1, 8)[:, : 6 if n <= 65536 else 8]
+def thin(sorted_keys: np.ndarray) -> np.ndarray:
+    """[8, n] byte planes of the differences of keys in order; only the first is large."""
+    step = np.diff(sorted_keys, prepend=np.uint64(0))
+    return np.ascontiguousarray(step.view(np.uint8).reshape(-1, 8).T)
 
 
-def uncut(raw: np.ndarray, bucket: int, n: int) -> np.ndarray:
-    out = np.zeros((len(raw), 8), np.uint8)
-    out[:, : raw.shape[1]] = raw
-    h = out.view(np.uint64).reshape(-1)
-    return h | (np.uint64(bucket) << np.uint64(48)) if n <= 65536 else h
+def thick(planes: np.ndarray) -> np.ndarray:
+    return np.cumsum(np.ascontiguousarray(planes.T).view(np.uint64).reshape(-1), dtype=np.uint64)
+
+
+# ---- rows between very many blocks and buckets
+
+#: With more than this many blocks a row from each to each would hold too little, and rows go in two hops.
+DIRECT = 8192
+
+
+def _packed(parts: list[pa.Table], by: str, width: int, name: str):
+    """Rows of the tables packed by by // width, one row for each."""
+    table = pa.concat_tables(parts)
+    group = table.column(by).to_numpy() // width
+    order = np.argsort(group, kind="stable")
+    table, group = table.take(pa.array(order)), group[order]
+    cuts = np.flatnonzero(np.concatenate([[True], group[1:] != group[:-1], [True]]))
+    blobs = []
+    for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
+        sink = pa.BufferOutputStream()
+        with pa.ipc.new_stream(sink, table.schema) as w:
+            w.write_table(table.slice(a, b - a).combine_chunks())
+        blobs.append(compress(sink.getvalue().to_pybytes()))
+    return pa.RecordBatch.from_arrays([pa.array(group[cuts[:-1]], pa.int32()), pa.array(blobs, pa.binary())], [name, "packed"])
+
+
+def opened(table: pa.Table) -> pa.Table:
+    """The rows behind packed ones; rows that are not packed as they are."""
+    if "packed" not in table.column_names or not table.num_rows:
+        return table
+    return pa.concat_tables([pa.ipc.open_stream(expand(b)).read_all() for b in table.column("packed").to_pylist()])
+
+
+def relay(rows: DataFrame, by: str, n: int, direct: int = DIRECT, most: int = 16_000_000) -> DataFrame:
+    """Rows for `by` (0 .. n - 1), ready for groupBy(by); see opened().
+
+    Up to `direct` addresses they go as they are. Beyond that each task packs what it sends to a range
+    of about sqrt(n) addresses, `most` bytes at a time, and the ranges' tasks pack anew by single
+    address: a row then holds about most / sqrt(n) bytes, not what one block has for one bucket.
+    """
+    if n <= direct:
+        return rows
+    width = int(np.ceil(np.sqrt(n)))
+
+    def pack(step: int, name: str):
+        def work(batches):
+            parts, size = [], 0
+            for batch in batches:
+                part = opened(pa.Table.from_batches([batch]))
+                if part.num_rows:
+                    parts.append(part)
+                    size += part.nbytes
+                if size > most:
+                    yield _packed(parts, by, step, name)
+                    parts, size = [], 0
+            if parts:
+                yield _packed(parts, by, step, name)
+
+        return work
+
+    ranges = rows.mapInArrow(pack(width, "range"), "range int, packed binary").repartition("range")
+    return ranges.mapInArrow(pack(1, by), f"{by} int, packed binary")

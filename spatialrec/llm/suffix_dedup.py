@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .blocks import NO_ID, by_bucket, code, cut, deal, pieces, put, size_blocks, take, uncut
+from .blocks import DIRECT, NO_ID, by_bucket, by_code, code, deal, opened, pieces, put, relay, size_blocks, take, thick, thin
 from .bytekit import U64, PrefixHash, mix, slide
 
 ROWS = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
@@ -114,13 +114,23 @@ def _ask_shared(table: pa.Table, w: Windows, n: int) -> pa.Table:
     begin = np.flatnonzero(_firsts(h))
     count = np.diff(np.append(begin, len(h)))
     h, count = h[begin], np.minimum(count, 65535).astype(np.uint16)
-    return _table([(b, block, 0, put(cut(h[s], n), count[s])) for b, s in by_bucket(h, n)], _MESSAGE)
+    h, count = _tallied(code(h, n), count)
+    return _table([(b, block, 0, put(thin(h[s]), count[s])) for b, s in by_code(h, n)], _MESSAGE)
 
 
-def _tell_shared(table: pa.Table, hot: int, n: int) -> pa.Table:
+def _tallied(codes: np.ndarray, count: np.ndarray):
+    """Distinct codes in order with their counts: two hashes may share a code."""
+    order = np.argsort(codes, kind="stable")
+    codes, count = codes[order], count[order].astype(np.int64)
+    begin = np.flatnonzero(_firsts(codes))
+    return codes[begin], (np.minimum(np.add.reduceat(count, begin), 65535) if len(begin) else count).astype(np.uint16)
+
+
+def _tell_shared(table: pa.Table, hot: int) -> pa.Table:
     bucket = table.column("bucket")[0].as_py()
     blocks, parts = table.column("block").to_pylist(), [take(b) for b in table.column("blob").to_pylist()]
-    h = np.concatenate([uncut(p[0], bucket, n) for p in parts])
+    own = [thick(p[0]) for p in parts]
+    h = np.concatenate(own)
     c = np.concatenate([p[1] for p in parts]).astype(np.int64)
     order = np.argsort(h)
     begin = np.flatnonzero(_firsts(h[order]))
@@ -128,22 +138,22 @@ def _tell_shared(table: pa.Table, hot: int, n: int) -> pa.Table:
     state = np.empty(len(h), np.uint8)
     state[order] = np.repeat(np.where(total < 2, 0, np.where(total < hot, 1, 2)).astype(np.uint8), np.diff(np.append(begin, len(h))))
     out, at = [], 0
-    for block, p in zip(blocks, parts):
-        own = state[at : at + len(p[0])]
-        at += len(p[0])
-        if own.any():
-            out.append((block, bucket, 0, put(p[0][own > 0], own[own > 0])))
+    for block, x in zip(blocks, own):
+        mine = state[at : at + len(x)]
+        at += len(x)
+        if mine.any():
+            out.append((block, bucket, 0, put(thin(x[mine > 0]), mine[mine > 0])))
     return _table(out, _ANSWER)
 
 
 # ---- 2. contexts of the shared ones
 
 
-def _known(answers: pa.Table, n: int) -> tuple[np.ndarray, np.ndarray]:
-    parts = [(b, *take(x)) for b, x in zip(answers.column("bucket").to_pylist(), answers.column("blob").to_pylist())]
+def _known(answers: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+    parts = [take(x) for x in answers.column("blob").to_pylist()] if answers.num_rows else []
     if not parts:
         return np.zeros(0, U64), np.zeros(0, np.uint8)
-    h, s = np.concatenate([uncut(p[1], p[0], n) for p in parts]), np.concatenate([p[2] for p in parts])
+    h, s = np.concatenate([thick(p[0]) for p in parts]), np.concatenate([p[1] for p in parts])
     order = np.argsort(h)
     return h[order], s[order]
 
@@ -192,7 +202,7 @@ def _once(h: np.ndarray, key: np.ndarray, ids: np.ndarray):
 def _ask_contexts(table: pa.Table, answers: pa.Table, w: Windows, n: int) -> pa.Table:
     if not table.num_rows:
         return _table([], _MESSAGE)
-    known, state = _known(answers, n)
+    known, state = _known(answers)
     block = table.column("block")[0].as_py()
     cold, hot, hot_anchors = [], [], []
     for ids, bounds, buf in pieces(table):
@@ -355,7 +365,7 @@ def _tell_contexts(table: pa.Table, w: Windows) -> pa.Table:
 
 def _answers(table: pa.Table, w: Windows):
     """Of cold anchors: hashes in order and the minima of their contexts; of hot ones: windows."""
-    rows = sorted(zip(table.column("kind").to_pylist(), table.column("bucket").to_pylist(), table.column("blob").to_pylist()))
+    rows = sorted(zip(*(table.column(c).to_pylist() for c in ("kind", "bucket", "blob")))) if table.num_rows else []
     parts = {k: [take(x) for kind, _, x in rows if kind == k] for k in (0, 1, 2)}
     none = np.zeros(0, U64)
     cold = [np.concatenate(x) for x in zip(*parts[0])] if parts[0] else [none, np.zeros((0, w.reach), np.int64)]
@@ -444,22 +454,19 @@ def _table(rows: list[tuple], schema: pa.Schema) -> pa.Table:
     return pa.table([pa.array(list(c), f.type) for c, f in zip(cols, schema)], schema=schema)
 
 
-def remove_repeats(docs: DataFrame, length: int = 50, block_bytes: int = 4_000_000, hot: int = 4096, n_blocks: int | None = None, with_kept: bool = False) -> DataFrame:
+def remove_repeats(docs: DataFrame, length: int = 50, block_bytes: int = 4_000_000, hot: int = 4096, n_blocks: int | None = None, with_kept: bool = False, direct: int = DIRECT) -> DataFrame:
     """One row per document: digest columns, and `kept` (the bytes that stay) if with_kept."""
     if length < 4:
         raise ValueError("length: 4 or more")
     w, n = Windows(length), n_blocks or size_blocks(docs, block_bytes)
     rows = ROWS + (", kept binary" if with_kept else "")
     text = deal(docs, n)
-    shared = (
-        text.groupBy("block").applyInArrow(lambda t: _ask_shared(t, w, n), MESSAGE)
-        .groupBy("bucket").applyInArrow(lambda t: _tell_shared(t, hot, n), ANSWER)
-    )
-    windows = (
-        text.groupBy("block").cogroup(shared.groupBy("block")).applyInArrow(lambda t, a: _ask_contexts(t, a, w, n), MESSAGE)
-        .groupBy("bucket").applyInArrow(lambda t: _tell_contexts(t, w), ANSWER)
-    )
-    return text.groupBy("block").cogroup(windows.groupBy("block")).applyInArrow(lambda t, a: _remove(t, a, w, with_kept), rows)
+    go = lambda df, by: relay(df, by, n, direct).groupBy(by)
+    asked = text.groupBy("block").applyInArrow(lambda t: _ask_shared(t, w, n), MESSAGE)
+    shared = go(asked, "bucket").applyInArrow(lambda t: _tell_shared(opened(t), hot), ANSWER)
+    asked = text.groupBy("block").cogroup(go(shared, "block")).applyInArrow(lambda t, a: _ask_contexts(t, opened(a), w, n), MESSAGE)
+    windows = go(asked, "bucket").applyInArrow(lambda t: _tell_contexts(opened(t), w), ANSWER)
+    return text.groupBy("block").cogroup(go(windows, "block")).applyInArrow(lambda t, a: _remove(t, opened(a), w, with_kept), rows)
 
 
 def op1_suffix_dedup(spark, sf_dir: str) -> DataFrame:

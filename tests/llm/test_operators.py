@@ -33,7 +33,7 @@ def docs(spark):
     return spark.createDataFrame(corpus(), SCHEMA)
 
 
-@pytest.mark.parametrize("how", [{}, {"hot": 2}, {"n_blocks": 3}])
+@pytest.mark.parametrize("how", [{}, {"hot": 2}, {"n_blocks": 3}, {"n_blocks": 9, "direct": 2}])
 def test_suffix_dedup(docs, how):
     rows, seen, length = corpus(), {}, 50
     for d, t, *_ in rows:
@@ -215,3 +215,18 @@ def test_empty_tables(spark, docs):
     none = docs.limit(0)
     for out in (suffix_dedup.remove_repeats(none), backoff_lm.score(none), lsh_forest.similarity_classes(none), quality_forest.judge(none, None), secret_owners.scan(none), license_rules.scan(none)):
         assert out.count() == 0
+
+
+def test_rows_between_blocks_do_not_grow_with_their_square(spark):
+    """With 16 times the blocks the two hops send far fewer rows than one for each block and bucket."""
+    from spatialrec.llm import blocks
+
+    rows = [(b, k, 0, b"x") for k in range(256) for b in range(256)]
+    few = spark.createDataFrame(rows, suffix_dedup.MESSAGE).repartition(4)
+    sent = blocks.relay(few, "bucket", 256, direct=16)
+    packed = sent.collect()
+    assert len(packed) <= 256 * 8 and {r.bucket for r in packed} == set(range(256))
+    import pyarrow as pa
+
+    back = blocks.opened(pa.table({"packed": pa.array([bytes(r.packed) for r in packed], pa.binary())}))
+    assert sorted(zip(back["bucket"].to_pylist(), back["block"].to_pylist())) == sorted((r[0], r[1]) for r in rows)

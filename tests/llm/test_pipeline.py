@@ -176,26 +176,58 @@ def test_quality_verdict_on_held_out_labels(spark):
     assert share[1] > 0.97 and share[0] < 0.6 * share[1], share
 
 
-def test_backoff_scores_equal_brute_force(spark):
+@pytest.mark.parametrize("weights,how", [((30.0,), {}), ((20.0, 6.0, 2.0), {"n_blocks": 3}), ((5.0, 4.0, 3.0, 2.0), {"n_blocks": 7, "direct": 2})])
+def test_backoff_scores_equal_brute_force(spark, weights, how):
     rows, _ = fixture()
-    rows = [r for r in rows if r[0] is not None] + [rows[0]]
+    rows = [r for r in rows if r[0] is not None] + [rows[0]] + [(100 + i, rows[i][1] + " again", None, None, None) for i in range(12)]
     docs = spark.createDataFrame([(*r, 1, "x") for r in rows], SCHEMA + ", block long, kind string")
     cut = lambda t: re.findall(r"[^\x20\x09-\x0D]+", "".join(c.lower() if c.isascii() else c for c in t or "")) + [None]
     out = lambda d: zlib.crc32(str(d).encode()) % 10 == 0
-    one, two = collections.Counter(), collections.Counter()
+    order, seen = len(weights) + 1, collections.Counter()
     for d, t, *_ in rows:
         if not out(d):
-            one.update(cut(t))
-            two.update(zip([None] + cut(t)[:-1], cut(t)))
-    n, v = sum(one.values()), len(one)
-    p = lambda w: (one[w] + 0.1) / (n + 0.1 * (v + 1))
+            w = [None, *cut(t)]
+            seen.update(tuple(w[i - k : i + 1]) for i in range(1, len(w)) for k in range(min(order, i + 1)))
+    n, v = sum(c for g, c in seen.items() if len(g) == 1), sum(len(g) == 1 for g in seen)
+
+    def p(history, word):
+        if not history:
+            return (seen[word,] + 0.1) / (n + 0.1 * (v + 1))
+        k, c = weights[len(history) - 1], seen[history]
+        low = p(history[1:], word)
+        return (seen[(*history, word)] + k * low) / (c + k) if c else low
+
     want = {}
     for d, t, *_ in rows:
-        w = cut(t)
-        score = sum(np.log10((two[u, x] + 30 * p(x)) / (one[u] + 30)) for u, x in zip([None] + w[:-1], w))
-        want[d] = (out(d), len(w), sum(one[x] > 0 for x in w), n, sum(np.log10(p(x)) for x in w), score)
-    for r in backoff_lm.score(docs, n_blocks=3).collect():
-        assert tuple(r[1:5]) == want[r.doc_id][:4] and np.allclose(r[5:], want[r.doc_id][4:])
+        w = [None, *cut(t)]
+        score = sum(np.log10(p(tuple(w[max(0, i - order + 1) : i]), w[i])) for i in range(1, len(w)))
+        want[d] = (out(d), len(w) - 1, sum(seen[x,] > 0 for x in w[1:]), n, sum(np.log10(p((), x)) for x in w[1:]), score)
+    for r in backoff_lm.score(docs, weights=weights, **how).collect():
+        assert tuple(r[1:5]) == want[r.doc_id][:4] and np.allclose(r[5:], want[r.doc_id][4:]), r
+
+
+def test_automaton_probabilities_sum_to_one_after_each_state():
+    from spatialrec.llm.blocks import put
+
+    texts = [b"a b c a b d", b"a b c a b c", b"", b"d d d a", b"c a b"]
+    blob = put(np.arange(len(texts)) + 1, np.array([len(t) for t in texts]), np.frombuffer(b"".join(texts), np.uint8))
+    import pyarrow as pa
+
+    grams = backoff_lm.Grams(pa.table({"block": pa.array([0], pa.int32()), "blob": pa.array([blob])}), 1, 10, 4)
+    n, v = int(grams.count[0].sum()), int((grams.count[0] > 0).sum())
+    machine = backoff_lm.Automaton(grams, (n, v), (3.0, 2.0, 1.0))
+    words = np.arange(machine.words)
+    ends = set(grams.at[1][grams.at[0] == grams.at[0][6]].tolist()), set(grams.at[2][grams.at[0] == grams.at[0][6]].tolist())  # grams that a text ends with
+    held = [0, *(int(machine.first[k] + i) for k in range(3) for i in np.flatnonzero(grams.count[k] > 0).tolist() if k == 0 or i not in ends[k - 1])]
+    for s in held:
+        known = 10 ** machine.step(np.full(len(words), s), words)[1]
+        rest, at = 0.0, s  # the unknown word: failure arcs down to the root
+        while at:
+            rest, at = rest + machine.fail_weight[at], int(machine.fail[at])
+        assert abs(known[grams.count[0] > 0].sum() + 10**rest * 0.1 / (n + 0.1 * (v + 1)) - 1) < 1e-9, s
+    one = np.concatenate([grams.at[0][grams.doc == d] for d in range(5)])
+    first = np.flatnonzero(np.concatenate([[True], grams.doc[1:] != grams.doc[:-1]]))
+    assert np.allclose(machine.walk(one, first, 4, 3), machine.walk(one, first, 4))
 
 
 def test_secret_oracle_on_edge_cases(spark, tmp_path):
