@@ -1,12 +1,18 @@
-"""Connected components of an edge table by alternating star contractions."""
+"""Connected components of an edge table by alternating star contractions.
+
+A node with very many neighbours is dealt over `SALTS` tasks: the least neighbour is found for each
+(node, salt) first, then over the few salts of a node, and goes back to the edges by (node, salt).
+"""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.store import materialize as checkpointed
 
+SALTS = 64
+
 
 def _both(edges: DataFrame) -> DataFrame:
     return edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
@@ -18,8 +24,10 @@ def _star(edges: DataFrame, large: bool) -> DataFrame:
         near = _both(edges)
     else:  # each edge once, from its larger end
         near = edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
-    least = near.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("u"), F.least("a", "m").alias("m"))
-    out = near.join(least, near.a == least.u)
+    near = near.withColumn("salt", F.pmod(F.xxhash64("b"), F.lit(SALTS)).cast("int"))
+    parts = near.groupBy("a", "salt").agg(F.min("b").alias("m"))
+    least = parts.select(F.col("a").alias("u"), F.col("salt").alias("s"), F.least("a", F.min("m").over(Window.partitionBy("a"))).alias("m"))
+    out = near.join(least, (near["a"] == least["u"]) & (near["salt"] == least["s"]))
     if large:
         out = out.where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b"))
     else:
@@ -27,8 +35,11 @@ def _star(edges: DataFrame, large: bool) -> DataFrame:
     return out.where("a <> b").distinct()
 
 
-def components(edges: DataFrame, rounds: int = 40) -> DataFrame:
-    """(node, root): root is the least node of the component; only nodes with an edge."""
+def components(edges: DataFrame, rounds: int = 200) -> DataFrame:
+    """(node, root): root is the least node of the component; only nodes with an edge.
+
+    The rounds needed grow with the logarithm of the longest path; without an end by `rounds` this raises.
+    """
     now = checkpointed(edges.select(F.least("a", "b").alias("b"), F.greatest("a", "b").alias("a")).where("a <> b").distinct())
     mark = None
     for _ in range(rounds):
