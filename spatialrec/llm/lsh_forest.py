@@ -3,14 +3,17 @@
 Documents are sets of five-word shingles (lower-cased ASCII; a text of one to four words
 is one shingle; without a word there is none, and no link). Equal sets are one class.
 
-The forest has `trees` trees of MinHash signatures, all cut at one depth: the largest, up
-to `deepest`, at which the recall of a pair at the threshold reaches `recall`
-(1 - (1 - s**depth)**trees), fixed before any data are read; 16 trees at depth 4 and 0.9997
-by default. No prefix is shortened for a node or a query. Members of a tree's node are not
-paired: each is compared by its signature with the node's pivots and linked
-to a pivot, first inside each mapper (so a hot node reaches a bucket as a few pivots) and
-then in the bucket, streaming in key order with the pivots alone in memory. If two texts
-are similar, their pivots are too, so the links connect every pair to be found.
+The forest has `trees` trees. In each a text has a string of `deepest` MinHash values; the strings in
+order are a prefix trie: texts under one node are neighbours and share its prefix. The search begins at
+the longest common prefixes and shortens them a value at a time. At each node texts are
+not paired: they are compared, by their whole signatures, with the node's pivots and linked to those that are alike.
+A text so close to a pivot that the pivot meets all that it would meet (`same`) stops there; for it the
+target recall is reached. All others go on to the node with a shorter prefix, until the prefix length at which a
+pair at the threshold meets in some tree with probability `recall`: 1 - (1 - s**depth)**trees, depth 4
+at the defaults. How far a stopped text may lie from the last pivot of its chain is bounded by the same distance,
+so if two texts are similar, their pivots are alike, and the links connect every pair to be found.
+Tasks climb the part of the tries that they hold and pass on only pivots, so a hot node reaches
+its bucket as a few pivots; buckets stream the sorted strings with the pivots alone in memory.
 
 Each component of these links is verified exactly: shingle sets are intersected by
 counting, in blocks of `block` members; larger components are dealt to block pairs.
@@ -41,7 +44,7 @@ BLOOM_BITS = 1 << 26  # fixed bound of the one broadcast: 8 MiB
 
 
 def depth_for(threshold: float, trees: int, recall: float, deepest: int = 8) -> int:
-    """The longest prefix, shortened from deepest, that reaches the target recall."""
+    """How far prefixes are shortened at most: the longest one, up to deepest, that reaches the target recall."""
     for depth in range(deepest, 0, -1):
         if 1 - (1 - threshold**depth) ** trees >= recall:
             return depth
@@ -96,45 +99,96 @@ def _signatures(key: np.ndarray, bounds: np.ndarray, size: int) -> np.ndarray:
     return out
 
 
-def _describe(docs: DataFrame, size: int) -> DataFrame:
-    """(doc_id, hi, lo, n, sig): 128-bit hash of the shingle set, its size, and the signature."""
+def _digest(key: np.ndarray, bounds: np.ndarray) -> np.ndarray:
+    """[texts, 2] a 128-bit hash of each shingle set."""
+    total = np.concatenate([np.zeros((1, 2), U64), np.cumsum(np.stack([mix(key), mix(key ^ U64(0x5851F42D4C957F2D))], 1), axis=0, dtype=U64)])
+    return total[bounds[1:]] - total[bounds[:-1]]
+
+
+def _describe(docs: DataFrame, trees: int, depth: int, deepest: int) -> DataFrame:
+    """(doc_id, hi, lo, n, sig): hash of the shingle set, its size, and the signature.
+
+    sig: for each tree the hash of its first `depth` values, then a byte of each of its `deepest` values.
+    """
 
     def work(batches):
         for batch in batches:
             ids = batch.column(0)
             for at, key, bounds in shingles(batch.column(1).fill_null(b"").to_pylist()):
-                n = np.diff(bounds)
-                total = np.concatenate([np.zeros((1, 2), U64), np.cumsum(np.stack([mix(key), mix(key ^ U64(0x5851F42D4C957F2D))], 1), axis=0, dtype=U64)])
-                both = total[bounds[1:]] - total[bounds[:-1]]
-                sig = _signatures(key, bounds, size)
-                cols = [ids.slice(at, len(n)), pa.array(both[:, 0].view(np.int64)), pa.array(both[:, 1].view(np.int64)), pa.array(n, pa.int64()), pa.array([s.tobytes() for s in sig], pa.binary())]
+                n, both = np.diff(bounds), _digest(key, bounds)
+                full = _signatures(key, bounds, trees * deepest)
+                nodes = np.empty((len(n), trees), U64)
+                for tree in range(trees):
+                    node = np.full(len(n), tree + 1, U64)
+                    for i in range(tree * deepest, tree * deepest + depth):
+                        node = mix(node * U64(0x9E3779B97F4A7C15) + full[:, i])
+                    nodes[:, tree] = node
+                sig = np.concatenate([nodes.view(np.uint8), (full >> U64(40)).astype(np.uint8)], axis=1)
+                cols = [ids.slice(at, len(n)), pa.array(both[:, 0].view(np.int64)), pa.array(both[:, 1].view(np.int64)), pa.array(n, pa.int64()), pa.array([x.tobytes() for x in sig], pa.binary())]
                 yield pa.RecordBatch.from_arrays(cols, ["doc_id", "hi", "lo", "n", "sig"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text")).mapInArrow(work, "doc_id long, hi long, lo long, n long, sig binary")
 
 
-NODE = "key long, id long, other long, sig binary"
-_NODE = pa.schema([("key", pa.int64()), ("id", pa.int64()), ("other", pa.int64()), ("sig", pa.binary())])
-
-
-def _cover(sig: np.ndarray, ids: np.ndarray, pivots: list, near: float, same: float, links: list) -> None:
-    """Link members to pivots in order; who is covered by no pivot becomes one."""
-    open_ = np.ones(len(ids), bool)
-    for pid, psig in pivots:
-        pick = np.flatnonzero(open_)
-        if not len(pick):
-            return
-        like = (sig[pick] == psig).mean(axis=1)
-        links += [(pid, x) for x in ids[pick[like >= near]].tolist() if x != pid]
-        open_[pick[like >= same]] = False
-    while open_.any():
-        p = int(open_.argmax())
-        pivots.append((int(ids[p]), sig[p]))
-        open_[p] = False
-        pick = np.flatnonzero(open_)
-        like = (sig[pick] == sig[p]).mean(axis=1)
-        links += [(int(ids[p]), x) for x in ids[pick[like >= near]].tolist()]
-        open_[pick[like >= same]] = False
+NODE = "key long, path long, id long, other long, far int, sig binary"
+_NODE = pa.schema([("key", pa.int64()), ("path", pa.int64()), ("id", pa.int64()), ("other", pa.int64()), ("far", pa.int32()), ("sig", pa.binary())])
+
+
+class Climb:
+    """The search in tries: members are linked to pivots, and stop where a pivot stands for them.
+
+    Distances are numbers of differing signature bytes. near: most of a link; same: most of a text from the
+    pivot that stands for it, with what already lies behind the text (`far`) counted in.
+    """
+
+    def __init__(self, size: int, near: float, same: float):
+        self.near, self.same, self.links = int(size * (1 - near)), int(size * (1 - same)), []
+
+    def cover(self, sig, ids, far, pivots: list) -> None:
+        """Compare members with pivots in order; who stops at none becomes one: [id, signature, far, index]."""
+        open_ = np.ones(len(ids), bool)
+
+        def meet(pivot, pick):
+            off = (sig[pick] != pivot[1]).sum(axis=1)
+            self.links += [(pivot[0], x) for x in ids[pick[off <= self.near]].tolist() if x != pivot[0]]
+            stop = off + far[pick] <= self.same
+            if stop.any():
+                pivot[2] = max(pivot[2], int((off + far[pick])[stop].max()))
+                open_[pick[stop]] = False
+
+        for pivot in pivots:
+            pick = np.flatnonzero(open_)
+            if not len(pick):
+                return
+            meet(pivot, pick)
+        while open_.any():
+            p = int(open_.argmax())
+            open_[p] = False
+            pivots.append([int(ids[p]), sig[p], int(far[p]), p])
+            meet(pivots[-1], np.flatnonzero(open_))
+
+    def trie(self, path, sig, ids, far):
+        """Members of one node in order of their paths, from the longest common prefixes towards it: (index, far) of who is left.
+
+        The node itself, whose prefix all have in common, is left to the caller, who has its pivots.
+        """
+        alive, far = np.arange(len(ids)), far.copy()
+        for depth in range(8, 0, -1) if len(ids) > 2 else ():
+            cuts = _runs(path[alive] >> U64(8 * (8 - depth)))
+            if len(cuts) == 2:
+                break
+            if len(cuts) == len(alive) + 1:
+                continue  # no two have a prefix of this length in common
+            left = []
+            for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
+                part, pivots = alive[a:b], []
+                if b - a > 1:
+                    self.cover(sig[part], ids[part], far[part], pivots)
+                    far[part[[p[3] for p in pivots]]] = [p[2] for p in pivots]
+                    part = part[[p[3] for p in pivots]]
+                left.append(part)
+            alive = np.sort(np.concatenate(left))
+        return alive, far
 
 
 def _forest(links: list) -> list:
@@ -159,63 +213,77 @@ def _forest(links: list) -> list:
     return sorted(set(out))
 
 
-def _node_batch(keys, ids, others, sigs) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(ids, pa.int64()), pa.array(others, pa.int64()), pa.array(sigs, pa.binary())], schema=_NODE)
+def _runs(key: np.ndarray) -> np.ndarray:
+    """Where runs of equal keys begin, and the end."""
+    return np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1], [True]])) if len(key) else np.zeros(1, int)
+
+
+def _node_batch(*cols) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, _NODE)], schema=_NODE)
+
 
+def candidate_links(reps: DataFrame, trees: int, deepest: int, near: float = 0.3, same: float = 0.9) -> DataFrame:
+    """(a, b) links that connect all texts that meet in a trie node and look alike."""
+    size = trees * deepest
 
-def candidate_links(reps: DataFrame, trees: int, depth: int, near: float = 0.3, same: float = 0.9) -> DataFrame:
-    """(a, b) links that connect all texts that share a trie node and look alike."""
-    size = trees * depth
+    def paths(sig, tree):  # the bytes of a tree, from the left, as one number
+        out = np.zeros(len(sig), U64)
+        for i in range(8):
+            out = (out << U64(8)) | (sig[:, tree * deepest + i].astype(U64) if i < deepest else U64(0))
+        return out
 
     def plant(batches):
         for batch in batches:
             ids = batch.column(0).to_numpy()
             if not len(ids):
                 continue
-            full = np.frombuffer(b"".join(batch.column(1).to_pylist()), U64).reshape(len(ids), size)
-            small = (full >> U64(40)).astype(np.uint8)
-            links: list = []
+            rows = np.frombuffer(b"".join(batch.column(1).to_pylist()), np.uint8).reshape(len(ids), 8 * trees + size)
+            nodes, sig = np.ascontiguousarray(rows[:, : 8 * trees]).view(U64), rows[:, 8 * trees :]
+            climb, none = Climb(size, near, same), np.zeros(len(ids), np.int64)
             for tree in range(trees):
-                key = np.full(len(ids), tree + 1, U64)
-                for i in range(tree * depth, (tree + 1) * depth):
-                    key = mix(key * U64(0x9E3779B97F4A7C15) + full[:, i])
-                order = np.lexsort((ids, key))
-                cuts = np.flatnonzero(np.concatenate([[True], key[order][1:] != key[order][:-1], [True]]))
-                keep = order[cuts[:-1]][np.diff(cuts) == 1].tolist()
-                for a, b in zip(cuts[:-1][np.diff(cuts) > 1], cuts[1:][np.diff(cuts) > 1]):
+                key, path = nodes[:, tree], paths(sig, tree)
+                order = np.lexsort((ids, path, key))
+                cuts = _runs(key[order])
+                many = np.diff(cuts) > 1
+                keep, far = [order[cuts[:-1][~many]]], [none[: (~many).sum()]]
+                for a, b in zip(cuts[:-1][many].tolist(), cuts[1:][many].tolist()):
                     part, pivots = order[a:b], []
-                    _cover(small[part], ids[part], pivots, near, same, links)
-                    chosen = {p for p, _ in pivots}
-                    keep += [i for i in part.tolist() if ids[i] in chosen]
-                yield _node_batch(key[keep].view(np.int64), ids[keep], np.zeros(len(keep), np.int64), [small[i].tobytes() for i in keep])
-            if links := _forest(links):
+                    left, f = climb.trie(path[part], sig[part], ids[part], none[part])
+                    climb.cover(sig[part][left], ids[part][left], f[left], pivots)
+                    keep.append(part[left[[p[3] for p in pivots]]])
+                    far.append(np.array([p[2] for p in pivots]))
+                keep, far = np.concatenate(keep), np.concatenate(far)
+                yield _node_batch(key[keep].view(np.int64), path[keep].view(np.int64), ids[keep], np.zeros(len(keep), np.int64), far, [x.tobytes() for x in sig[keep]])
+            if links := _forest(climb.links):
                 a, b = np.array(links, np.int64).T
-                yield _node_batch(a, a, b, [None] * len(a))
+                zero = np.zeros(len(a), np.int64)
+                yield _node_batch(a, zero, a, b, zero, [None] * len(a))
 
     def join(batches):
         last, pivots = None, []
         for batch in batches:
-            key, ids = batch.column(0).to_numpy(), batch.column(1).to_numpy()
-            linked = np.asarray(batch.column(3).is_null())
-            links = list(zip(ids[linked].tolist(), batch.column(2).to_numpy()[linked].tolist()))
+            key, path, ids, far = (batch.column(i).to_numpy() for i in (0, 1, 2, 4))
+            linked = np.asarray(batch.column(5).is_null())
+            climb, sigs = Climb(size, near, same), batch.column(5)
+            climb.links += list(zip(ids[linked].tolist(), batch.column(3).to_numpy()[linked].tolist()))
             pick = np.flatnonzero(~linked)
-            cuts = np.flatnonzero(np.concatenate([[True], key[pick][1:] != key[pick][:-1], [True]])) if len(pick) else np.zeros(1, int)
-            sig_col = batch.column(3)
-            for n, (a, b) in enumerate(zip(cuts[:-1], cuts[1:])):
+            cuts = _runs(key[pick])
+            for n, (a, b) in enumerate(zip(cuts[:-1].tolist(), cuts[1:].tolist())):
                 k = int(key[pick[a]])
                 if k != last:
                     last, pivots = k, []
                     if b - a == 1 and n < len(cuts) - 2:
                         continue  # alone in its node
                 own = pick[a:b]
-                sig = np.frombuffer(b"".join(sig_col[i].as_py() for i in own.tolist()), np.uint8).reshape(len(own), size)
-                _cover(sig, ids[own], pivots, near, same, links)
-            found = _forest(links)
+                sig = np.frombuffer(b"".join(sigs[i].as_py() for i in own.tolist()), np.uint8).reshape(len(own), size)
+                left, f = climb.trie(path[own].view(U64), sig, ids[own], far[own].astype(np.int64))
+                climb.cover(sig[left], ids[own][left], f[left], pivots)
+            found = _forest(climb.links)
             a, b = np.array(found, np.int64).reshape(-1, 2).T
             yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
 
     nodes = reps.select("id", "sig").mapInArrow(plant, NODE)
-    return nodes.repartition("key").sortWithinPartitions("key", "id").mapInArrow(join, "a long, b long").distinct()
+    return nodes.repartition("key").sortWithinPartitions("key", "path", "id").mapInArrow(join, "a long, b long").distinct()
 
 
 def _bloom(ids: DataFrame, bits: int = BLOOM_BITS) -> bytes:
@@ -276,13 +344,18 @@ def _verify(docs: DataFrame, members: DataFrame, threshold: float, block: int) -
                 continue
             text = batch.column(1)
             texts = [text[i].as_py() or b"" for i in hit.tolist()]
-            blobs = [key[a:b].tobytes() for _, key, bounds in shingles(texts) for a, b in zip(bounds[:-1], bounds[1:])]
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(hit)), pa.array(blobs, pa.binary())], ["doc_id", "shingles"])
+            blobs, both = [], []
+            for _, key, bounds in shingles(texts):
+                blobs += [key[a:b].tobytes() for a, b in zip(bounds[:-1], bounds[1:])]
+                both.append(_digest(key, bounds))
+            hi, lo = np.concatenate(both).T
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(hit)), pa.array(hi.view(np.int64)), pa.array(lo.view(np.int64)), pa.array(blobs, pa.binary())], ["doc_id", "hi", "lo", "shingles"])
 
     n = len(sent.value) * 8
     few = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text"))
     few = few.where("doc_id is not null").withColumn("h", F.pmod(F.xxhash64("doc_id"), F.lit(n)))
-    found = few.mapInArrow(sets, "doc_id long, shingles binary").dropDuplicates(["doc_id"]).join(members, F.col("doc_id") == F.col("id"))
+    # of an id with several texts the one that stands for it: rows of equal hashes are equal sets
+    found = few.mapInArrow(sets, "doc_id long, hi long, lo long, shingles binary").withColumnRenamed("doc_id", "id").join(members, ["id", "hi", "lo"]).dropDuplicates(["id"])
     g = F.ceil(F.col("members") / F.lit(block)).cast("int")
     found = found.withColumn("g", g).withColumn("part", F.pmod(F.xxhash64("id"), F.col("g")).cast("int"))
     tasks = F.transform(F.sequence(F.lit(0), F.col("g") - 1), lambda j: F.struct(F.least(F.col("part"), j).alias("i"), F.greatest(F.col("part"), j).alias("j")))
@@ -307,15 +380,16 @@ def _verify(docs: DataFrame, members: DataFrame, threshold: float, block: int) -
     return found.groupBy("deal").applyInArrow(check, "id long, links long, root long")
 
 
-def similarity_classes(docs: DataFrame, threshold: float = 0.8, trees: int = 16, recall: float = 0.999, block: int = 1024) -> DataFrame:
-    """One row per document row: doc_id, class_id, n_links, n_copies."""
-    depth = depth_for(threshold, trees, recall)
-    told = checkpointed(_describe(docs, trees * depth))
+def similarity_classes(docs: DataFrame, threshold: float = 0.8, trees: int = 16, recall: float = 0.999, block: int = 1024, deepest: int = 8) -> DataFrame:
+    """One row per document row: doc_id, class_id, n_links, n_copies. deepest: 8 at most."""
+    if not 1 <= deepest <= 8:
+        raise ValueError("deepest: 1 to 8")
+    told = checkpointed(_describe(docs, trees, depth_for(threshold, trees, recall, deepest), deepest))
     once = told.where("doc_id is not null and n > 0").groupBy("doc_id").agg(F.min_by(F.struct("hi", "lo", "sig"), F.struct("hi", "lo")).alias("x")).select("doc_id", "x.*")
     reps = checkpointed(once.groupBy("hi", "lo").agg(F.min("doc_id").alias("id"), F.count(F.lit(1)).alias("weight"), F.first("sig").alias("sig")))
-    near = components(candidate_links(reps, trees, depth)).withColumnRenamed("node", "id")
+    near = components(candidate_links(reps, trees, deepest)).withColumnRenamed("node", "id")
     sized = near.join(near.groupBy("root").agg(F.count(F.lit(1)).alias("members")), "root")
-    members = checkpointed(sized.join(reps.select("id", "weight"), "id"))
+    members = checkpointed(sized.join(reps.select("id", "hi", "lo", "weight"), "id"))
     checked = checkpointed(_verify(docs, members, threshold, block))
     links = checked.groupBy("id").agg(F.sum("links").alias("links"))
     classes = components(checked.select(F.col("id").alias("a"), F.col("root").alias("b")))
