@@ -11,8 +11,7 @@ each continuation seen in training, and a failure arc to the state of its histor
 with one weight k for each order, so the probabilities after each state sum to one. A text is
 walked once from left to right from the state of the beginning; the walk carries its state, takes
 the arc of the next token or else failure arcs until one has it, and adds up the weights. An arc leads to
-the longest history that training texts go on from. Long texts are walked in pieces side by side: the state
-before a piece follows from the three tokens before it.
+the longest history that training texts go on from. A block walks all its texts side by side.
 
 Counting. Blocks send their distinct words and bigrams with training counts to buckets, which tell
 each block what others hold beside it. A longer n-gram can come in another block only if all its bigrams do, so
@@ -23,7 +22,7 @@ is gathered in one place, and no count is cut off.
 
 Words are compared by 64-bit hashes of their lower-cased bytes (N is exact; V and n_known are but for
 colliding hashes, of which fewer than one is expected below some 6e9 distinct words). Longer n-grams
-have keys of 48 bits beside their bucket (64 from 65,537 buckets on).
+have keys of 40 bits beside their bucket: one in some 300,000 is counted together with another, at any size.
 
 Cases: a null text is empty and has one token, the end; a null doc_id is held in
 training as the text of no id and comes back null; with no training rows every token
@@ -46,7 +45,6 @@ from .suffix_dedup import _ANSWER, _MESSAGE, ANSWER, MESSAGE, _firsts, _table
 END = U64(0x5EED0000000000E1)  # fixed value: the end token, also the state that a text begins in
 WEIGHTS = (100.0, 10.0, 1.0)  # k of the second, third and fourth order: of eight triples the best on held-out texts at scale 0.1
 ROWS = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-PIECE = 256  # tokens that a lane of the walk has
 
 
 def held_out(ids: np.ndarray, folds: int = 10) -> np.ndarray:
@@ -65,50 +63,78 @@ def tokens(bounds: np.ndarray, buf: np.ndarray):
     return h[order], doc[order]
 
 
+def _index(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys in order, and the index of each key among them."""
+    n = len(keys)
+    low, free = U64(max(1, n.bit_length())), U64(64 - max(1, int(keys.max()).bit_length() if n else 1))
+    packed = np.sort((keys << free >> low << low) | np.arange(n, dtype=U64))  # the place in the low bits: one fast sort
+    at = (packed & ((U64(1) << low) - U64(1))).astype(np.int64)
+    new = _firsts(packed >> low)
+    ordered = keys[at]
+    if (ordered[1:] != ordered[:-1])[~new[1:]].any():  # keys that differ in the low bits alone
+        at = np.argsort(keys, kind="stable")
+        ordered = keys[at]
+        new = _firsts(ordered)
+    out = np.empty(n, np.int32)
+    out[at] = np.cumsum(new, dtype=np.int32) - 1
+    return ordered[new], out
+
+
 class Grams:
     """The n-grams of a block by the token they end at; the beginning of a text counts as END before it.
 
     codes[k]: distinct codes of order k + 1 in order; at[k]: the index of each token's gram, -1 where
-    the text has no such gram; count[k]: training counts, first the block's own.
+    the text has no such gram; count[k]: training counts, first the block's own; told[k]: where other
+    blocks hold the gram too.
     """
 
-    def __init__(self, table: pa.Table, n: int, folds: int, order: int):
-        self.n, self.order, self.ids, hs, docs, base = n, order, [], [], [], 0
+    def __init__(self, table: pa.Table, n: int, folds: int):
+        self.n, self.told, self.ids, hs, docs, base = n, {}, [], [], [], 0
         for ids, bounds, buf in dealt(table):
             h, doc = tokens(bounds, buf)
             hs.append(h)
-            docs.append(doc + base)
+            docs.append((doc + base).astype(np.int32))
             self.ids.append(ids)
             base += len(ids)
         self.ids, self.doc, h = np.concatenate(self.ids), np.concatenate(docs), np.concatenate(hs)
-        first = np.flatnonzero(_firsts(self.doc))
-        self.place = np.arange(len(h)) - np.repeat(first, np.diff(np.append(first, len(h))))
+        self.first = np.flatnonzero(_firsts(self.doc))
+        self.place = (np.arange(len(h)) - np.repeat(self.first, np.diff(np.append(self.first, len(h))))).astype(np.int32)
         self.out = held_out(self.ids, folds)
-        train = ~self.out[self.doc]
-        gram, before = h, np.concatenate([[END], h[:-1]])
-        before[first] = END
+        self.train, self.hash, self.gram = ~self.out[self.doc], h, h
         self.codes, self.at, self.count = [], [], []
-        for k in range(order):
-            if k:
-                gram = mix(before * U64(0x9FB21C651E98DF25) + h + U64(k))
-            some = np.flatnonzero(self.place >= k - 1)
-            keys, at = np.unique(gram[some] if k == 0 else code(gram[some], n), return_inverse=True)
-            self.codes.append(keys)
-            self.at.append(np.full(len(h), -1))
-            self.at[k][some] = at
-            self.count.append(np.bincount(at, train[some], minlength=len(keys)).astype(np.int64))
-            before = np.concatenate([[END], gram[:-1]])
+
+    def add(self, k: int, where: np.ndarray | None = None) -> None:
+        """Order k + 1, of all tokens or of those given."""
+        if k:
+            before = np.concatenate([[END], self.gram[:-1]])
+            before[self.first] = END
+            self.gram = mix(before * U64(0x9FB21C651E98DF25) + self.hash + U64(k))
+        pick = self.place >= k - 1 if where is None else where & (self.place >= k - 1)
+        whole = bool(pick.all())
+        keys, at = _index(self.gram if k == 0 else code(self.gram if whole else self.gram[pick], self.n))
+        if whole:
+            every, train = at, self.train
+        else:
+            every, train = np.full(len(self.hash), -1, np.int32), self.train[pick]
+            every[pick] = at
+        self.codes.append(keys)
+        self.at.append(every)
+        self.count.append(np.bincount(at[train], minlength=len(keys)))
 
     def wide(self, k: int) -> np.ndarray:
-        """Of order k + 1: the indexes of grams whose bigrams all come in other blocks too, trained on or not."""
-        more = np.append(self.told[1], False)[self.at[1]]
+        """The tokens at which a gram of order k + 1 ends whose bigrams all come in other blocks too, trained on or not."""
+        more = self.told[1][self.at[1]]
         run = more.copy()
         for j in range(1, k):
             run[j:] &= more[:-j]
-        return np.unique(self.at[k][run & (self.place >= k - 1)])
+        return run & (self.place >= k - 1)
 
     def asked(self, k: int) -> np.ndarray:
-        return np.arange(len(self.codes[k])) if k < 2 else self.wide(k)
+        if k < 2:
+            return np.arange(len(self.codes[k]))
+        mark = np.zeros(len(self.codes[k]), bool)
+        mark[self.at[k][self.wide(k)]] = True
+        return np.flatnonzero(mark)
 
     def slices(self, k: int):
         """(bucket, indexes) of what is asked about order k + 1."""
@@ -118,7 +144,7 @@ class Grams:
             yield bucket, pick[s]
 
     def hear(self, answers: pa.Table, orders: tuple[int, ...]) -> None:
-        """Whole counts in place of own ones; told[k]: where others hold the gram too."""
+        """Whole counts in place of own ones."""
         known: dict[int, list] = {k: [] for k in orders}
         if answers.num_rows:
             for bucket, kind, blob in zip(*(answers.column(c).to_pylist() for c in ("bucket", "kind", "blob"))):
@@ -131,9 +157,12 @@ class Grams:
                 pick = asked[bucket][np.flatnonzero(np.unpackbits(mask)[: len(asked[bucket])])]
                 self.count[k][pick], self.told[k][pick] = total, True
 
-    @property
-    def told(self) -> dict:
-        return self.__dict__.setdefault("_told", {})
+
+def grams_of(table: pa.Table, n: int, folds: int, order: int) -> Grams:
+    out = Grams(table, n, folds)
+    for k in range(order):
+        out.add(k)
+    return out
 
 
 def _tally(keys: np.ndarray, weight: np.ndarray):
@@ -164,8 +193,10 @@ def _ask(grams: Grams, block: int, orders: tuple[int, ...]) -> pa.Table:
 def _ask_more(table: pa.Table, answers: pa.Table, n: int, folds: int, order: int) -> pa.Table:
     if not table.num_rows or order < 3:
         return _table([], _MESSAGE)
-    grams = Grams(table, n, folds, order)
+    grams = grams_of(table, n, folds, 2)
     grams.hear(answers, (0, 1))
+    for k in range(2, order):
+        grams.add(k, grams.wide(k))
     return _ask(grams, table.column("block")[0].as_py(), tuple(range(2, order)))
 
 
@@ -218,106 +249,102 @@ def totals(docs: DataFrame, n: int, folds: int, direct: int = DIRECT) -> tuple[i
 class Automaton:
     """States, arcs and failure arcs over the n-grams that a block's texts hold.
 
-    State 0 is the root; the state of gram i of order k + 1 is first[k] + i. Arcs are kept by
-    (state, word) in order, words as indexes among the block's distinct ones.
+    The state of gram i of order k + 1 is first[k] + i, the root is 0. arc[k][i] is the weight of the arc that
+    adds the last token of gram i of order k + 1 to the history before it; fail[k][i] that of the failure arc of
+    the state of gram i. lives[k]: the gram is an arc, and, unless a text ends with it, a state.
     """
 
     def __init__(self, grams: Grams, sums: tuple[int, int], weights: tuple[float, ...]):
         n_all, v = sums
-        self.words = len(grams.codes[0])
-        size = [len(c) for c in grams.codes[:-1]]
-        self.first = np.concatenate([[1], 1 + np.cumsum(size)]).astype(np.int64)
-        lives = [c > 0 for c in grams.count]
-        self.fail, self.fail_weight = np.zeros(self.first[-1], np.int64), np.zeros(self.first[-1])
+        self.order, self.grams = len(weights) + 1, grams
+        self.lives = [c > 0 for c in grams.count]
+        self.end = int(np.searchsorted(grams.codes[0], END))
+        self.first = 1 + np.concatenate([[0], np.cumsum([len(c) for c in grams.codes[:-1]])]).astype(np.int64)
         p = (grams.count[0] + 0.1) / (n_all + 0.1 * (v + 1))
-        self.base = np.log10(p)
-        end_word = int(np.searchsorted(grams.codes[0], END))  # nothing goes on after the end: it leads to the root
-        self.root_to = np.where(lives[0], 1 + np.arange(self.words), 0)
-        self.begin = int(self.root_to[end_word])
-        self.root_to[end_word] = 0
-        arcs, weight, to = [np.zeros(0, np.int64)], [np.zeros(0)], [np.zeros(0, np.int64)]
-        longest = self.root_to  # the state that is reached by each gram of the order before
-        for k in range(1, grams.order):
-            end = np.full(len(grams.codes[k]), -1)  # a token at which each gram ends
-            some = np.flatnonzero(grams.at[k] >= 0)
-            end[grams.at[k][some]] = some
-            word, suffix = grams.at[0][end], grams.at[k - 1][end]
-            if k == 1:  # the first token of a text comes after END
-                prefix = np.where(grams.place[end] == 0, end_word, grams.at[0][end - 1])
-            else:
-                prefix = grams.at[k - 1][end - 1]
-            history = grams.count[k - 1][prefix].astype(float)
+        self.arc, self.fail = [np.log10(p)], []
+        for k in range(1, self.order):
+            self.fail.append(np.log10(weights[k - 1] / (grams.count[k - 1] + weights[k - 1])))
+            word, prefix, suffix = self.parts(k)
+            history = grams.count[k - 1][prefix]
             p = np.where(history > 0, (grams.count[k] + weights[k - 1] * p[suffix]) / (history + weights[k - 1]), p[suffix])
-            here = np.flatnonzero(lives[k])
-            if k < grams.order - 1:
-                reach = np.where(lives[k] & (word != end_word), self.first[k] + np.arange(len(word)), longest[suffix])
-                self.fail[self.first[k] : self.first[k + 1]] = longest[suffix]
-            else:
-                reach = longest[suffix]
-            arcs.append((self.first[k - 1] + prefix[here]) * self.words + word[here])
-            weight.append(np.log10(p[here]))
-            to.append(reach[here])
-            own = slice(self.first[k - 1], self.first[k])
-            c = grams.count[k - 1].astype(float)
-            self.fail_weight[own] = np.log10(weights[k - 1] / (c + weights[k - 1]))
-            longest = reach
-        order = np.argsort(np.concatenate(arcs))
-        self.arcs, self.weight, self.to = (np.concatenate(x)[order] for x in (arcs, weight, to))
-
-    def step(self, state: np.ndarray, word: np.ndarray):
-        """(next state, log10 probability) of one token from each state."""
-        state, total, after = state.copy(), np.zeros(len(state)), np.empty(len(state), np.int64)
-        todo = np.arange(len(state))
-        while len(todo):
-            s, w = state[todo], word[todo]
-            key = s * self.words + w
-            at = np.minimum(np.searchsorted(self.arcs, key), len(self.arcs) - 1)
-            hit = (s > 0) & (self.arcs[at] == key) if len(self.arcs) else np.zeros(len(s), bool)
-            root = s == 0
-            done = todo[hit]
-            total[done] += self.weight[at[hit]]
-            after[done] = self.to[at[hit]]
-            done = todo[root]
-            total[done] += self.base[w[root]]
-            after[done] = self.root_to[w[root]]
-            todo, s = todo[~(hit | root)], s[~(hit | root)]
-            total[todo] += self.fail_weight[s]
-            state[todo] = self.fail[s]
-        return after, total
-
-    def walk(self, word: np.ndarray, first: np.ndarray, order: int, piece: int = PIECE) -> np.ndarray:
-        """log10 probability of each token; first: where texts begin; piece: order - 1 or more."""
-        size = np.diff(np.append(first, len(word)))
-        parts = -(-size // piece)
-        text = np.repeat(np.arange(len(first)), parts)
-        place = (np.arange(len(text)) - np.repeat(np.cumsum(parts) - parts, parts)) * piece
-        lane, length = first[text] + place, np.minimum(piece, size[text] - place)
-        state = np.where(place == 0, self.begin, 0)
-        inner = np.flatnonzero(place > 0)
-        for back in range(order - 1, 0, -1):  # the state before a piece follows from the tokens before it
-            state[inner] = self.step(state[inner], word[lane[inner] - back])[0]
-        turn = np.argsort(-length, kind="stable")
-        lane, length, state = lane[turn], length[turn], state[turn]
-        out = np.empty(len(word))
-        for t in range(int(length.max()) if len(length) else 0):
-            open_ = int(np.searchsorted(-length, -t, "left"))  # lanes longer than t
-            state[:open_], out[lane[:open_] + t] = self.step(state[:open_], word[lane[:open_] + t])
-        return out
+            self.arc.append(np.log10(p))
+
+    def parts(self, k: int):
+        """Of each gram of order k + 1: its last token, the gram before it and the gram without its first token."""
+        at = self.grams.at
+        some = np.flatnonzero(at[k] >= 0)
+        end = np.empty(len(self.grams.codes[k]), np.int64)  # a token at which the gram ends
+        end[at[k][some]] = some
+        prefix = at[k - 1][end - 1]
+        if k == 1:  # the first token of a text comes after END
+            prefix = np.where(self.grams.place[end] == 0, self.end, prefix)
+        return at[0][end], prefix, at[k - 1][end]
+
+    def walk(self) -> np.ndarray:
+        """log10 probability of each token of the block's texts, each text from its beginning.
+
+        The grams that end at a token are known by index, so arcs need no search: the state carried to a token is the
+        longest history before it that is one, failure arcs are taken while its arc is missing, and
+        the arc that is found leads to the next state. All tokens take the step of one order at a time.
+        """
+        at, n = self.grams.at, len(self.grams.doc)
+        found = np.zeros(n, np.int8)  # tokens of the longest gram that is an arc
+        for k in range(self.order):
+            found[self.lives[k][at[k]] & (at[k] >= 0)] = k + 1
+        state = np.empty(n, np.int8)  # tokens of the state before each token
+        state[1:] = np.minimum(found[:-1], self.order - 1)
+        state[self.grams.first] = self.lives[0][self.end]
+        found = np.maximum(found, 1)  # the root has an arc for every token
+        total = self.arc[0][at[0]]
+        for k in range(1, self.order):
+            here = np.flatnonzero(found == k + 1)
+            total[here] = self.arc[k][at[k][here]]
+        for k in range(1, self.order):
+            here = np.flatnonzero((state >= k) & (found <= k))  # the state of k tokens lacks the arc
+            before = at[k - 1][here - 1]
+            if k == 1:
+                before = np.where(self.grams.place[here] == 0, self.end, before)
+            total[here] += self.fail[k - 1][before]
+        return total
+
+    def step(self, state: int, word: int) -> tuple[int, float]:
+        """(next state, log10 probability) of one token from any state: the walk of a single reader."""
+        if not hasattr(self, "_arcs"):
+            self._arcs, self._down = {}, {}
+            reach = {0: np.where(self.lives[0] & (np.arange(len(self.arc[0])) != self.end), self.first[0] + np.arange(len(self.arc[0])), 0)}
+            for k in range(1, self.order):
+                last, prefix, suffix = self.parts(k)
+                short = reach[k - 1][suffix]
+                own = self.first[k] + np.arange(len(last)) if k < self.order - 1 else short
+                reach[k] = np.where(self.lives[k] & (last != self.end), own, short)
+                for i in np.flatnonzero(self.lives[k]).tolist():
+                    self._arcs[int(self.first[k - 1] + prefix[i]), int(last[i])] = int(reach[k][i]), float(self.arc[k][i])
+                if k < self.order - 1:
+                    self._down |= {int(self.first[k]) + i: int(x) for i, x in enumerate(short.tolist())}
+            self._root = reach[0]
+        total = 0.0
+        while state:
+            if (state, word) in self._arcs:
+                to, weight = self._arcs[state, word]
+                return to, total + weight
+            k = int(np.searchsorted(self.first, state, "right")) - 1
+            total += float(self.fail[k][state - self.first[k]])
+            state = self._down.get(state, 0)
+        return int(self._root[word]), total + float(self.arc[0][word])
 
 
 def _score(table: pa.Table, answers: pa.Table, sums: tuple[int, int], weights: tuple[float, ...], folds: int, n: int) -> pa.Table:
     if not table.num_rows:
         return pa.Table.from_batches([], _SCORES)
     order = len(weights) + 1
-    grams = Grams(table, n, folds, order)
+    grams = grams_of(table, n, folds, order)
     grams.hear(answers, (0, 1)[:order])
     grams.hear(answers, tuple(range(2, order)))
     machine, m = Automaton(grams, sums, weights), len(grams.ids)
-    steps = machine.walk(grams.at[0], np.flatnonzero(_firsts(grams.doc)), order)
     add = lambda x: np.bincount(grams.doc, x, minlength=m)
     columns = [
-        [None if x == NO_ID else x for x in grams.ids.tolist()], grams.out, np.bincount(grams.doc, minlength=m), add(grams.count[0][grams.at[0]] > 0).astype(np.int64),
-        np.full(m, sums[0]), add(machine.base[grams.at[0]]), add(steps),
+        [None if x == NO_ID else x for x in grams.ids.tolist()], grams.out, np.bincount(grams.doc, minlength=m), add(machine.lives[0][grams.at[0]]).astype(np.int64),
+        np.full(m, sums[0]), add(machine.arc[0][grams.at[0]]), add(machine.walk()),
     ]
     return pa.table([pa.array(c, f.type) for c, f in zip(columns, _SCORES)], schema=_SCORES)
 
@@ -325,7 +352,7 @@ def _score(table: pa.Table, answers: pa.Table, sums: tuple[int, int], weights: t
 _SCORES = pa.schema([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
 
 
-def score(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, folds: int = 10, block_bytes: int = 4_000_000, n_blocks: int | None = None, direct: int = DIRECT) -> DataFrame:
+def score(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, folds: int = 10, block_bytes: int = 6_000_000, n_blocks: int | None = None, direct: int = DIRECT) -> DataFrame:
     """One row per document. weights: k of the orders from the second on; their number gives the model's order (2 or more)."""
     if not weights:
         raise ValueError("weights: one or more")
@@ -333,7 +360,7 @@ def score(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, folds: int = 10
     sums = totals(docs, n, folds, direct)
     text = deal(docs, n)
     go = lambda df, by: relay(df, by, n, direct).groupBy(by)
-    asked = text.groupBy("block").applyInArrow(lambda t: _ask(Grams(t, n, folds, 2), t.column("block")[0].as_py(), (0, 1)), MESSAGE)
+    asked = text.groupBy("block").applyInArrow(lambda t: _ask(grams_of(t, n, folds, 2), t.column("block")[0].as_py(), (0, 1)), MESSAGE)
     answers = go(asked, "bucket").applyInArrow(lambda t: _tell(opened(t), (0, 1)), ANSWER)
     if order > 2:
         asked = text.groupBy("block").cogroup(go(answers, "block")).applyInArrow(lambda t, a: _ask_more(t, opened(a), n, folds, order), MESSAGE)

@@ -25,27 +25,25 @@ PACKED = "block int, blob binary"
 def size_blocks(docs: DataFrame, block_bytes: int) -> int:
     """Number of blocks so that each holds about block_bytes of text."""
     total = docs.agg(F.sum(F.octet_length("text")).alias("b"), F.count(F.lit(1)).alias("n")).first()
-    least = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    wanted = max(math.ceil((total["b"] or 0) / block_bytes), math.ceil(total["n"] / 50_000))
-    return max(1, min(max(wanted, least), max(1, total["n"])))
+    return max(1, math.ceil((total["b"] or 0) / block_bytes), math.ceil(total["n"] / 50_000))
 
 
-def compress(data: bytes) -> bytes:
-    return zstandard.ZstdCompressor(level=1).compress(data)
+def compress(data: bytes, level: int = 1) -> bytes:
+    return zstandard.ZstdCompressor(level=level).compress(data)
 
 
 def expand(data: bytes) -> bytes:
     return zstandard.ZstdDecompressor().decompress(data)
 
 
-def put(*arrays: np.ndarray) -> bytes:
+def put(*arrays: np.ndarray, level: int = 1) -> bytes:
     """Arrays of any dtype as one compressed blob."""
     out = [struct.pack("<I", len(arrays))]
     for a in arrays:
         a = np.ascontiguousarray(a)
         kind = a.dtype.str.encode()
         out += [struct.pack("<BBq", len(kind), a.ndim, a.nbytes), kind, struct.pack(f"<{a.ndim}q", *a.shape), a.tobytes()]
-    return compress(b"".join(out))
+    return compress(b"".join(out), level)
 
 
 def take(blob: bytes) -> list[np.ndarray]:
@@ -76,7 +74,7 @@ def deal(docs: DataFrame, n_blocks: int) -> DataFrame:
             for part in np.split(order, np.flatnonzero(np.diff(block[order])) + 1) if len(order) else []:
                 own = [texts[i] for i in part]
                 rows[0].append(int(block[part[0]]))
-                rows[1].append(put(ids[part], np.array([len(t) for t in own], np.int64), np.frombuffer(b"".join(own), np.uint8)))
+                rows[1].append(put(ids[part], np.array([len(t) for t in own], np.int64), np.frombuffer(b"".join(own), np.uint8), level=3))
             yield pa.RecordBatch.from_arrays([pa.array(rows[0], pa.int32()), pa.array(rows[1], pa.binary())], ["block", "blob"])
 
     return picked.mapInArrow(pack, PACKED)
@@ -124,17 +122,24 @@ def by_bucket(sorted_keys: np.ndarray, n: int):
 # ---- keys on the wire: in order, as differences by byte planes, which compress to their entropy
 
 
+#: Bits of a cut key beside its bucket. A bucket holds about as many keys whatever the number of buckets, so
+#: a key meets another's code with the same small probability at any size: some 3e-6 at 4 million keys a bucket.
+LOW = 40
+
+
+def _low(n: int) -> int:
+    return min(LOW, 64 - n.bit_length())
+
+
 def code(h: np.ndarray, n: int) -> np.ndarray:
-    """A key of 48 bits beside its bucket (all 64 when buckets are many). Codes in order are buckets in order."""
-    return (h & np.uint64((1 << 48) - 1)) | (bucket_of(h, n).astype(np.uint64) << np.uint64(48)) if n <= 65536 else h
+    """A cut key: (bucket, low bits). Codes in order are buckets in order."""
+    low = np.uint64(_low(n))
+    return (h & ((np.uint64(1) << low) - np.uint64(1))) | (bucket_of(h, n).astype(np.uint64) << low)
 
 
 def by_code(sorted_codes: np.ndarray, n: int):
     """(bucket, slice) of each bucket that the sorted codes reach."""
-    if n > 65536:
-        yield from by_bucket(sorted_codes, n)
-        return
-    bucket = (sorted_codes >> np.uint64(48)).astype(np.int64)
+    bucket = (sorted_codes >> np.uint64(_low(n))).astype(np.int64)
     cuts = np.flatnonzero(np.diff(bucket)) + 1
     for a, b in zip(np.concatenate([[0], cuts]), np.concatenate([cuts, [len(bucket)]])):
         if b > a:

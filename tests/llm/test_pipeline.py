@@ -213,21 +213,26 @@ def test_automaton_probabilities_sum_to_one_after_each_state():
     blob = put(np.arange(len(texts)) + 1, np.array([len(t) for t in texts]), np.frombuffer(b"".join(texts), np.uint8))
     import pyarrow as pa
 
-    grams = backoff_lm.Grams(pa.table({"block": pa.array([0], pa.int32()), "blob": pa.array([blob])}), 1, 10, 4)
+    grams = backoff_lm.grams_of(pa.table({"block": pa.array([0], pa.int32()), "blob": pa.array([blob])}), 1, 10, 4)
     n, v = int(grams.count[0].sum()), int((grams.count[0] > 0).sum())
     machine = backoff_lm.Automaton(grams, (n, v), (3.0, 2.0, 1.0))
-    words = np.arange(machine.words)
-    ends = set(grams.at[1][grams.at[0] == grams.at[0][6]].tolist()), set(grams.at[2][grams.at[0] == grams.at[0][6]].tolist())  # grams that a text ends with
-    held = [0, *(int(machine.first[k] + i) for k in range(3) for i in np.flatnonzero(grams.count[k] > 0).tolist() if k == 0 or i not in ends[k - 1])]
+    ends = [set(grams.at[k][grams.at[0] == machine.end].tolist()) for k in range(3)]  # grams that a text ends with
+    held = [0, *(int(machine.first[k] + i) for k in range(3) for i in np.flatnonzero(machine.lives[k]).tolist() if k == 0 or i not in ends[k])]
+    words = len(grams.codes[0])
     for s in held:
-        known = 10 ** machine.step(np.full(len(words), s), words)[1]
-        rest, at = 0.0, s  # the unknown word: failure arcs down to the root
+        known = sum(10 ** machine.step(s, w)[1] for w in range(words) if grams.count[0][w])
+        lost = 1 - known  # what is left is for words never seen
+        rest, at = 0.0, s
         while at:
-            rest, at = rest + machine.fail_weight[at], int(machine.fail[at])
-        assert abs(known[grams.count[0] > 0].sum() + 10**rest * 0.1 / (n + 0.1 * (v + 1)) - 1) < 1e-9, s
-    one = np.concatenate([grams.at[0][grams.doc == d] for d in range(5)])
-    first = np.flatnonzero(np.concatenate([[True], grams.doc[1:] != grams.doc[:-1]]))
-    assert np.allclose(machine.walk(one, first, 4, 3), machine.walk(one, first, 4))
+            k = int(np.searchsorted(machine.first, at, "right")) - 1
+            rest, at = rest + machine.fail[k][at - machine.first[k]], machine._down.get(at, 0)
+        assert abs(lost - 10**rest * 0.1 / (n + 0.1 * (v + 1))) < 1e-9, s
+    walked = machine.walk()
+    for d, begin in enumerate(grams.first.tolist()):
+        state = int(machine.first[0]) + machine.end
+        for i in range(begin, [*grams.first.tolist(), len(walked)][d + 1]):
+            state, weight = machine.step(state, int(grams.at[0][i]))
+            assert abs(weight - walked[i]) < 1e-9
 
 
 def test_secret_oracle_on_edge_cases(spark, tmp_path):
