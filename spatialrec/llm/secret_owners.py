@@ -7,11 +7,14 @@ base spans whose value belongs to one owner looks live and is added as kind `liv
 value that several owners share is a widely copied example.
 
 Positions follow from the lengths of the pieces between matches (split) and of the
-matches, in code points, so no text leaves its row. What is shuffled are value hashes.
+matches, in code points, so no text leaves its row. They are running sums, taken in chunks of an array, so
+a text of very many matches costs in proportion to them. What is written and shuffled are hashes of
+values, never the values.
 
 Cases: a null text is empty; a null source or lang is an owner of its own; repeated rows
-are scanned each, but count once for ownership; a null doc_id is kept; extra columns are
-ignored (passed through by redact); an empty table gives no rows.
+are scanned each, but count once for ownership; a null doc_id is kept; a table without a source or
+lang column is one of unnamed owners; extra columns are ignored (passed through by redact); an
+empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -28,25 +31,56 @@ ACCESS = r"AKIA[A-Z0-9]{16,}"
 HEX = r"[0-9a-f]{24,}"
 LONG = r"[A-Za-z0-9+_-]{20,}"
 KINDS = ("assign", "access", "hex", "live")
-_SPAN = "array<struct<start:int,kind:int,end:int,value:string>>"
+_SPAN = "array<struct<start:int,kind:int,end:int,hash:bigint>>"
+CHUNK = 1024  # of the arrays that running sums are taken over
+
+
+def running(values: Column, zero: Column, merge) -> Column:
+    """What comes before each element: merge of all elements ahead of it, beginning with zero.
+
+    Chunks are merged first, then the chunks' totals, then each chunk from its own start: appending one by one
+    to a whole array would cost the square of its length.
+    """
+    of = F.array(zero)
+    starts = F.sequence(F.lit(0), F.floor((F.size(values) - 1) / CHUNK).cast("int"))
+
+    def before(part: Column, start: Column) -> Column:
+        return F.aggregate(part, F.struct(start.alias("at"), F.slice(of, 1, 0).alias("out")), lambda acc, v: F.struct(merge(acc["at"], v).alias("at"), F.concat(acc["out"], F.array(acc["at"])).alias("out")), lambda acc: acc["out"])
+
+    part = lambda c: F.slice(values, c * CHUNK + 1, CHUNK)
+    heads = before(F.transform(starts, lambda c: F.aggregate(part(c), zero, merge)), zero)
+    return F.when(F.size(values) > 0, F.flatten(F.transform(F.arrays_zip(starts.alias("c"), heads.alias("head")), lambda x: before(part(x["c"]), x["head"])))).otherwise(F.slice(of, 1, 0))
 
 
 def spans(text: Column, pattern: str, kind: int, group: int = 0, keep=None) -> Column:
-    """All leftmost matches as (start, kind, end, value), in code points."""
+    """All leftmost matches as (start, kind, end, hash of the value), in code points; keep: a test of the value."""
     found, between = F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), F.split(text, pattern, -1)
     value = F.regexp_extract_all(text, F.lit(pattern), F.lit(group)) if group else found
-    rows = F.arrays_zip(F.slice(F.transform(between, F.length), 1, F.size(between) - 1).alias("gap"), F.transform(found, F.length).alias("long"), value.alias("value"))
-    walked = F.aggregate(
-        rows,
-        F.struct(F.lit(0).alias("at"), F.array().cast(_SPAN).alias("out")),
-        lambda acc, r: F.struct(
-            (acc["at"] + r["gap"] + r["long"]).alias("at"),
-            F.concat(acc["out"], F.array(F.struct((acc["at"] + r["gap"]).alias("start"), F.lit(kind).alias("kind"), (acc["at"] + r["gap"] + r["long"]).alias("end"), r["value"].alias("value")))).alias("out"),
-        ),
-        lambda acc: acc["out"],
-    )
-    out = F.when(text.rlike(pattern), walked).otherwise(F.array().cast(_SPAN))
-    return F.filter(out, keep) if keep else out
+    long = F.transform(found, F.length)
+    rows = F.arrays_zip(F.slice(F.transform(between, F.length), 1, F.size(between) - 1).alias("gap"), long.alias("long"), value.alias("value"))
+    ahead = running(F.transform(rows, lambda r: r["gap"] + r["long"]), F.lit(0), lambda at, v: at + v)
+    rows = F.arrays_zip(rows.alias("r"), ahead.alias("at"))
+    kept = F.filter(rows, lambda x: keep(x["r"]["value"])) if keep else rows
+    out = F.transform(kept, lambda x: F.struct((x["at"] + x["r"]["gap"]).alias("start"), F.lit(kind).alias("kind"), (x["at"] + x["r"]["gap"] + x["r"]["long"]).alias("end"), F.xxhash64(x["r"]["value"]).alias("hash")))
+    return F.when(text.rlike(pattern), out).otherwise(F.array().cast(_SPAN))
+
+
+def free_of(base: Column, long: Column) -> Column:
+    """Spans of `long` that overlap none of `base`: one pass over both in order.
+
+    Of the base spans that begin before or with a long one the furthest end counts; of those that begin
+    inside it, the next span in order is one, as long ones do not overlap each other.
+    """
+    both = F.sort_array(F.concat(base, long))
+    ends = running(F.transform(both, lambda s: F.when(s["kind"] < 3, s["end"]).otherwise(0)), F.lit(0), lambda at, v: F.greatest(at, v))
+    rows = F.arrays_zip(both.alias("s"), ends.alias("reach"), F.slice(both, 2, F.greatest(F.size(both), F.lit(1))).alias("next"))
+    hit = lambda x: (x["reach"] > x["s"]["start"]) | F.coalesce((x["next"]["kind"] < 3) & (x["next"]["start"] < x["s"]["end"]), F.lit(False))
+    alone = F.transform(F.filter(rows, lambda x: (x["s"]["kind"] == 3) & ~hit(x)), lambda x: x["s"])
+    return F.when((F.size(base) == 0) | (F.size(long) == 0), long).otherwise(alone)
+
+
+def _named(docs: DataFrame, name: str) -> Column:
+    return F.coalesce(F.col(name).cast("string"), F.lit("")) if name in docs.columns else F.lit("")
 
 
 def candidates(docs: DataFrame) -> DataFrame:
@@ -55,25 +89,24 @@ def candidates(docs: DataFrame) -> DataFrame:
     got = docs.withColumn("_text", text).select(
         F.col("doc_id").cast("long").alias("doc_id"),
         F.xxhash64("_text").alias("hash"),
-        F.coalesce(F.col("source").cast("string"), F.lit("")).alias("owner"),
-        F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("lang"),
-        spans(F.col("_text"), ASSIGN, 0, 1, lambda s: F.length(s["value"]) >= 6).alias("assign"),
+        _named(docs, "source").alias("owner"),
+        _named(docs, "lang").alias("lang"),
+        spans(F.col("_text"), ASSIGN, 0, 1, lambda v: F.length(v) >= 6).alias("assign"),
         spans(F.col("_text"), ACCESS, 1).alias("access"),
         spans(F.col("_text"), HEX, 2).alias("hex"),
-        spans(F.col("_text"), LONG, 3, 0, lambda s: s["value"].rlike("[0-9]") & s["value"].rlike("[A-Za-z]")).alias("long"),
+        spans(F.col("_text"), LONG, 3, 0, lambda v: v.rlike("[0-9]") & v.rlike("[A-Za-z]")).alias("long"),
     )
     base = F.sort_array(F.concat("assign", "access", "hex"))
     got = got.withColumn("base", F.when(F.size("assign") + F.size("access") + F.size("hex") > 0, base).otherwise(F.array().cast(_SPAN)))
-    free = F.filter("long", lambda x: ~F.exists("base", lambda b: (b["start"] < x["end"]) & (x["start"] < b["end"])))
     return got.select(
-        F.monotonically_increasing_id().alias("row"), "doc_id", "hash", "owner", "lang", "base", free.alias("long"),
+        F.monotonically_increasing_id().alias("row"), "doc_id", "hash", "owner", "lang", "base", free_of(F.col("base"), F.col("long")).alias("long"),
         *[F.size(k).cast("long").alias(f"n_{k}") for k in KINDS[:3]],
     )
 
 
 def ownership(found: DataFrame) -> DataFrame:
     """(value hash, n_owners, n_repos) over the whole corpus."""
-    values = F.array_distinct(F.transform(F.concat("base", "long"), lambda s: F.xxhash64(s["value"])))
+    values = F.array_distinct(F.transform(F.concat("base", "long"), lambda s: s["hash"]))
     once = found.where((F.size("base") > 0) | (F.size("long") > 0)).select("owner", "lang", F.explode(values).alias("hash")).distinct()
     once = once.groupBy("hash", "owner").agg(F.count(F.lit(1)).alias("repos"))
     return once.groupBy("hash").agg(F.count(F.lit(1)).alias("n_owners"), F.sum("repos").alias("n_repos"))
@@ -88,8 +121,8 @@ def scan(docs: DataFrame) -> DataFrame:
     """Per row: doc_id, base counts and digest, all spans, and what the frequencies say."""
     found = checkpointed(candidates(docs))
     known = ownership(found)
-    every = F.concat(F.transform("base", lambda s: F.struct(s["value"].alias("value"), s.alias("span"), F.lit(False).alias("free"))), F.transform("long", lambda s: F.struct(s["value"].alias("value"), s.alias("span"), F.lit(True).alias("free"))))
-    held = found.where((F.size("base") > 0) | (F.size("long") > 0)).select("row", F.explode(every).alias("x")).select("row", "x.span", "x.free", F.xxhash64("x.value").alias("hash"))
+    every = F.transform(F.concat("base", "long"), lambda s: F.struct(s.alias("span"), (s["kind"] == 3).alias("free")))
+    held = found.where((F.size("base") > 0) | (F.size("long") > 0)).select("row", F.explode(every).alias("x")).select("row", "x.span", "x.free", F.col("x.span.hash").alias("hash"))
     told = held.join(known, "hash").groupBy("row").agg(
         F.collect_list(F.when(F.col("free") & (F.col("n_owners") == 1), F.col("span"))).alias("live"),
         F.sum(F.when(F.col("n_owners") == 1, 1).otherwise(0)).alias("n_live"),
