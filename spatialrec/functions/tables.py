@@ -24,3 +24,60 @@ def register(spark: SparkSession, sf_dir: str | None = None) -> None:
         views.user_loc(spark, sf_dir).createOrReplaceTempView("users")
         views.item_loc(spark, sf_dir).createOrReplaceTempView("items")
         views.ratings_ss(spark, sf_dir).createOrReplaceTempView("ratings")
+
+
+def register_pyramid(spark: SparkSession, model, ratings, leaf: int = 4) -> None:
+    """Views pyramid_model and pyramid_directory."""
+    from ..operators.pyramid import directory
+
+    model.createOrReplaceTempView("pyramid_model")
+    directory(ratings, model, leaf).createOrReplaceTempView("pyramid_directory")
+
+
+#: A packed snapshot lives in each Python worker: larger ones are answered by the batch operators.
+MOST_SNAPSHOT_ROWS = 5_000_000
+
+
+def register_recommend(spark: SparkSession, model, ratings, leaf: int = 4) -> None:
+    """The table function recommend(user_id, k, x, y, level): (rank, item_id, p_fp), from a snapshot of checked size."""
+    import numpy as np
+
+    from .cells import BITS
+
+    if model.count() + ratings.count() > MOST_SNAPSHOT_ROWS:
+        raise ValueError("the snapshot is too large for a table function; use the batch operators")
+    m = model.select("cid", "item_id", "nbr", "sim_fp").toPandas().sort_values(["cid", "nbr"], kind="stable")
+    r = ratings.select("user_id", "item_id", "rating").toPandas().sort_values("user_id", kind="stable")
+    sent = spark.sparkContext.broadcast(tuple(c.to_numpy() for c in (m["cid"], m["nbr"], m["item_id"], m["sim_fp"], r["user_id"], r["item_id"], r["rating"])))
+
+    @udtf(returnType="rank int, item_id bigint, p_fp bigint")
+    class Recommend:
+        """Climbs from the cell of the place to the lowest one that has a model, and ranks its predictions."""
+
+        def eval(self, user_id: int, k: int, x: int, y: int, level: int):
+            cid, nbr, item, sim, users, rated, rating = sent.value
+            lo, hi = np.searchsorted(users, [user_id, user_id + 1])
+            own = dict(zip(rated[lo:hi].tolist(), rating[lo:hi].tolist()))
+            cell = 1 << (2 * level)
+            for i in range(level):
+                cell |= (x >> (BITS - level + i) & 1) << (2 * i) | (y >> (BITS - level + i) & 1) << (2 * i + 1)
+            while cell:
+                a, b = np.searchsorted(cid, [cell, cell + 1])
+                if b > a:
+                    break
+                cell >>= 2
+            else:
+                return
+            num: dict = {}
+            den: dict = {}
+            for n, rate in own.items():
+                i, j = a + np.searchsorted(nbr[a:b], [n, n + 1])
+                for t, s in zip(item[i:j].tolist(), sim[i:j].tolist()):
+                    if t not in own:
+                        num[t] = num.get(t, 0) + s * rate
+                        den[t] = den.get(t, 0) + abs(s)
+            best = sorted(((-int(np.floor(num[t] / den[t] * 1_000_000 + 0.5)), t) for t in num if den[t] > 0))[:k]
+            for rank, (score, t) in enumerate(best):
+                yield rank + 1, t, -score
+
+    spark.udtf.register("recommend", Recommend)

@@ -15,11 +15,30 @@ from pyspark.sql import functions as F
 from ..functions.distance import fixed
 
 
-def rating_pairs(df: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
-    """Co-rated pairs a < b of each user (and key), with both ratings."""
-    left = df.select(*keys, "user_id", F.col("item_id").alias("a"), F.col("rating").cast("long").alias("ra"))
-    right = df.select(*keys, "user_id", F.col("item_id").alias("b"), F.col("rating").cast("long").alias("rb"))
-    return left.join(right, [*keys, "user_id"]).where("a < b")
+HOT = 4096  # ratings of one user (and key) that one task pairs; more are dealt to pairs of blocks
+
+
+def dealt_ratings(df: DataFrame, by: list[str], most: int = HOT) -> DataFrame:
+    """Ratings with the tasks (i, j) in which they meet the others of their user.
+
+    A user of at most `most` ratings has one task. The ratings of others are dealt into blocks, and
+    each pair of blocks is a task, so no task pairs more than 2 * most ratings of a user.
+    """
+    count = df.groupBy(*by).agg(F.ceil(F.count(F.lit(1)) / F.lit(most)).cast("int").alias("_g"))
+    out = df.join(count, by).withColumn("_part", F.pmod(F.xxhash64("item_id"), F.col("_g")).cast("int"))
+    tasks = F.transform(F.sequence(F.lit(0), F.col("_g") - 1), lambda j: F.struct(F.least(F.col("_part"), j).alias("i"), F.greatest(F.col("_part"), j).alias("j")))
+    return out.withColumn("_t", F.explode(tasks)).withColumn("_i", F.col("_t.i")).withColumn("_j", F.col("_t.j")).drop("_t", "_g")
+
+
+def rating_pairs(df: DataFrame, keys: tuple[str, ...] = (), most: int = HOT, extra: tuple[str, ...] = ()) -> DataFrame:
+    """Co-rated pairs a < b of each user (and key), with both ratings; extra: columns that come from either side as <name>a, <name>b."""
+    by = [*keys, "user_id"]
+    rows = dealt_ratings(df.select(*by, "item_id", F.col("rating").cast("long").alias("rating"), *extra), by, most)
+
+    def side(x):
+        return rows.select(*by, "_i", "_j", F.col("_part").alias(f"_p{x}"), F.col("item_id").alias(x), F.col("rating").alias(f"r{x}"), *[F.col(c).alias(f"{c}{x}") for c in extra])
+
+    return side("a").join(side("b"), [*by, "_i", "_j"]).where("a < b AND (_i = _j OR _pa <> _pb)").drop("_i", "_j", "_pa", "_pb")
 
 
 def pair_sums(pairs: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
@@ -81,6 +100,20 @@ def predict(model: DataFrame, profiles: DataFrame, keys: tuple[str, ...] = ()) -
     return unrated.where("den > 0").select("qid", "item_id", fixed(F.col("num") / F.col("den")).alias("p_fp"), "support")
 
 
+def predict_pairs(model: DataFrame, pairs: DataFrame, profiles: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
+    """Predictions of the given (qid, item_id) alone: a list of n neighbours is read for each pair.
+
+    Rated items are dropped first. profiles: (qid, keys, item_id, rating) as for predict.
+    """
+    wanted = pairs.select("qid", "item_id").join(profiles.select("qid", "item_id"), ["qid", "item_id"], "left_anti")
+    if keys:
+        wanted = wanted.join(profiles.select("qid", *keys).distinct(), "qid")
+    lists = wanted.join(model.select(*keys, "item_id", "nbr", "sim_fp"), [*keys, "item_id"])
+    rated = profiles.select("qid", F.col("item_id").alias("nbr"), F.col("rating").cast("long").alias("r"))
+    sums = lists.join(rated, ["qid", "nbr"]).groupBy("qid", "item_id").agg(F.sum(F.col("sim_fp") * F.col("r")).alias("num"), F.sum(F.abs("sim_fp")).alias("den"), F.count(F.lit(1)).alias("support"))
+    return sums.where("den > 0").select("qid", "item_id", fixed(F.col("num") / F.col("den")).alias("p_fp"), "support")
+
+
 def topk(scored: DataFrame, k: int = 10, score: str = "p_fp", ties: tuple[str, ...] = ("item_id",), by: str = "qid") -> DataFrame:
     w = Window.partitionBy(by).orderBy(F.desc(score), *ties)
     return scored.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k)

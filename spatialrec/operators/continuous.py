@@ -5,8 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.cells import cell_id
-from ..sources.views import table, user_loc
+from ..functions.cells import ancestors, cell_id
+from ..functions.distance import euclid, fixed
+from ..sources.views import LEAF, table, user_loc
+from .cf import topk
+from .pyramid import predict_local
 
 
 def moves(spark, sf_dir: str) -> DataFrame:
@@ -28,6 +31,32 @@ def at_level(level: int):
     return cell_id("x", "y", level)
 
 
+def climbed(moves_: DataFrame, cells: DataFrame, leaf: int = LEAF) -> DataFrame:
+    """Moves with their region: the lowest maintained cell at or above the place, so merged cells are crossed less often.
+
+    Distinct finest cells are looked up, not moves.
+    """
+    placed = moves_.withColumn("cid", cell_id("x", "y", leaf))
+    seen = placed.select("cid").distinct()
+    found = seen.select("cid", F.explode(ancestors("cid", leaf)).alias("anc")).join(cells.select(F.col("cid").alias("anc")), "anc").groupBy("cid").agg(F.max("anc").alias("region"))
+    return placed.join(found, "cid").drop("cid")
+
+
+def region_answers(crossed: DataFrame, model: DataFrame, ratings: DataFrame, k: int = 10) -> DataFrame:
+    """(user_id, region, items): the answer of each user in each region crossed into, computed once."""
+    asked = crossed.select("user_id", "region").distinct().withColumn("qid", F.struct("user_id", "region"))
+    best = topk(predict_local(asked, model, ratings), k)
+    return best.groupBy("qid").agg(F.collect_list("item_id").alias("items")).select("qid.user_id", "qid.region", "items")
+
+
+def walked(moves_: DataFrame) -> DataFrame:
+    """Moves with `far`, the distance in thousandths that the user has come since the first one."""
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    step = fixed(euclid(F.col("x"), F.col("y"), F.lag("x").over(w), F.lag("y").over(w)), 1000)
+    out = moves_.withColumn("step", F.coalesce(step, F.lit(0).cast("long")))
+    return out.withColumn("far", F.sum("step").over(w.rowsBetween(Window.unboundedPreceding, 0))).drop("step")
+
+
 def grid_region(side: int = 8, size: int = 1024):
     step = size // side
     return F.floor(F.col("y") / step) * side + F.floor(F.col("x") / step)

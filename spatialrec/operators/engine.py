@@ -7,7 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.cells import level_of
+from ..functions.cells import ancestors, level_of
 from ..sources.store import materialize
 from ..sources.views import LEAF
 from . import cf, pyramid, travel
@@ -24,6 +24,7 @@ class Config:
     leaf: int = LEAF
     min_items: int = 10
     entry_bytes: int = 16
+    max_rating: float = travel.MAX_RATING
 
 
 def classify(ratings: DataFrame) -> tuple[bool, bool]:
@@ -34,44 +35,55 @@ def classify(ratings: DataFrame) -> tuple[bool, bool]:
     return {"ux", "uy"} <= names, {"ix", "iy"} <= names
 
 
-def recommend(queries: DataFrame, ratings: DataFrame, model: DataFrame | None = None, cfg: Config = Config()) -> DataFrame:
+def predictor(ratings: DataFrame, model: DataFrame, queries: DataFrame, local: bool, leaf: int = LEAF, cells: DataFrame | None = None, max_level: int | None = None) -> travel.Predictor:
+    """Predictions on demand: from the model of each query's cell (or the global one) and its user's ratings.
+
+    cells: the maintained cells, if not all that have a model.
+    """
+    if local:
+        found = pyramid.locate(queries, model.select("cid").distinct() if cells is None else cells.select("cid"), leaf, max_level)
+        profiles, keys = materialize(pyramid.profiles(found, ratings)), ("cid",)
+    else:
+        profiles, keys = materialize(queries.select("qid", "user_id").join(ratings.select("user_id", "item_id", "rating"), "user_id")), ()
+    return lambda pairs: cf.predict_pairs(model, pairs, profiles, keys)
+
+
+def recommend(queries: DataFrame, ratings: DataFrame, model: DataFrame | None = None, cfg: Config = Config(), items: DataFrame | None = None, cells: DataFrame | None = None) -> DataFrame:
     """Answers by the method that the class calls for: plain, partition-only, travel-only or combined.
 
     queries: (qid, user_id, x, y, cid), cid the finest cell. model: a pyramid with cid, or a
-    global model without it; built from the ratings when it is not given.
+    global model without it; built from the ratings when it is not given. items: (item_id, ix, iy) if known
+    apart from the ratings. cells: the maintained cells of an adaptive pyramid.
     """
     at_user, at_item = classify(ratings)
+    if model is None:
+        model = pyramid.build_complete(ratings, cfg.n, cfg.leaf) if at_user else cf.build_model(cf.item_similarity(ratings), cfg.n)
+    if at_item:
+        items = ratings.select("item_id", "ix", "iy").distinct() if items is None else items
+        most = travel.ceiling(ratings, cfg.max_rating)
+        return travel.topk_lazy(queries, items, predictor(ratings, model, queries, at_user, cfg.leaf, cells), cfg.k, max_rating=most)
     if at_user:
-        model = pyramid.build_complete(ratings, cfg.n, cfg.leaf) if model is None else model
-        scored = pyramid.predict_local(pyramid.locate(queries, model.select("cid").distinct(), cfg.leaf), model, ratings)
-    else:
-        model = cf.build_model(cf.item_similarity(ratings), cfg.n) if model is None else model
-        scored = cf.predict(model, queries.select("qid", "user_id").join(ratings.select("user_id", "item_id", "rating"), "user_id"))
-    if not at_item:
-        return cf.topk(scored, cfg.k)
-    items = ratings.select("item_id", "ix", "iy").distinct()
-    return travel.topk_threshold(scored.join(travel.with_penalty(queries, items), ["qid", "item_id"]), cfg.k)
+        found = pyramid.locate(queries, model.select("cid").distinct() if cells is None else cells.select("cid"), cfg.leaf)
+        return cf.topk(pyramid.predict_local(found, model, ratings), cfg.k)
+    return cf.topk(cf.predict(model, queries.select("qid", "user_id").join(ratings.select("user_id", "item_id", "rating"), "user_id")), cfg.k)
 
 
 def _merges(ratings: DataFrame, model: DataFrame, queries: DataFrame, plan: DataFrame, cfg: Config) -> DataFrame:
-    """Parents whose quads go, of those that the plan sends to the merge test."""
+    """Parents whose quads go, of those that the plan sends to the merge test: no other quad is asked."""
     tested = plan.where("action = 'merge'").select("cid")
-    out = None
-    for level in range(cfg.leaf, 0, -1):  # over the levels
-        one = pyramid.merge_decisions(ratings, model, queries, level, (cfg.m,), cfg.k, cfg.leaf).where("merge").select("cid")
-        out = one if out is None else out.unionByName(one)
-    return out.join(tested, "cid", "left_semi") if out is not None else tested.limit(0)
+    return pyramid.merge_decisions(ratings, model, queries, tested, (cfg.m,), cfg.k, cfg.leaf).where("merge").select("cid")
 
 
 def _splits(ratings: DataFrame, model: DataFrame, queries: DataFrame, plan: DataFrame, cells: DataFrame, cfg: Config) -> DataFrame:
-    """Cells to be split, of those that the plan sends to the split test."""
+    """Cells to be split, of those that the plan sends to the split test, by half-sample models of their children."""
     tested = materialize(plan.where("action = 'split'").select("cid").where(level_of("cid") < cfg.leaf))
+    levels = sorted(r["l"] + 1 for r in tested.select(level_of("cid").alias("l")).distinct().collect())  # one number for each level
     out = tested.limit(0)
-    for level in range(1, cfg.leaf + 1):  # over the levels
+    for level in levels:
         parents = tested.where(level_of("cid") == level - 1)
         spec = pyramid.speculative_split(ratings, parents, level, cfg.n, leaf=cfg.leaf)
-        both = materialize(model.unionByName(spec))
-        gain = pyramid.locality_loss(ratings, both, queries, level, cfg.k, cfg.leaf).join(parents, "cid", "left_semi")
+        both = materialize(model.join(parents, "cid", "left_semi").select("cid", "item_id", "nbr", "sim_fp").unionByName(spec.select("cid", "item_id", "nbr", "sim_fp")))
+        gain = pyramid.locality_loss(ratings, both, queries, parents, cfg.k, cfg.leaf)
         loss = pyramid.scalability_loss(cells, ratings, level, cfg.n, cfg.entry_bytes, cfg.leaf)
         hungry = pyramid.starved(ratings, level, cfg.min_items, cfg.leaf)
         out = out.unionByName(pyramid.split_decisions(gain, loss, hungry, (cfg.m,)).where("split").select("cid"))
@@ -97,12 +109,60 @@ def maintain(old: DataFrame, new: DataFrame, model: DataFrame, queries: DataFram
     return pyramid.apply_merge(fresh, gone).unionByName(pyramid.rebuild(ratings, kids, cfg.n, cfg.leaf))
 
 
-def storage_by_tradeoff(ratings: DataFrame, model: DataFrame, queries: DataFrame, ms: tuple[float, ...], cfg: Config = Config()) -> DataFrame:
+def adaptive_cells(ratings: DataFrame, model: DataFrame, queries: DataFrame, ms: tuple[float, ...], cfg: Config = Config(), sample: int | None = None, pool: int = 512) -> DataFrame:
+    """(m, cid): the maintained cells of the adaptive pyramid for each tradeoff.
+
+    queries: users with their finest cell; they stand for their cells, all of them, or with `sample` so many
+    diverse ones of each quad, chosen from at most `pool` by a hash.
+    """
+    if sample is None:
+        return pyramid.merge_pass(ratings, model, queries, ms, cfg.leaf, cfg.k)
+    cells = materialize(model.select("cid").distinct())
+    quads = materialize(pyramid.quads_of(cells))
+    chosen = materialize(pyramid.sample_quads(ratings, queries, quads, sample, pool, cfg.leaf))
+    loss = pyramid.locality_loss(ratings, model, queries, quads, cfg.k, cfg.leaf, chosen)
+    gain = pyramid.scalability_gain(pyramid.directory(ratings, model, cfg.leaf)).select("cid", "gain")
+    both = loss.join(gain, "cid").withColumn("m", F.explode(F.array(*[F.lit(float(m)) for m in ms])))
+    decided = materialize(both.where(pyramid.should_merge(F.col("gain"), F.col("loss"), F.col("m"))).select("m", "cid"))
+    return pyramid.merged_directory(cells, decided, ms, cfg.leaf)
+
+
+def storage_by_tradeoff(ratings: DataFrame, model: DataFrame, queries: DataFrame, ms: tuple[float, ...], cfg: Config = Config(), sample: int | None = None) -> DataFrame:
     """(m, cells, bytes) after the bottom-up merge pass with each tradeoff."""
-    out = None
-    for m in ms:  # over the parameter values
-        cells = materialize(pyramid.merge_pass(ratings, model, queries, m, cfg.leaf, cfg.k))
-        kept = model.join(cells, "cid", "left_semi").agg(F.count_distinct("cid").alias("cells"), (F.count(F.lit(1)) * cfg.entry_bytes).alias("bytes"))
-        one = kept.select(F.lit(float(m)).alias("m"), "cells", "bytes")
-        out = one if out is None else out.unionByName(one)
-    return out
+    alive = adaptive_cells(ratings, model, queries, ms, cfg, sample)
+    sizes = model.groupBy("cid").agg((F.count(F.lit(1)) * cfg.entry_bytes).alias("bytes"))
+    return alive.join(sizes, "cid").groupBy("m").agg(F.count(F.lit(1)).alias("cells"), F.sum("bytes").alias("bytes"))
+
+
+def answers_by_tradeoff(ratings: DataFrame, model: DataFrame, queries: DataFrame, alive: DataFrame, cfg: Config = Config()) -> DataFrame:
+    """(m, qid, region, item_id, p_fp, rank): snapshot answers of the adaptive pyramid of each tradeoff.
+
+    Where several tradeoffs keep the same cell for a query it is asked once.
+    """
+    found = queries.select("qid", "user_id", F.explode(ancestors("cid", cfg.leaf)).alias("cid")).join(alive, "cid")
+    found = materialize(found.groupBy("m", "qid", "user_id").agg(F.max("cid").alias("region")))
+    asked = found.select(F.struct("qid", "region").alias("qid"), "user_id", "region").distinct()
+    told = cf.topk(pyramid.predict_local(asked, model, ratings), cfg.k).select("qid.qid", "qid.region", "item_id", "p_fp", "rank")
+    return found.select("m", "qid", "region").join(told, ["qid", "region"])
+
+
+def loss_by_tradeoff(ratings: DataFrame, model: DataFrame, queries: DataFrame, alive: DataFrame, cfg: Config = Config()) -> DataFrame:
+    """(m, users, lost, loss): answers of the complete pyramid that the adaptive one of each tradeoff lacks (percent of k)."""
+    whole = model.select(F.lit(-1.0).alias("m"), "cid").distinct()
+    told = materialize(answers_by_tradeoff(ratings, model, queries, alive.unionByName(whole), cfg).select("m", "qid", "item_id"))
+    ms = alive.select("m").distinct()
+    full = told.where("m < 0").drop("m").join(F.broadcast(ms))  # one row for each tradeoff
+    lost = full.join(told, ["m", "qid", "item_id"], "left_anti").groupBy("m").agg(F.count(F.lit(1)).alias("lost"))
+    users = F.lit(queries.count())
+    lost = ms.join(lost, "m", "left").withColumn("lost", F.coalesce("lost", F.lit(0)).cast("long"))
+    return lost.select("m", users.cast("long").alias("users"), "lost", (100.0 * F.col("lost") / (users * cfg.k)).alias("loss"))
+
+
+def growth_step(old: DataFrame | None, new: DataFrame, cells: DataFrame, cfg: Config = Config()) -> DataFrame:
+    """(cells, pairs): maintained cells that are due after new ratings, and the co-rated pairs that rebuilding them reads."""
+    if old is None:
+        old = new.limit(0)
+    due = pyramid.cells_due(old, new, cfg.pct, cfg.leaf).select("cid").join(cells.select("cid"), "cid", "left_semi")
+    mine = pyramid.by_cell(old.unionByName(new), cfg.leaf).join(due, "cid", "left_semi")
+    each = mine.groupBy("cid", "user_id").agg(F.count(F.lit(1)).alias("n")).groupBy("cid").agg(F.sum(F.col("n") * (F.col("n") - 1) / 2).alias("pairs"))
+    return each.agg(F.count(F.lit(1)).alias("cells"), F.coalesce(F.sum("pairs"), F.lit(0)).cast("long").alias("pairs"))

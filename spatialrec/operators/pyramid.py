@@ -12,16 +12,14 @@ from pyspark.sql import functions as F
 from ..functions.cells import ancestors, common_cell, level_of, parent
 from ..sources.store import materialize
 from ..sources.views import LEAF, with_leaf
-from .cf import build_model, from_sums, item_similarity, pair_sums, predict, topk
+from .cf import HOT, build_model, from_sums, item_similarity, pair_sums, predict, rating_pairs, topk
 
 SUMS = ("dot", "n2a", "n2b", "sa", "sb", "overlap")
 
 
-def leaf_pairs(df: DataFrame, leaf: int = LEAF) -> DataFrame:
-    """Pairs of one user with the lowest cell common to both ratings."""
-    left = df.select("user_id", F.col("cid").alias("ca"), F.col("item_id").alias("a"), F.col("rating").cast("long").alias("ra"))
-    right = df.select("user_id", F.col("cid").alias("cb"), F.col("item_id").alias("b"), F.col("rating").cast("long").alias("rb"))
-    return left.join(right, "user_id").where("a < b").withColumn("cid", common_cell("ca", "cb", leaf))
+def leaf_pairs(df: DataFrame, leaf: int = LEAF, most: int = HOT) -> DataFrame:
+    """Pairs of one user with the lowest cell common to both ratings; users of very many ratings are dealt."""
+    return rating_pairs(df, (), most, ("cid",)).withColumn("cid", common_cell("cida", "cidb", leaf))
 
 
 def roll_up(pairs: DataFrame, leaf: int = LEAF) -> DataFrame:
@@ -94,15 +92,24 @@ def rebuild(ratings: DataFrame, cells: DataFrame, n: int = 20, leaf: int = LEAF)
     return build_model(item_similarity(mine, keys=("cid",)), n, ("cid",))
 
 
-def incremental_sums(sums: DataFrame, old: DataFrame, delta: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
-    """Pair sums after new ratings: old x new and new x new pairs are added to the sums."""
-    def side(df, item, r, tag):
-        return df.select(*keys, "user_id", F.col("item_id").alias(item), F.col("rating").cast("long").alias(r), F.lit(tag).alias(f"t{item}"))
+def incremental_sums(sums: DataFrame, old: DataFrame, delta: DataFrame, keys: tuple[str, ...] = (), retracted: DataFrame | None = None) -> DataFrame:
+    """Pair sums after new ratings: old x new and new x new pairs are added to the sums.
 
-    both = lambda i, r: side(old, i, r, 0).unionByName(side(delta, i, r, 1))
-    fresh = both("a", "ra").join(both("b", "rb"), [*keys, "user_id"]).where("a < b AND ta + tb > 0")
-    out = sums.unionByName(pair_sums(fresh, keys))
-    return out.groupBy(*keys, "a", "b").agg(*[F.sum(c).alias(c) for c in SUMS])
+    retracted: ratings of `old` that no longer hold; their pairs are taken away. A changed rating is in
+    retracted with its old and in delta with its new value.
+    """
+    def against(rest: DataFrame, some: DataFrame, sign: int) -> DataFrame:
+        marked = rest.select(*keys, "user_id", "item_id", "rating", F.lit(0).alias("t")).unionByName(some.select(*keys, "user_id", "item_id", "rating", F.lit(1).alias("t")))
+        found = pair_sums(rating_pairs(marked, keys, extra=("t",)).where("ta + tb > 0"), keys)
+        return found.select(*keys, "a", "b", *[(F.col(c) * sign).alias(c) for c in SUMS])
+
+    out, rest = sums, old
+    if retracted is not None:
+        on = [*keys, "user_id", "item_id"]
+        rest = old.join(retracted.select(*on), on, "left_anti")
+        out = out.unionByName(against(rest, retracted, -1))
+    out = out.unionByName(against(rest, delta, 1))
+    return out.groupBy(*keys, "a", "b").agg(*[F.sum(c).alias(c) for c in SUMS]).where("overlap > 0")
 
 
 def plan_maintenance(cells: DataFrame, due: DataFrame) -> DataFrame:
@@ -136,41 +143,70 @@ def should_split(gain: Column, loss: Column, m: float) -> Column:
     return m * gain > (1 - m) * loss
 
 
-def locality_loss(ratings: DataFrame, model: DataFrame, queries: DataFrame, level: int, k: int = 10, leaf: int = LEAF) -> DataFrame:
-    """Per parent of the cells of `level`: mean share of answers lost by answering at the parent (percent)."""
-    model = model.where(level_of("cid") <= level)
-    own = recommend_partition(queries, model, ratings, k, leaf, level)
-    above = recommend_partition(queries, model, ratings, k, leaf, level - 1)
-    lost = locality(above, own, k)
-    cell = queries.select("qid", F.shiftright("cid", 2 * (leaf - level + 1)).alias("cid"))
-    sums = cell.join(lost, "qid", "left").groupBy("cid").agg(F.count(F.lit(1)).alias("users"), F.coalesce(F.sum("lost"), F.lit(0)).alias("lost"))
-    return sums.select("cid", "users", "lost", (100.0 * F.col("lost") / (F.col("users") * k)).alias("loss"))
+def quads_of(cells: DataFrame, level: int | None = None) -> DataFrame:
+    """Maintained cells with a maintained child, or those whose children are of one level."""
+    kids = cells.where("cid > 1" if level is None else level_of("cid") == level).select(parent("cid").alias("cid")).distinct()
+    return kids.join(cells.select("cid"), "cid", "left_semi")
+
 
+def locality_loss(ratings: DataFrame, model: DataFrame, queries: DataFrame, quads: DataFrame, k: int = 10, leaf: int = LEAF, chosen: DataFrame | None = None) -> DataFrame:
+    """(cid, users, lost, loss) of each quad: mean share of answers lost by answering at its parent (percent).
 
-def merge_decisions(ratings, model, queries, level: int, ms: tuple[float, ...], k: int = 10, leaf: int = LEAF) -> DataFrame:
-    """(m, cid, gain, loss, merge) of each quad below the cells of level - 1."""
-    loss = locality_loss(ratings, model, queries, level, k, leaf)
+    chosen: (quad, user_id), the users that stand for each quad; all of its queries without it.
+
+    Each query is asked at the child and at the parent of every given quad that holds it, in one pass
+    over all levels; quads that are not given cost nothing.
+    """
+    at = F.floor(F.log2(F.col("quad").cast("double")) / 2).cast("int")
+    near = queries.select("qid", "user_id", "cid", F.explode(ancestors("cid", leaf, 0)).alias("quad")).where(at < leaf)
+    if chosen is not None:
+        near = near.join(chosen, ["quad", "user_id"], "left_semi")
+    near = near.join(quads.select(F.col("cid").alias("quad")), "quad").withColumn("child", F.expr(f"shiftright(cid, 2 * ({leaf} - 1 - cast(floor(log2(cast(quad as double)) / 2) as int)))"))
+    cells = model.select(F.col("cid").alias("child"), F.lit(True).alias("there")).distinct()
+    near = near.join(cells, "child", "left").withColumn("own", F.when(F.col("there"), F.col("child")).otherwise(F.col("quad")))
+    near = materialize(near.select("qid", "user_id", "quad", "own"))
+    asked = near.select("qid", "user_id", F.explode(F.array("quad", "own")).alias("region")).distinct()
+    asked = asked.select(F.struct("qid", "region").alias("qid"), "user_id", "region")
+    told = materialize(topk(predict_local(asked, model, ratings), k).select("qid.qid", "qid.region", "item_id"))
+    own = near.join(told.withColumnRenamed("region", "own"), ["qid", "own"])
+    above = told.select("qid", F.col("region").alias("quad"), "item_id")
+    lost = own.join(above, ["qid", "quad", "item_id"], "left_anti").groupBy("quad").agg(F.count(F.lit(1)).alias("lost"))
+    users = near.groupBy("quad").agg(F.count(F.lit(1)).alias("users")).join(lost, "quad", "left")
+    lost = F.coalesce("lost", F.lit(0)).cast("long")
+    return users.select(F.col("quad").alias("cid"), "users", lost.alias("lost"), (100.0 * lost / (F.col("users") * k)).alias("loss"))
+
+
+def merge_decisions(ratings, model, queries, quads: DataFrame, ms: tuple[float, ...], k: int = 10, leaf: int = LEAF) -> DataFrame:
+    """(m, cid, gain, loss, merge) of each given quad, by the cell above it."""
+    loss = locality_loss(ratings, model, queries, quads, k, leaf)
     gain = scalability_gain(directory(ratings, model, leaf)).select("cid", "gain")
     both = loss.join(gain, "cid").withColumn("m", F.explode(F.array(*[F.lit(float(m)) for m in ms])))
     return both.select("m", "cid", "gain", "loss", should_merge(F.col("gain"), F.col("loss"), F.col("m")).alias("merge"))
 
 
-def merge_pass(ratings: DataFrame, model: DataFrame, queries: DataFrame, m: float, leaf: int = LEAF, k: int = 10) -> DataFrame:
-    """Bottom-up: the maintained cells after every level's quads were tested once.
+def merged_directory(cells: DataFrame, decided: DataFrame, ms: tuple[float, ...], leaf: int = LEAF) -> DataFrame:
+    """(m, cid): the maintained cells after the bottom-up pass, for each tradeoff.
 
-    A quad can go only when none of its cells still has children. The loop is over levels.
+    decided: (m, cid) of the quads whose test says merge. A quad can go only when none of its cells still
+    has children. The loop is over levels and touches the directory alone, never a model.
     """
-    alive = model.select("cid").distinct()
+    alive = cells.select(F.explode(F.array(*[F.lit(float(m)) for m in ms])).alias("m"), "cid")
     for level in range(leaf, 0, -1):
-        kept = materialize(model.join(F.broadcast(alive), "cid", "left_semi"))  # a directory has at most (4**levels - 1) / 3 cells
-        decided = merge_decisions(ratings, kept, queries, level, (m,), k, leaf).where("merge").select("cid")
-        busy = alive.where(level_of("cid") == level + 1).select(F.shiftright("cid", 4).alias("cid")).distinct()
-        gone = decided.join(busy, "cid", "left_anti")
+        alive = materialize(alive)
+        busy = alive.where(level_of("cid") == level + 1).select("m", F.shiftright("cid", 4).alias("cid")).distinct()
+        gone = decided.where(level_of("cid") == level - 1).select("m", "cid").join(busy, ["m", "cid"], "left_anti").withColumnRenamed("cid", "p")
         here = level_of("cid") == level
-        alive = alive.where(~here).unionByName(alive.where(here).withColumn("p", parent("cid")).join(gone.select(F.col("cid").alias("p")), "p", "left_anti").select("cid"))
+        alive = alive.where(~here).unionByName(alive.where(here).withColumn("p", parent("cid")).join(gone, ["m", "p"], "left_anti").select("m", "cid"))
     return alive
 
 
+def merge_pass(ratings: DataFrame, model: DataFrame, queries: DataFrame, ms: tuple[float, ...], leaf: int = LEAF, k: int = 10) -> DataFrame:
+    """(m, cid) after every quad was tested once: its test depends on no other quad, so all are tested together."""
+    cells = materialize(model.select("cid").distinct())
+    decided = materialize(merge_decisions(ratings, model, queries, quads_of(cells), ms, k, leaf).where("merge").select("m", "cid"))
+    return merged_directory(cells, decided, ms, leaf)
+
+
 def apply_merge(model: DataFrame, quads: DataFrame) -> DataFrame:
     """The model without the children of the given cells."""
     return model.withColumn("p", parent("cid")).join(quads.select(F.col("cid").alias("p")), "p", "left_anti").drop("p")
@@ -243,6 +279,54 @@ def partial_gain(candidates: DataFrame, cells: DataFrame, merged: DataFrame, ent
     return both.select("cid", "way", "part", F.col("kids").alias("kid_entries"), F.col("own").alias("own_entries"), (100.0 * F.greatest(F.lit(0), F.col("kids") - F.col("own")) / (F.col("kids") + F.col("own"))).alias("gain"))
 
 
+def partial_decisions(ratings: DataFrame, model: DataFrame, queries: DataFrame, level: int, m: float, k: int = 10, n: int = 20, threshold: int = 1000, leaf: int = LEAF) -> DataFrame:
+    """(cid, way, part, child, gain, loss): the best partial merge of each quad whose cells are of `level`, if any passes.
+
+    The merged part plays the parent: users of its cells compare the answers of their own cell with those of the
+    speculative model of the part. Of the ways all of whose parts pass the merge rule, the one that gains most goes.
+    """
+    cells = materialize(directory(ratings, model, leaf).where("entries > 0"))
+    cand = materialize(partial_merge_candidates(cells, level).join(cells.select(F.col("cid").alias("child")), "child", "left_semi"))
+    spec = materialize(speculative_merge(ratings, cand, level, n, threshold, leaf))
+    gain = partial_gain(cand, cells, spec)
+    region = (F.col("cid") * 64 + F.col("way") * 2 + F.col("part")).alias("region")
+    users = materialize(queries.select("qid", "user_id", F.shiftright("cid", 2 * (leaf - level)).alias("child")).join(cand, "child").select("qid", "user_id", "child", "cid", "way", "part", region))
+    own = users.select(F.struct("qid", F.col("child").alias("region")).alias("qid"), "user_id", F.col("child").alias("region")).distinct()
+    theirs = users.select(F.struct("qid", "region").alias("qid"), "user_id", "region")
+    mine = topk(predict_local(own, model, ratings), k).select("qid.qid", F.col("qid.region").alias("child"), "item_id")
+    other = topk(predict_local(theirs, spec.withColumnRenamed("region", "cid"), ratings), k).select("qid.qid", "qid.region", "item_id")
+    lost = users.join(materialize(mine), ["qid", "child"]).join(materialize(other), ["qid", "region", "item_id"], "left_anti").groupBy("cid", "way", "part").agg(F.count(F.lit(1)).alias("lost"))
+    loss = users.groupBy("cid", "way", "part").agg(F.count(F.lit(1)).alias("users")).join(lost, ["cid", "way", "part"], "left")
+    loss = loss.select("cid", "way", "part", (100.0 * F.coalesce("lost", F.lit(0)) / (F.col("users") * k)).alias("loss"))
+    tested = gain.select("cid", "way", "part", "gain").join(loss, ["cid", "way", "part"]).withColumn("worth", (1 - m) * F.col("gain") - m * F.col("loss"))
+    parts = F.create_map(*[F.lit(x) for w, p in enumerate(partial_masks()) for x in (w, len(p))])
+    ways = tested.where("worth > 0").groupBy("cid", "way").agg(F.sum("worth").alias("worth"), F.count(F.lit(1)).alias("passed")).where(F.col("passed") == parts[F.col("way")])
+    best = ways.groupBy("cid").agg(F.max_by("way", F.struct("worth", -F.col("way"))).alias("way"))
+    return cand.join(best, ["cid", "way"]).join(tested.select("cid", "way", "part", "gain", "loss"), ["cid", "way", "part"]).select("cid", "way", "part", "child", "gain", "loss")
+
+
+def apply_partial(regions: DataFrame, decided: DataFrame) -> DataFrame:
+    """(cid, region_id) after the decided merges: cells of one part share the region of their least cell."""
+    to = decided.groupBy("cid", "part").agg(F.collect_list("child").alias("kids")).select(F.explode("kids").alias("cid"), F.array_min("kids").alias("to"))
+    return regions.join(to, "cid", "left").select("cid", F.coalesce("to", "region_id").alias("region_id"))
+
+
+def region_models(ratings: DataFrame, model: DataFrame, regions: DataFrame, n: int = 20, leaf: int = LEAF) -> DataFrame:
+    """Models by region: those of merged regions are built from all their ratings, the others stay."""
+    size = regions.groupBy("region_id").agg(F.count(F.lit(1)).alias("cells"))
+    joined = regions.join(size.where("cells > 1"), "region_id").select("cid", "region_id")
+    mine = by_cell(ratings, leaf).join(joined, "cid").drop("cid").withColumnRenamed("region_id", "cid")
+    kept = model.join(joined, "cid", "left_anti")
+    return kept.unionByName(build_model(item_similarity(mine, keys=("cid",)), n, ("cid",)).select(*kept.columns))
+
+
+def recommend_regions(queries: DataFrame, model: DataFrame, regions: DataFrame, ratings: DataFrame, k: int = 10, leaf: int = LEAF) -> DataFrame:
+    """Snapshot answers when cells may share a region: the lowest maintained cell, then its region's model."""
+    found = locate(queries, regions, leaf).withColumnRenamed("region", "_cell")
+    found = found.join(regions.select(F.col("cid").alias("_cell"), F.col("region_id").alias("region")), "_cell").drop("_cell")
+    return topk(predict_local(found, model, ratings), k)
+
+
 def regions_of(cells: DataFrame) -> DataFrame:
     """(cid, region_id): before any partial merge a cell is its own region."""
     return cells.select("cid", F.col("cid").alias("region_id"))
@@ -268,6 +352,28 @@ def partial_split(cells: DataFrame, parent_cid: int, kids: list[int]) -> DataFra
     return cells.select("cid").unionByName(session.createDataFrame([(parent_cid * 4 + c,) for c in kids], "cid long")).distinct()
 
 
+def partial_split_decisions(ratings: DataFrame, model: DataFrame, queries: DataFrame, parents: DataFrame, level: int, m: float, min_items: int = 10, k: int = 10, n: int = 20, entry_bytes: int = 16, leaf: int = LEAF) -> DataFrame:
+    """(p, cid, gain, loss, split): for each child that the parents could get on its own, by its half-sample model.
+
+    A child is tested alone: its users' answers against the parent's, and n entries for each of its items against the parent's size.
+    """
+    spec = materialize(speculative_split(ratings, parents, level, n, leaf=leaf))
+    both = model.join(parents, "cid", "left_semi").select("cid", "item_id", "nbr", "sim_fp").unionByName(spec.select("cid", "item_id", "nbr", "sim_fp"))
+    near = queries.select("qid", "user_id", F.shiftright("cid", 2 * (leaf - level)).alias("child")).join(spec.select(F.col("cid").alias("child")).distinct(), "child", "left_semi").withColumn("p", parent("child"))
+    near = materialize(near)
+    asked = near.select("qid", "user_id", F.explode(F.array("child", "p")).alias("region")).select(F.struct("qid", "region").alias("qid"), "user_id", "region")
+    told = materialize(topk(predict_local(asked, both, ratings), k).select("qid.qid", "qid.region", "item_id"))
+    own = near.join(told.withColumnRenamed("region", "child"), ["qid", "child"])
+    lost = own.join(told.withColumnRenamed("region", "p"), ["qid", "p", "item_id"], "left_anti").groupBy("child").agg(F.count(F.lit(1)).alias("lost"))
+    items = with_leaf(ratings, leaf).withColumn("child", F.shiftright("cid", 2 * (leaf - level))).groupBy("child").agg(F.count_distinct("item_id").alias("items"))
+    own_bytes = model.groupBy(F.col("cid").alias("p")).agg((F.count(F.lit(1)) * entry_bytes).alias("own_bytes"))
+    out = near.groupBy("p", "child").agg(F.count(F.lit(1)).alias("users")).join(lost, "child", "left").join(items, "child").join(own_bytes, "p")
+    gain = F.when(F.col("items") < min_items, 0.0).otherwise(100.0 * F.coalesce("lost", F.lit(0)) / (F.col("users") * k))
+    size = F.col("items") * n * entry_bytes
+    out = out.select("p", F.col("child").alias("cid"), gain.alias("gain"), (100.0 * size / (size + F.col("own_bytes"))).alias("loss"))
+    return out.withColumn("split", should_split(F.col("gain"), F.col("loss"), m))
+
+
 def maintenance_cost(cells: DataFrame, ratings: int, users: int, n: int = 20, k: int = 10, sample: int = 32) -> DataFrame:
     """Modelled counts per cell: rebuild, merge check and split check at its level."""
     four = F.pow(F.lit(4.0), F.col("level"))
@@ -286,9 +392,21 @@ def user_distances(ratings: DataFrame, pool: DataFrame) -> DataFrame:
 
 def sample_pool(queries: DataFrame, level: int, most: int = 512, leaf: int = LEAF) -> DataFrame:
     """(p, user_id): per parent cell at most `most` users, by a hash of the id."""
-    cell = queries.select(F.shiftright("cid", 2 * (leaf - level)).alias("p"), "user_id")
+    return _pooled(queries.select(F.shiftright("cid", 2 * (leaf - level)).alias("p"), "user_id"), most)
+
+
+def _pooled(users: DataFrame, most: int) -> DataFrame:
     w = Window.partitionBy("p").orderBy(F.pmod(F.col("user_id") * F.lit(2654435761), F.lit(4294967296)), "user_id")
-    return cell.withColumn("k", F.row_number().over(w)).where(F.col("k") <= most).drop("k")
+    return users.withColumn("k", F.row_number().over(w)).where(F.col("k") <= most).drop("k")
+
+
+def sample_quads(ratings: DataFrame, queries: DataFrame, quads: DataFrame, size: int = 32, most: int = 512, leaf: int = LEAF) -> DataFrame:
+    """(quad, user_id): `size` diverse users of each given quad, of those that have a rating in it."""
+    there = by_cell(ratings, leaf).select(F.col("cid").alias("p"), "user_id").distinct()
+    there = there.join(quads.select(F.col("cid").alias("p")), "p", "left_semi")
+    asked = queries.select("user_id", F.explode(ancestors("cid", leaf)).alias("p")).join(there, ["p", "user_id"], "left_semi").distinct()
+    pool = materialize(_pooled(asked, most))
+    return diverse_sample(user_distances(ratings, pool), pool, size).select(F.col("cid").alias("quad"), "user_id")
 
 
 def diverse_sample(distances: DataFrame, pool: DataFrame, size: int = 32) -> DataFrame:

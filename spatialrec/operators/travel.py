@@ -1,11 +1,17 @@
-"""Travel-penalised ranking: exact and grid penalties, early stop as plan shape and in sequence."""
+"""Travel-penalised ranking: exact and grid penalties, early stop as plan shape and in sequence.
+
+No plan here pairs every query with every item: penalties are joined to pairs that exist, items are
+found by rings of grid cells or by the cells that a radius touches.
+"""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from collections.abc import Callable
+
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.distance import distance, euclid, fixed, travel_penalty
+from ..functions.distance import DIAGONAL, distance, euclid, fixed, travel_penalty
 from ..sources.store import materialize
 from .cf import topk
 
@@ -14,19 +20,28 @@ MAX_RATING = 5  # fixed value: end of the rating scale
 ORDER = ("pen_fp", "item_id")
 
 
-def with_penalty(queries: DataFrame, items: DataFrame, mode: str = "linear", kind: str = "euclid") -> DataFrame:
-    """(qid, item_id, pen_fp) of all items: the exhaustive form, items side small or dealt."""
-    pairs = queries.select("qid", "x", "y").crossJoin(items.select("item_id", "ix", "iy"))
-    return pairs.select("qid", "item_id", travel_penalty(distance(F.col("x"), F.col("y"), F.col("ix"), F.col("iy"), kind), mode=mode).alias("pen_fp"))
+def ceiling(ratings: DataFrame, scale: float = MAX_RATING) -> float:
+    """The highest rating possible; raises where the data go beyond the scale."""
+    most = ratings.agg(F.max("rating")).first()[0]
+    if most is not None and most > scale:
+        raise ValueError(f"a rating of {most} on a scale that ends at {scale}")
+    return scale
+
+
+def penalise(pairs: DataFrame, queries: DataFrame, items: DataFrame, mode: str = "linear", kind: str = "euclid") -> DataFrame:
+    """pairs (qid, item_id, ...) with pen_fp, from the places of both."""
+    both = pairs.join(queries.select("qid", "x", "y"), "qid").join(items.select("item_id", "ix", "iy"), "item_id")
+    pen = travel_penalty(distance(F.col("x"), F.col("y"), F.col("ix"), F.col("iy"), kind), mode=mode).alias("pen_fp")
+    return both.select(*pairs.columns, pen)
 
 
-def rec_score() -> object:
+def rec_score() -> Column:
     return F.col("p_fp") - F.col("pen_fp")
 
 
-def rank_travel(scored: DataFrame, penalties: DataFrame, k: int = 10) -> DataFrame:
-    """Brute force: every predicted item is scored."""
-    return topk(scored.join(penalties, ["qid", "item_id"]).withColumn("score", rec_score()), k, "score", ORDER)
+def rank_travel(candidates: DataFrame, k: int = 10) -> DataFrame:
+    """Without early stop: every predicted item (qid, item_id, p_fp, pen_fp) is scored."""
+    return topk(candidates.withColumn("score", rec_score()), k, "score", ORDER)
 
 
 def nearest(penalties: DataFrame, k: int | None = None) -> DataFrame:
@@ -37,87 +52,186 @@ def nearest(penalties: DataFrame, k: int | None = None) -> DataFrame:
 
 
 def lower_bound(candidates: DataFrame, k: int) -> DataFrame:
-    """Per query the least score of the k nearest candidates (very low when there are fewer)."""
-    near = nearest(candidates, k).withColumn("score", rec_score())
-    low = near.groupBy("qid").agg(F.min("score").alias("bound"), F.count(F.lit(1)).alias("n"))
-    return low.select("qid", F.when(F.col("n") < k, F.lit(-(10**12))).otherwise(F.col("bound")).cast("long").alias("bound"))
+    """Per query the k-th best score of the given candidates (no row when there are fewer)."""
+    w = Window.partitionBy("qid").orderBy(F.desc("score"))
+    return candidates.withColumn("score", rec_score()).withColumn("_n", F.row_number().over(w)).where(F.col("_n") == k).select("qid", F.col("score").alias("bound"))
 
 
-def topk_threshold(candidates: DataFrame, k: int = 10, bound: str = "global") -> DataFrame:
-    """Two phases instead of a loop: bound from the k nearest, then only items that can still beat it.
+def topk_threshold(candidates: DataFrame, k: int = 10, bound: str = "global", max_rating: float = MAX_RATING) -> DataFrame:
+    """Candidates that were predicted already: bound from the k nearest, then only items that can still beat it are ranked.
 
     candidates: (qid, item_id, p_fp, pen_fp). bound='user' uses the query's own best prediction.
     """
-    low = lower_bound(candidates, k)
-    best = F.lit(MAX_RATING * ONE)
+    low = lower_bound(nearest(candidates, k).drop("pos"), k)
+    best = F.lit(int(max_rating * ONE))
     if bound == "user":
         candidates = candidates.join(candidates.groupBy("qid").agg(F.max("p_fp").alias("best")), "qid")
         best = F.col("best")
-    alive = candidates.join(low, "qid").where((F.col("pen_fp") <= best - F.col("bound")))
+    alive = candidates.join(low, "qid", "left").where(F.col("bound").isNull() | (F.col("pen_fp") <= best - F.col("bound")))
     return topk(alive.withColumn("score", rec_score()).drop("bound", "best"), k, "score", ORDER)
 
 
-def topk_sequential(candidates: DataFrame, k: int = 10) -> DataFrame:
-    """Item by item in penalty order with a heap, stopping early; `accessed` counts scored items."""
+Predictor = Callable[[DataFrame], DataFrame]
+
+
+def probe_nearest(queries: DataFrame, items: DataFrame, predictor: Predictor, probe: int) -> tuple[DataFrame, DataFrame]:
+    """(the `probe` nearest items of each query, those of them that have a prediction), with penalties."""
+    near = materialize(ring_nearest(queries, items, probe).withColumn("pen_fp", travel_penalty(F.col("d"))))
+    known = materialize(predictor(near.select("qid", "item_id")).join(near.select("qid", "item_id", "pen_fp"), ["qid", "item_id"]))
+    return near, known
+
+
+def survivors(queries: DataFrame, items: DataFrame, near: DataFrame, known: DataFrame, k: int, max_rating: float = MAX_RATING, side: int = 128) -> DataFrame:
+    """(qid, item_id, pen_fp): items beyond the nearest that can still be among the k best.
+
+    With k scores known, the k-th of them bounds the penalty, and so the radius, of all others; the cells that
+    the radius touches are joined with the items' cells. Queries with fewer have no bound: all cells.
+    """
+    low = lower_bound(known, k)
+    room = F.lit(int(max_rating * ONE)) - F.col("bound")
+    last = near.groupBy("qid").agg(F.max(F.struct("d", "item_id")).alias("last"))
+    q = queries.select("qid", "x", "y").join(last, "qid").join(low, "qid", "left").withColumn("room", room)
+    q = q.where(F.col("room").isNull() | (F.col("room") >= 0)).withColumn("reach", F.coalesce((F.col("room") + 1) / (max_rating * ONE) * DIAGONAL, F.lit(DIAGONAL)))
+    q = q.where(F.col("last.d") <= F.col("reach"))  # else the nearest were all that can be
+    box = cell_box(items, side)
+    if box is None:
+        return near.select("qid", "item_id", "pen_fp").limit(0)
+    cells = cells_between(q, [F.floor((F.col(c) + s * F.col("reach")) / side) for c in ("x", "y") for s in (-1, 1)], box)
+    found = cells.join(grid_items(items, side), ["gx", "gy"]).withColumn("d", euclid(F.col("x"), F.col("y"), F.col("ix"), F.col("iy")))
+    found = found.where(F.struct("d", "item_id") > F.col("last")).withColumn("pen_fp", travel_penalty(F.col("d")))
+    return found.where(F.col("room").isNull() | (F.col("pen_fp") <= F.col("room"))).select("qid", "item_id", "pen_fp")
+
+
+def topk_lazy(queries: DataFrame, items: DataFrame, predictor: Predictor, k: int = 10, probe: int = 30, max_rating: float = MAX_RATING) -> DataFrame:
+    """Early termination in two phases, with predictions for none but the items that either phase needs.
+
+    predictor: (qid, item_id) pairs to (qid, item_id, p_fp, support). The `probe` nearest items give a bound;
+    the items within the radius that it leaves are the only others that are predicted.
+    """
+    near, known = probe_nearest(queries, items, predictor, probe)
+    more = survivors(queries, items, near, known, k, max_rating)
+    late = predictor(more.select("qid", "item_id")).join(more, ["qid", "item_id"])
+    return topk(known.unionByName(late).withColumn("score", rec_score()), k, "score", ORDER)
+
+
+def pairs_predicted(queries: DataFrame, items: DataFrame, predictor: Predictor, k: int = 10, probe: int = 30, max_rating: float = MAX_RATING) -> DataFrame:
+    """(qid, asked, predicted): for how many items topk_lazy asks the predictor, and how many of them get a score."""
+    near, known = probe_nearest(queries, items, predictor, probe)
+    more = materialize(survivors(queries, items, near, known, k, max_rating).select("qid", "item_id"))
+    got = known.select("qid").unionByName(predictor(more).select("qid")).groupBy("qid").agg(F.count(F.lit(1)).alias("predicted"))
+    asked = near.select("qid").unionByName(more.select("qid")).groupBy("qid").agg(F.count(F.lit(1)).alias("asked"))
+    return asked.join(got, "qid", "left").select("qid", "asked", F.coalesce("predicted", F.lit(0)).cast("long").alias("predicted"))
+
+
+_WALK = "qid long, item_id long, p_fp long, pen_fp long, score long, rank int, accessed long, candidates long"
+
+
+def topk_sequential(candidates: DataFrame, k: int = 10, max_rating: float = MAX_RATING) -> DataFrame:
+    """Item by item in penalty order with a heap, stopping early; `accessed` counts scored items.
+
+    Queries are dealt to tasks and streamed in order: a task holds one heap of k entries at a time.
+    """
     import heapq
 
     import pandas as pd
 
-    def walk(key, pdf: pd.DataFrame) -> pd.DataFrame:
-        rows = list(pdf.sort_values(["pen_fp", "item_id"])[["item_id", "p_fp", "pen_fp"]].itertuples(index=False))
-        heap: list = []  # least valuable first: low score, then late in penalty order
-        accessed = 0
-        for pos, (item, p, pen) in enumerate(rows):
-            if len(heap) == k and MAX_RATING * ONE - pen <= heap[0][0]:
-                break
-            accessed += 1
-            entry = (p - pen, -pos, item, p, pen)
-            if len(heap) < k:
-                heapq.heappush(heap, entry)
-            elif p - pen > heap[0][0]:
-                heapq.heapreplace(heap, entry)
-        best = sorted(heap, key=lambda e: (-e[0], -e[1]))
-        return pd.DataFrame([(key[0], e[2], e[3], e[4], e[0], r + 1, accessed) for r, e in enumerate(best)], columns=["qid", "item_id", "p_fp", "pen_fp", "score", "rank", "accessed"])
-
-    return candidates.select("qid", "item_id", "p_fp", "pen_fp").groupBy("qid").applyInPandas(walk, "qid long, item_id long, p_fp long, pen_fp long, score long, rank int, accessed long")
+    names = [x.split()[0] for x in _WALK.split(", ")]
+
+    def walk(batches):
+        now, heap, accessed, seen, stopped, out = None, [], 0, 0, False, []
+
+        def close():
+            best = sorted(heap, key=lambda e: (-e[0], -e[1]))
+            out.extend((now, e[2], e[3], e[4], e[0], r + 1, accessed, seen) for r, e in enumerate(best))
+
+        for batch in batches:
+            for qid, item, p, pen in batch[["qid", "item_id", "p_fp", "pen_fp"]].itertuples(index=False):
+                if qid != now:
+                    if now is not None:
+                        close()
+                    now, heap, accessed, seen, stopped = qid, [], 0, 0, False
+                seen += 1
+                stopped = stopped or len(heap) == k and max_rating * ONE - pen <= heap[0][0]
+                if stopped:
+                    continue
+                accessed += 1
+                entry = (p - pen, -seen, item, p, pen)  # least valuable first: low score, then late in penalty order
+                if len(heap) < k:
+                    heapq.heappush(heap, entry)
+                elif p - pen > heap[0][0]:
+                    heapq.heapreplace(heap, entry)
+            yield pd.DataFrame(out, columns=names)
+            out = []
+        if now is not None:
+            close()
+        yield pd.DataFrame(out, columns=names)
+
+    rows = candidates.select("qid", "item_id", "p_fp", "pen_fp").repartition("qid").sortWithinPartitions("qid", "pen_fp", "item_id")
+    return rows.mapInPandas(walk, _WALK)
 
 
 def accessed(candidates: DataFrame, k: int = 10) -> DataFrame:
-    """How many items the sequential search scores, as one plan: running k-th best per position."""
-    w = Window.partitionBy("qid").orderBy("pen_fp", "item_id")
-    seen = candidates.withColumn("pos", F.row_number().over(w)).withColumn("score", rec_score())
-    before = F.collect_list("score").over(w.rowsBetween(Window.unboundedPreceding, -1))
-    kth = F.element_at(F.sort_array(before, asc=False), k)
-    seen = seen.withColumn("stop", F.when(F.col("pos") > k, MAX_RATING * ONE - F.col("pen_fp") <= kth).otherwise(False))
-    first = seen.groupBy("qid").agg(F.min(F.when(F.col("stop"), F.col("pos"))).alias("at"), F.count(F.lit(1)).alias("n"))
-    return first.select("qid", F.coalesce(F.col("at") - 1, F.col("n")).cast("long").alias("accessed"), F.col("n").alias("candidates"))
+    """How many items the sequential search scores, of how many candidates."""
+    return topk_sequential(candidates, k).where("rank = 1").select("qid", "accessed", "candidates")
+
+
+# ---- items near a place
+
+
+def grid_items(items: DataFrame, side: int) -> DataFrame:
+    return items.select("item_id", "ix", "iy", F.floor(F.col("ix") / side).alias("gx"), F.floor(F.col("iy") / side).alias("gy"))
+
+
+def cell_box(items: DataFrame, side: int) -> tuple[int, int, int, int] | None:
+    """First and last column and row of cells that hold items."""
+    box = grid_items(items, side).agg(F.min("gx"), F.max("gx"), F.min("gy"), F.max("gy")).first()
+    return None if box[0] is None else tuple(map(int, box))
+
+
+def cells_between(rows: DataFrame, edge: list[Column], box: tuple[int, int, int, int]) -> DataFrame:
+    """rows x the cells (gx, gy) from edge (x from, x to, y from, y to), within the box."""
+    x0, x1, y0, y1 = (f(e, F.lit(b)) for f, e, b in zip((F.greatest, F.least) * 2, edge, box))
+    span = lambda a, b: F.when(a <= b, F.sequence(a, b)).otherwise(F.array().cast("array<bigint>"))
+    return rows.withColumn("gx", F.explode(span(x0, x1))).withColumn("gy", F.explode(span(y0, y1)))
+
+
+def within(places: DataFrame, x: int, y: int, radius: float, xs: str = "ux", ys: str = "uy") -> DataFrame:
+    """Places at most radius away: the square around the circle first, which a scan can push down, then the exact test."""
+    near = places.where(F.col(xs).between(int(x - radius) - 1, int(x + radius) + 1) & F.col(ys).between(int(y - radius) - 1, int(y + radius) + 1))
+    return near.where(euclid(F.col(xs), F.col(ys), F.lit(x), F.lit(y)) <= radius)
 
 
-def ring_nearest(queries: DataFrame, items: DataFrame, k: int, side: int = 128, rings: int = 8) -> DataFrame:
-    """Exact k nearest by growing rings of grid cells: ring r is joined by cell, and a query is
-    settled once its k-th distance is within what the rings so far must contain.
+def ring_nearest(queries: DataFrame, items: DataFrame, k: int, side: int = 128) -> DataFrame:
+    """Exact k nearest (qid, item_id, d, pos) by growing rings of grid cells.
 
-    The loop is over rings only; each round keeps the unsettled queries.
+    Each round joins the new ring alone, twice as wide as what there was, and keeps k items of a query. A query is
+    settled once its k-th distance is within what its rings must contain, or when they hold all cells with
+    items; so the rounds end by themselves, after the logarithm of the extent.
     """
-    grid = items.withColumn("gx", F.floor(F.col("ix") / side)).withColumn("gy", F.floor(F.col("iy") / side))
-    todo = queries.select("qid", "x", "y", F.floor(F.col("x") / side).alias("qx"), F.floor(F.col("y") / side).alias("qy"))
-    done = None
-    for r in range(1, rings + 1):
-        span = F.sequence(F.lit(-r), F.lit(r))
-        cells = todo.withColumn("dx", F.explode(span)).withColumn("dy", F.explode(span)).select("qid", "x", "y", (F.col("qx") + F.col("dx")).alias("gx"), (F.col("qy") + F.col("dy")).alias("gy"))
-        near = cells.join(grid, ["gx", "gy"]).select("qid", "item_id", euclid(F.col("x"), F.col("y"), F.col("ix"), F.col("iy")).alias("d"))
-        w = Window.partitionBy("qid").orderBy("d", "item_id")
-        near = near.withColumn("pos", F.row_number().over(w)).where(F.col("pos") <= k)
-        edge = todo.select("qid", F.least(F.col("x") - (F.col("qx") - r) * side, (F.col("qx") + r + 1) * side - F.col("x"), F.col("y") - (F.col("qy") - r) * side, (F.col("qy") + r + 1) * side - F.col("y")).alias("sure"))
-        full = near.where(F.col("pos") == k).join(edge, "qid").where(F.col("d") < F.col("sure")).select("qid")
-        last = r == rings
-        settled = near if last else near.join(full, "qid", "left_semi")
-        settled = materialize(settled)
+    box = cell_box(items, side)
+    empty = queries.select("qid", F.lit(None).cast("long").alias("item_id"), F.lit(0.0).alias("d"), F.lit(0).alias("pos")).limit(0)
+    if box is None:
+        return empty
+    grid = materialize(grid_items(items, side))
+    todo = materialize(queries.select("qid", "x", "y", F.floor(F.col("x") / side).alias("qx"), F.floor(F.col("y") / side).alias("qy")))
+    held, done, before, r = empty.drop("pos"), None, -1, 1
+    best = Window.partitionBy("qid").orderBy("d", "item_id")
+    while True:
+        edge = [F.col(c) + s * r for c in ("qx", "qy") for s in (-1, 1)]
+        ring = cells_between(todo, edge, box).where(F.greatest(F.abs(F.col("gx") - F.col("qx")), F.abs(F.col("gy") - F.col("qy"))) > before)
+        fresh = ring.join(grid, ["gx", "gy"]).select("qid", "item_id", euclid(F.col("x"), F.col("y"), F.col("ix"), F.col("iy")).alias("d"))
+        near = fresh.unionByName(held).withColumn("pos", F.row_number().over(best)).where(F.col("pos") <= k)
+        near = materialize(near)
+        inner = F.least(*[s * (F.col(c) - (F.col(q) + (r + 1 if s < 0 else -r)) * side) for c, q in (("x", "qx"), ("y", "qy")) for s in (-1, 1)])
+        whole = (edge[0] <= box[0]) & (edge[1] >= box[1]) & (edge[2] <= box[2]) & (edge[3] >= box[3])
+        kth = near.where(F.col("pos") == k).select("qid", F.col("d").alias("kth"))
+        told = materialize(todo.join(kth, "qid", "left").withColumn("sure", whole | F.coalesce(F.col("kth") < inner, F.lit(False))))
+        settled = near.join(told.where("sure").select("qid"), "qid", "left_semi")
         done = settled if done is None else done.unionByName(settled)
-        todo = materialize(todo.join(settled.select("qid").distinct(), "qid", "left_anti"))
+        todo = told.where("not sure").drop("kth", "sure")
         if todo.isEmpty():
-            break
-    return done
+            return done
+        held, before, r = near.join(todo.select("qid"), "qid", "left_semi").drop("pos"), r, 2 * r + 1
 
 
 # ---- penalty grid
@@ -132,86 +246,160 @@ def penalty_grid(items: DataFrame, side: int = 8, size: int = 1024) -> DataFrame
     return rank_grid(grid_sums(items, side, size))
 
 
+def grid_cell(x: str, y: str, side: int, size: int) -> Column:
+    step = size // side
+    return F.floor(F.col(y) / step) * side + F.floor(F.col(x) / step)
+
+
 def grid_sums(items: DataFrame, side: int = 8, size: int = 1024) -> DataFrame:
+    """(src, dst, sum_d, n): each item meets the side * side anchors, and is summed up before any exchange."""
     step = size // side
-    spark = items.sparkSession
-    anchors = spark.range(side * side).select(F.col("id").alias("src"), (F.pmod("id", F.lit(side)) * step + step // 2).alias("ax"), (F.floor(F.col("id") / side) * step + step // 2).alias("ay"))
-    placed = items.select("item_id", "ix", "iy", (F.floor(F.col("iy") / step) * side + F.floor(F.col("ix") / step)).alias("dst"))
-    d = fixed(euclid(F.col("ax"), F.col("ay"), F.col("ix"), F.col("iy")), 1000)
-    return F.broadcast(anchors).crossJoin(placed).groupBy("src", "dst").agg(F.sum(d).alias("sum_d"), F.count(F.lit(1)).alias("n"))
+    placed = items.select("ix", "iy", grid_cell("ix", "iy", side, size).alias("dst")).withColumn("src", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(side * side - 1).cast("long"))))
+    ax, ay = F.pmod("src", F.lit(side)) * step + step // 2, F.floor(F.col("src") / side) * step + step // 2
+    d = fixed(euclid(ax, ay, F.col("ix"), F.col("iy")), 1000)
+    return placed.groupBy("src", "dst").agg(F.sum(d).alias("sum_d"), F.count(F.lit(1)).alias("n"))
 
 
-def rank_grid(sums: DataFrame) -> DataFrame:
-    pen = F.when(F.col("src") == F.col("dst"), F.lit(0)).otherwise(travel_penalty(F.col("sum_d") / F.col("n") / 1000.0)).cast("long")
+def rank_grid(sums: DataFrame, d_max: float = DIAGONAL) -> DataFrame:
+    pen = F.when(F.col("src") == F.col("dst"), F.lit(0)).otherwise(travel_penalty(F.col("sum_d") / F.col("n") / 1000.0, d_max)).cast("long")
     w = Window.partitionBy("src").orderBy((F.col("src") != F.col("dst")).cast("int"), "pen_fp", "dst")
     return sums.withColumn("pen_fp", pen).withColumn("rank", F.row_number().over(w))
 
 
-def refresh_grid(sums: DataFrame, new_items: DataFrame, side: int = 8) -> DataFrame:
-    """Sums after new items: only cells that got one change."""
-    return sums.unionByName(grid_sums(new_items, side)).groupBy("src", "dst").agg(F.sum("sum_d").alias("sum_d"), F.sum("n").alias("n"))
+def grid_due(new_items: DataFrame, least: int = 1, side: int = 8, size: int = 1024) -> DataFrame:
+    """(dst, new): cells that got at least `least` new items since their penalties were computed."""
+    return new_items.groupBy(grid_cell("ix", "iy", side, size).alias("dst")).agg(F.count(F.lit(1)).alias("new")).where(F.col("new") >= least)
+
+
+def refresh_grid(sums: DataFrame, new_items: DataFrame, side: int = 8, least: int = 1, size: int = 1024) -> DataFrame:
+    """Sums after new items: only destination cells that are due change, all other rows stay as they are."""
+    due = materialize(grid_due(new_items, least, side, size).select("dst"))
+    mine = new_items.withColumn("dst", grid_cell("ix", "iy", side, size)).join(due, "dst", "left_semi")
+    changed = sums.join(due, "dst", "left_semi").select("src", "dst", "sum_d", "n").unionByName(grid_sums(mine, side, size))
+    changed = changed.groupBy("src", "dst").agg(F.sum("sum_d").alias("sum_d"), F.sum("n").alias("n"))
+    return sums.select("src", "dst", "sum_d", "n").join(due, "dst", "left_anti").unionByName(changed)
 
 
 def grid_penalties(queries: DataFrame, items: DataFrame, grid: DataFrame, side: int = 8, size: int = 1024) -> DataFrame:
-    """(qid, item_id, pen_fp) through the grid: no distances at query time."""
-    step = size // side
-    cell = lambda x, y: F.floor(F.col(y) / step) * side + F.floor(F.col(x) / step)
-    q = queries.select("qid", cell("x", "y").alias("src"))
-    i = items.select("item_id", cell("ix", "iy").alias("dst"))
+    """(qid, item_id, pen_fp) of every item through the grid: no distances at query time."""
+    q = queries.select("qid", grid_cell("x", "y", side, size).alias("src"))
+    i = items.select("item_id", grid_cell("ix", "iy", side, size).alias("dst"))
     return q.join(grid.select("src", "dst", "pen_fp"), "src").join(i, "dst").select("qid", "item_id", "pen_fp")
 
 
+def penalise_by_grid(pairs: DataFrame, queries: DataFrame, items: DataFrame, grid: DataFrame, side: int = 8, size: int = 1024) -> DataFrame:
+    """pairs (qid, item_id, ...) with the penalty of their cells."""
+    both = pairs.join(queries.select("qid", grid_cell("x", "y", side, size).alias("src")), "qid").join(items.select("item_id", grid_cell("ix", "iy", side, size).alias("dst")), "item_id")
+    return both.join(grid.select("src", "dst", "pen_fp"), ["src", "dst"]).select(*pairs.columns, "pen_fp")
+
+
 # ---- roads
 
 
 def nation_roads(spark) -> DataFrame:
     """25 block centres with edges to the right and upper neighbour, both ways, integer weights."""
-    n = spark.range(25).select(F.col("id").alias("a"))
-    right = n.where(F.pmod("a", F.lit(5)) < 4).select("a", (F.col("a") + 1).alias("b"))
-    up = n.where(F.col("a") < 20).select("a", (F.col("a") + 5).alias("b"))
-    one = right.unionByName(up).withColumn("w", 205 * (1 + F.pmod(F.shiftright(F.pmod(F.pmod(F.col("a") * 100 + F.col("b"), F.lit(2147483648)) * F.lit(2654435761), F.lit(4294967296)), 7), F.lit(3))))
+    return lattice_roads(spark, 5, 205)
+
+
+def lattice_roads(spark, side: int = 16, step: int = 64) -> DataFrame:
+    """(a, b, w): side * side nodes with edges to the right and upper neighbour, both ways, integer weights."""
+    n = spark.range(side * side).select(F.col("id").alias("a"))
+    right = n.where(F.pmod("a", F.lit(side)) < side - 1).select("a", (F.col("a") + 1).alias("b"))
+    up = n.where(F.col("a") < side * (side - 1)).select("a", (F.col("a") + side).alias("b"))
+    # fixed values: the hash of the fixture definition
+    one = right.unionByName(up).withColumn("w", step * (1 + F.pmod(F.shiftright(F.pmod(F.pmod(F.col("a") * 100 + F.col("b"), F.lit(2147483648)) * F.lit(2654435761), F.lit(4294967296)), 7), F.lit(3))))
     return one.unionByName(one.select(F.col("b").alias("a"), F.col("a").alias("b"), "w"))
 
 
-def network_distance(edges: DataFrame, sources: DataFrame, most_rounds: int = 64) -> DataFrame:
-    """(src, node, d): shortest paths from bounded sources by Dijkstra in each source's group.
+def lattice_nodes(spark, side: int = 16, step: int = 64) -> DataFrame:
+    """(node, nx, ny) of the lattice: the middle of each of its squares."""
+    return spark.range(side * side).select(F.col("id").alias("node"), (F.pmod("id", F.lit(side)) * step + step // 2).cast("int").alias("nx"), (F.floor(F.col("id") / side) * step + step // 2).cast("int").alias("ny"))
+
+
+MOST_EDGES = 1_000_000  # bound of the broadcast edge list; larger graphs are relaxed by joins
+
+
+def network_distance(edges: DataFrame, sources: DataFrame, most_edges: int = MOST_EDGES) -> DataFrame:
+    """(src, node, d): shortest paths from each source over edges of weight 0 or more.
 
-    Sources are anchors; each group reads the broadcast edge list, whose size is checked.
+    Up to most_edges edges are broadcast as arrays and each source is a Dijkstra search of its own; a larger graph
+    goes through relax_distance. Both are exact.
     """
+    import numpy as np
     import pandas as pd
 
-    rows = edges.limit(1_000_001).collect()
-    if len(rows) > 1_000_000:
-        return relax_distance(edges, sources, most_rounds)
-    near: dict = {}
-    for r in rows:
-        near.setdefault(r["a"], []).append((r["b"], r["w"]))
+    rows = edges.select(F.col("a").cast("long"), F.col("b").cast("long"), F.col("w").cast("long")).limit(most_edges + 1).toPandas()
+    if len(rows) > most_edges:
+        return relax_distance(edges, sources)
+    if len(rows) and rows["w"].min() < 0:
+        raise ValueError("edges of negative weight")
+    rows = rows.sort_values("a", kind="stable")
+    sent = edges.sparkSession.sparkContext.broadcast((rows["a"].to_numpy(), rows["b"].to_numpy(), rows["w"].to_numpy()))
 
-    def walk(key, _: pd.DataFrame) -> pd.DataFrame:
+    def walk(batches):
         import heapq
 
-        best, heap = {}, [(0, key[0])]
-        while heap:
-            d, a = heapq.heappop(heap)
-            if a not in best:
-                best[a] = d
-                for b, w in near.get(a, ()):
-                    if b not in best:
-                        heapq.heappush(heap, (d + w, b))
-        return pd.DataFrame({"src": key[0], "node": list(best), "d": list(best.values())})
-
-    return sources.select("src").groupBy("src").applyInPandas(walk, "src long, node long, d long")
-
-
-def relax_distance(edges: DataFrame, sources: DataFrame, most_rounds: int = 64) -> DataFrame:
-    """The same for road graphs of any size: rounds of frontier relaxation until nothing changes."""
-    known = sources.select("src", F.col("src").alias("node"), F.lit(0).cast("long").alias("d"))
-    mark = None
-    for _ in range(most_rounds):
-        step = known.join(edges, known["node"] == edges["a"]).select("src", F.col("b").alias("node"), (F.col("d") + F.col("w")).alias("d"))
-        known = known.unionByName(step).groupBy("src", "node").agg(F.min("d").alias("d")).checkpoint()
-        state = tuple(known.agg(F.count(F.lit(1)), F.sum("d")).first())
-        if state == mark:
-            break
-        mark = state
+        a, b, w = sent.value
+        for batch in batches:
+            for src in batch["src"].tolist():
+                best, heap = {}, [(0, src)]
+                while heap:
+                    d, at = heapq.heappop(heap)
+                    if at not in best:
+                        best[at] = d
+                        lo, hi = np.searchsorted(a, [at, at + 1])
+                        for nxt, far in zip(b[lo:hi].tolist(), w[lo:hi].tolist()):
+                            if nxt not in best:
+                                heapq.heappush(heap, (d + far, nxt))
+                yield pd.DataFrame({"src": src, "node": list(best), "d": list(best.values())})
+
+    return sources.select(F.col("src").cast("long").alias("src")).distinct().repartition("src").mapInPandas(walk, "src long, node long, d long")
+
+
+def relax_distance(edges: DataFrame, sources: DataFrame) -> DataFrame:
+    """The same for road graphs of any size: what got nearer in a round is relaxed in the next, until nothing does.
+
+    With weights of 0 or more the rounds end by themselves, after as many as the longest shortest path has edges.
+    """
+    edges = materialize(edges.groupBy("a", "b").agg(F.min("w").cast("long").alias("w")))
+    if not edges.where("w < 0").isEmpty():
+        raise ValueError("edges of negative weight")
+    known = front = materialize(sources.select(F.col("src").cast("long").alias("src"), F.col("src").cast("long").alias("node"), F.lit(0).cast("long").alias("d")).distinct())
+    while not front.isEmpty():
+        step = front.join(edges, front["node"] == edges["a"]).select("src", F.col("b").alias("node"), (F.col("d") + F.col("w")).alias("d"))
+        step = step.groupBy("src", "node").agg(F.min("d").alias("new"))
+        both = materialize(known.join(step, ["src", "node"], "full").withColumn("nearer", F.col("new").isNotNull() & (F.col("d").isNull() | (F.col("new") < F.col("d")))))
+        known = both.select("src", "node", F.when(F.col("nearer"), F.col("new")).otherwise(F.col("d")).alias("d"))
+        front = both.where("nearer").select("src", "node", F.col("new").alias("d"))
     return known
+
+
+def nearest_node(places: DataFrame, nodes: DataFrame, key: str, x: str, y: str, side: int = 128) -> DataFrame:
+    """(key, node): the road node nearest to each place."""
+    q = places.select(F.col(key).alias("qid"), F.col(x).alias("x"), F.col(y).alias("y"))
+    i = nodes.select(F.col("node").alias("item_id"), F.col("nx").alias("ix"), F.col("ny").alias("iy"))
+    return ring_nearest(q, i, 1, side).select(F.col("qid").alias(key), F.col("item_id").alias("node"))
+
+
+def grid_anchors(spark, nodes: DataFrame, side: int = 8, size: int = 1024) -> DataFrame:
+    """(src, node): of the road nodes inside a cell the one nearest to its centre; of a cell without any, the nearest of all."""
+    step = size // side
+    centre = spark.range(side * side).select(F.col("id").alias("src"), (F.pmod("id", F.lit(side)) * step + step // 2).alias("ax"), (F.floor(F.col("id") / side) * step + step // 2).alias("ay"))
+    inside = nodes.withColumn("src", grid_cell("nx", "ny", side, size)).join(centre, "src")
+    inside = inside.groupBy("src").agg(F.min_by("node", F.struct(euclid(F.col("nx"), F.col("ny"), F.col("ax"), F.col("ay")), F.col("node"))).alias("own"))
+    bare = centre.join(inside, "src", "left_anti")
+    return inside.select("src", F.col("own").alias("node")).unionByName(nearest_node(bare, nodes, "src", "ax", "ay", step))
+
+
+def road_grid_sums(items: DataFrame, edges: DataFrame, nodes: DataFrame, side: int = 8, size: int = 1024) -> DataFrame:
+    """(src, dst, sum_d, n): road distances from the anchor of each cell to the items of each cell, in thousandths.
+
+    Items count at the node nearest to them, first added up by (node, cell): paths meet those few rows, not the items.
+    """
+    spark = items.sparkSession
+    anchors = materialize(grid_anchors(spark, nodes, side, size))
+    paths = network_distance(edges, anchors.select(F.col("node").alias("src")))
+    at = items.select("item_id", grid_cell("ix", "iy", side, size).alias("dst")).join(nearest_node(items, nodes, "item_id", "ix", "iy"), "item_id")
+    held = at.groupBy("node", "dst").agg(F.count(F.lit(1)).alias("n"))
+    far = paths.select(F.col("src").alias("from"), "node", "d").join(held, "node").groupBy("from", "dst").agg(F.sum(F.col("d") * F.col("n") * 1000).alias("sum_d"), F.sum("n").alias("n"))
+    return far.join(anchors.withColumnRenamed("node", "from"), "from").select("src", "dst", "sum_d", "n")

@@ -5,15 +5,21 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
+from ..functions import udfs
+from ..sources import formats
+from ..sources import views as V
 from ..sources.views import table as T
+from .methods import sql_answer, sql_model
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
 
 
-def query(name: str, sql: str):
+def query(name: str, sql: str | None = None):
     def put(f):
-        QUERIES[name], ORACLES[name] = f, sql
+        QUERIES[name] = f
+        if sql:
+            ORACLES[name] = sql
         return f
 
     return put
@@ -59,9 +65,11 @@ def join_equi_pairs(spark, d):
     return j.groupBy("o_custkey").agg(F.count(F.lit(1)).alias("n"), F.sum("l_quantity").alias("q"))
 
 
-@query("join_outer", "SELECT c_custkey, o_orderkey FROM (SELECT * FROM customer WHERE c_custkey % 3 > 0) FULL OUTER JOIN (SELECT * FROM orders WHERE o_custkey % 5 > 0) ON c_custkey = o_custkey")
+@query("join_outer", "SELECT c_custkey, user_id, event_id FROM customer FULL OUTER JOIN (SELECT user_id * 2 AS user_id, event_id FROM events) ON c_custkey = user_id")
 def join_outer(spark, d):
-    return T(spark, d, "customer").where("c_custkey % 3 > 0").join(T(spark, d, "orders").where("o_custkey % 5 > 0"), F.col("c_custkey") == F.col("o_custkey"), "full").select("c_custkey", "o_orderkey")
+    """Rows without a partner on either side: the events' ids are doubled, so half of each table has none."""
+    e = T(spark, d, "events").select((F.col("user_id") * 2).alias("user_id"), "event_id")
+    return T(spark, d, "customer").select("c_custkey").join(e, F.col("c_custkey") == F.col("user_id"), "full")
 
 
 both("join_semi", "SELECT c_custkey FROM customer LEFT SEMI JOIN orders ON c_custkey = o_custkey", "SELECT c_custkey FROM customer SEMI JOIN orders ON c_custkey = o_custkey")
@@ -86,7 +94,7 @@ def join_asof(spark, d):
     return e.unionByName(o).withColumn("event_id", F.last("event_id", True).over(w)).where("o_orderkey IS NOT NULL").select("o_orderkey", "event_id")
 
 
-both("join_interval", "SELECT e.event_id, o.o_orderkey FROM events e JOIN orders o ON e.user_id = o.o_custkey AND e.ts >= o.o_orderdate AND e.ts < o.o_orderdate + INTERVAL 30 DAY")
+both("join_interval", "SELECT e.event_id, x.event_id AS other FROM events e JOIN events x ON e.user_id = x.user_id AND x.ts > e.ts AND x.ts <= e.ts + INTERVAL 6 HOUR")
 both("join_lateral_topk", "SELECT n_nationkey, t.c_custkey FROM nation, LATERAL (SELECT c_custkey FROM customer WHERE c_nationkey = n_nationkey ORDER BY c_acctbal DESC, c_custkey LIMIT 3) t")
 both("agg_rating_stats", "SELECT l_suppkey, count(*) AS n, min(l_quantity) AS lo, max(l_quantity) AS hi, sum(l_quantity) AS total, count(*) FILTER (WHERE l_quantity > 25) AS big FROM lineitem GROUP BY l_suppkey")
 both("agg_distinct_items", "SELECT o_custkey, count(DISTINCT l_partkey) AS parts FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY o_custkey")
@@ -180,6 +188,107 @@ def stream_session(spark, d):
     return sessions(T(spark, d, "events"), "6 hours")
 
 
+@query("scan_csv", "SELECT c_custkey, c_name, c_acctbal FROM customer")
+def scan_csv(spark, d):
+    return formats.round_trip(T(spark, d, "customer").select("c_custkey", "c_name", "c_acctbal"), "csv")
+
+
+@query("scan_json", "SELECT event_id, user_id, event_type FROM events")
+def scan_json(spark, d):
+    return formats.round_trip(T(spark, d, "events").select("event_id", "user_id", "event_type"), "json")
+
+
+@query("scan_orc", "SELECT o_orderkey, o_custkey, o_totalprice FROM orders")
+def scan_orc(spark, d):
+    return formats.round_trip(T(spark, d, "orders").select("o_orderkey", "o_custkey", "o_totalprice"), "orc")
+
+
+@query("scan_text", "SELECT n_name AS value FROM nation")
+def scan_text(spark, d):
+    return formats.round_trip(T(spark, d, "nation").select(F.col("n_name").alias("value")), "text")
+
+
+@query("udf_haversine", f"WITH {V.sql_views()} SELECT item_id, round(asin(sqrt(pow(sin((radians(40 + iy / 1000.0::DOUBLE) - radians(40.5::DOUBLE)) / 2), 2) + cos(radians(40.5::DOUBLE)) * cos(radians(40 + iy / 1000.0::DOUBLE)) * pow(sin(radians(-90 + ix / 1000.0::DOUBLE + 89.5) / 2), 2))) * 7917.6, 4) AS miles FROM item_loc")
+def udf_haversine(spark, d):
+    """A scalar Arrow function in place of the built-in expression."""
+    i = V.item_loc(spark, d)
+    far = udfs.haversine_miles((40 + F.col("iy") / 1000.0), (-90 + F.col("ix") / 1000.0), F.lit(40.5), F.lit(-89.5))
+    return i.select("item_id", F.round(far, 4).alias("miles"))
+
+
+@query("udaf_rating_entropy", "SELECT item_id, round(-sum(n / total::DOUBLE * log2(n / total::DOUBLE)), 6) + 0.0 AS bits FROM (SELECT item_id, n, sum(n) OVER (PARTITION BY item_id) AS total FROM (SELECT l_suppkey AS item_id, floor((l_quantity - 1) / 10) AS r, count(*) AS n FROM lineitem GROUP BY ALL)) GROUP BY item_id")
+def udaf_rating_entropy(spark, d):
+    """A grouped aggregate in Arrow: the entropy of an item's ratings, over counts that were added up before."""
+    n = T(spark, d, "lineitem").groupBy(F.col("l_suppkey").alias("item_id"), F.floor((F.col("l_quantity") - 1) / 10).alias("r")).agg(F.count(F.lit(1)).alias("n"))
+    return n.groupBy("item_id").agg((F.round(udfs.entropy("n"), 6) + 0.0).alias("bits"))
+
+
+@query("udtf_recommend", sql_answer("ssp") + " SELECT qid AS user_id, rank::INTEGER AS rank, item_id, p_fp FROM answer WHERE rank <= 5")
+def udtf_recommend(spark, d):
+    """The table function recommend(user, k, x, y, level) over a packed snapshot."""
+    from ..functions.tables import register_recommend
+    from ..operators import pyramid
+    from ..sources.store import materialize
+
+    r = materialize(V.ratings_ss(spark, d, planted=True))
+    register_recommend(spark, materialize(pyramid.build_complete(r)), r)
+    V.user_loc(spark, d).createOrReplaceTempView("askers")
+    return spark.sql("SELECT user_id, t.rank, t.item_id, t.p_fp FROM askers, LATERAL recommend(user_id, 5, ux, uy, 4) t")
+
+
+@query("sql_pyramid", f"WITH {sql_model('ssp')} SELECT floor(log2(cid::DOUBLE) / 2)::INTEGER AS level, count(DISTINCT cid) AS cells, count(*) AS entries FROM model GROUP BY level")
+def sql_pyramid(spark, d):
+    """The pyramid as SQL views."""
+    from ..functions.tables import register_pyramid
+    from ..operators import pyramid
+    from ..sources.store import materialize
+
+    r = materialize(V.ratings_ss(spark, d, planted=True))
+    register_pyramid(spark, materialize(pyramid.build_complete(r)), r)
+    return spark.sql("SELECT level, count(DISTINCT cid) AS cells, count(*) AS entries FROM pyramid_directory JOIN pyramid_model USING (cid) GROUP BY level")
+
+
+@query("approx_items", "SELECT count(DISTINCT l_suppkey) AS items FROM lineitem")
+def approx_items(spark, d):
+    """A sketch of distinct items, merged over customers' nations, within its error of the exact count."""
+    lines = T(spark, d, "lineitem").select("l_suppkey", (F.col("l_orderkey") % 25).alias("part"))
+    parts = lines.groupBy("part").agg(F.hll_sketch_agg("l_suppkey", 14).alias("s"))
+    return parts.agg(F.hll_sketch_estimate(F.hll_union_agg("s")).alias("items"))
+
+
+@query("approx_quantities", "SELECT l_suppkey, quantile_disc(l_quantity, 0.5) AS half FROM lineitem GROUP BY l_suppkey")
+def approx_quantities(spark, d):
+    """Approximate percentiles at an accuracy that makes them exact for groups of this size."""
+    return T(spark, d, "lineitem").groupBy("l_suppkey").agg(F.percentile_approx("l_quantity", 0.5, 1_000_000).alias("half"))
+
+
+@query("approx_top_items", "SELECT event_type FROM events GROUP BY event_type ORDER BY count(*) DESC LIMIT 3")
+def approx_top_items(spark, d):
+    """Heavy hitters by a bounded sketch."""
+    T(spark, d, "events").createOrReplaceTempView("events")
+    return spark.sql("SELECT x.item AS event_type FROM (SELECT explode(approx_top_k(event_type, 3, 1000)) AS x FROM events)")
+
+
+@query("dedupe_events", "SELECT event_id, user_id FROM events")
+def dedupe_events(spark, d):
+    """Each event once, from a feed that sent all of them twice."""
+    from ..streaming.windows import deduped
+
+    e = T(spark, d, "events")
+    return deduped(e.unionByName(e)).select("event_id", "user_id")
+
+
+@query("join_within", "SELECT a.user_id, a.event_id AS left_id, b.event_id AS right_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'view' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 7200 SECOND")
+def join_within(spark, d):
+    """Batch twin of the stream-stream join: purchases at most two hours after a view of the same user."""
+    from ..streaming.windows import joined_within
+
+    e = T(spark, d, "events")
+    left = e.where("event_type = 'view'").select("user_id", "ts", F.col("event_id").alias("left_id"))
+    right = e.where("event_type = 'purchase'").select("user_id", "ts", F.col("event_id").alias("right_id"))
+    return joined_within(left, right, "user_id", 7200)
+
+
 @query("udtf_ancestors", "SELECT c_custkey, unnest([c_custkey + 1024, (c_custkey + 1024) >> 2, (c_custkey + 1024) >> 4]) AS cid FROM customer")
 def udtf_ancestors(spark, d):
     from ..functions.tables import register

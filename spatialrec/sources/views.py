@@ -49,22 +49,37 @@ def opinions(spark: SparkSession, sf_dir: str, item: str = "l_suppkey") -> DataF
     """(user_id, item_id, rating, n): one row per line, before it is made one per pair."""
     lines = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", F.col(item).alias("item_id"), rating_of(F.col("l_quantity")).alias("rating"))
     orders = table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("l_orderkey"), F.col("o_custkey").alias("user_id"))
-    return lines.join(orders, "l_orderkey").select("user_id", "item_id", "rating", (F.col("l_orderkey") + F.col("l_linenumber")).alias("n"))
+    return lines.join(orders, "l_orderkey").select("user_id", "item_id", "rating", (F.col("l_orderkey") + F.col("l_linenumber")).alias("n"), F.col("l_orderkey").alias("ord"))
 
 
 def one_per_pair(df: DataFrame, how: str = "max") -> DataFrame:
-    agg = {"max": F.max("rating"), "mean": F.avg("rating")}[how]
+    """how: the highest, the mean, or the latest rating of a pair (by n, then the higher one)."""
+    agg = {"max": lambda: F.max("rating"), "mean": lambda: F.avg("rating"), "latest": lambda: F.max_by("rating", F.struct("n", "rating"))}[how]()
     return df.groupBy("user_id", "item_id").agg(agg.alias("rating"))
 
 
-def ratings_ss(spark: SparkSession, sf_dir: str, planted: bool = False, multi: bool = False) -> DataFrame:
-    """User, supplier, rating and both places; planted: near ones and one in eight; multi: rated at home or at the item."""
+STEPS = 5  # parts of the orders, by key, in which the growing workloads read them
+
+
+def order_step(spark: SparkSession, sf_dir: str, order_key: Column) -> Column:
+    """The part 1 .. STEPS that an order belongs to."""
+    last = table(spark, sf_dir, "orders").agg(F.max("o_orderkey")).first()[0]
+    return (F.floor((order_key - 1) * STEPS / F.lit(last)) + 1).cast("int")
+
+
+def ratings_ss(spark: SparkSession, sf_dir: str, planted: bool = False, multi: bool = False, upto: int | None = None, how: str = "max") -> DataFrame:
+    """User, supplier, rating and both places; planted: near ones and one in eight; multi: rated at home or at the item.
+
+    upto: only the first parts of the orders.
+    """
     raw = opinions(spark, sf_dir)
+    if upto is not None:
+        raw = raw.where(order_step(spark, sf_dir, F.col("ord")) <= upto)
     users, items = user_loc(spark, sf_dir).select("user_id", "ux", "uy"), item_loc(spark, sf_dir).select("item_id", "ix", "iy")
     if planted:
         near = raw.join(users, "user_id").join(items, "item_id")
         raw = near.where((euclid(F.col("ux"), F.col("uy"), F.col("ix"), F.col("iy")) <= 250) | (F.pmod("n", F.lit(8)) == 0)).select("user_id", "item_id", "rating", "n")
-    out = one_per_pair(raw).join(users, "user_id").join(items, "item_id")
+    out = one_per_pair(raw, how).join(users, "user_id").join(items, "item_id")
     if multi:
         home = F.pmod(F.col("user_id") + F.col("item_id"), F.lit(2)) == 0
         out = out.withColumn("ux", F.when(home, F.col("ux")).otherwise(F.col("ix"))).withColumn("uy", F.when(home, F.col("uy")).otherwise(F.col("iy")))
@@ -90,6 +105,12 @@ def with_leaf(df: DataFrame, leaf: int = LEAF, x: str = "ux", y: str = "uy") ->
     return df.withColumn("cid", cell_id(x, y, leaf))
 
 
+def random_places(users: DataFrame, salt: int = 77) -> DataFrame:
+    """(user_id, x, y): each user asks from a random place of the plane."""
+    h = place_hash(F.col("user_id").cast("long"), salt)
+    return users.select("user_id", F.pmod(F.shiftright(h, 4), F.lit(1024)).cast("int").alias("x"), F.pmod(F.shiftright(h, 17), F.lit(1024)).cast("int").alias("y"))
+
+
 def test_row() -> Column:
     """The fifth of the ratings that is withheld."""
     return F.pmod(F.col("user_id") * 7 + F.col("item_id") * 13, F.lit(5)) == 0
@@ -100,7 +121,7 @@ def test_row() -> Column:
 _PLACE = "((({k} + {s}) % 2147483648) * 2654435761) % 4294967296"
 
 
-def sql_views(view: str = "ss") -> str:
+def sql_views(view: str = "ss", upto: int | None = None) -> str:
     """CTEs user_loc, item_loc and r(user_id, item_id, rating, ux, uy, ix, iy)."""
     def place(key, salt, nation):
         h = f"({_PLACE.format(k=key, s=salt)})"
@@ -112,7 +133,7 @@ def sql_views(view: str = "ss") -> str:
 item_loc AS (SELECT s_suppkey AS item_id, {ix} AS ix, {iy} AS iy, s_nationkey AS nation FROM supplier),
 """
     rating = "(floor((l_quantity - 1) / 10) + 1)::INTEGER"
-    raw = "raw AS (SELECT o_custkey AS user_id, {item} AS item_id, " + rating + " AS rating, l_orderkey + l_linenumber AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey),\n"
+    raw = "raw AS (SELECT o_custkey AS user_id, {item} AS item_id, " + rating + " AS rating, l_orderkey + l_linenumber AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey" + (f" WHERE floor((l_orderkey - 1) * {STEPS} / (SELECT max(o_orderkey) FROM orders)) + 1 <= {upto}" if upto else "") + "),\n"
     near = "sqrt((ux - ix)::DOUBLE * (ux - ix) + (uy - iy)::DOUBLE * (uy - iy)) <= 250 OR n % 8 = 0"
     pair = "p AS (SELECT user_id, item_id, max(rating) AS rating FROM {src} GROUP BY ALL),\n"
     if view in ("ss", "multi"):
@@ -130,6 +151,11 @@ item_loc AS (SELECT s_suppkey AS item_id, {ix} AS ix, {iy} AS iy, s_nationkey AS
     return head + body + "r AS (SELECT user_id, item_id, rating, ux, uy, ix, iy FROM p JOIN user_loc USING (user_id) JOIN item_loc USING (item_id))"
 
 
+def sql_random_place(key: str, salt: int = 77) -> tuple[str, str]:
+    h = f"({_PLACE.format(k=key, s=salt)})"
+    return f"(({h} >> 4) % 1024)::INTEGER", f"(({h} >> 17) % 1024)::INTEGER"
+
+
 def sql_cell(x: str, y: str, level: int) -> str:
     """The cell id, bit by bit from the coordinates."""
     bits = " | ".join(f"((({x}::BIGINT >> {BITS - level + i}) & 1) << {2 * i}) | ((({y}::BIGINT >> {BITS - level + i}) & 1) << {2 * i + 1})" for i in range(level))

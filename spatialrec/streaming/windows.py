@@ -46,3 +46,53 @@ def crossing_stream(moves: DataFrame) -> DataFrame:
         yield frame.astype({"before": "Int64"})
 
     return moves.groupBy("user_id").applyInPandasWithState(step, "user_id long, event_id long, region long, before long", "region long", "append", GroupStateTimeout.NoTimeout)
+
+
+def answer_stream(moves: DataFrame, answers: DataFrame) -> DataFrame:
+    """The continuous query as a stream: a full answer on arrival, silence inside a region, differences on crossing.
+
+    moves: a stream of (user_id, ts, event_id, region), the region already climbed to a maintained cell.
+    answers: a table (user_id, region, items) of the current pyramid, joined as the stream comes in. State per
+    user: the last region, its answer, and the time of the last move; older moves that come later are not answered.
+    Output: (user_id, event_id, op, item_id), equal to the batch form when moves come in order.
+    """
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+
+    none = F.array().cast("array<bigint>")
+    told = moves.join(answers, ["user_id", "region"], "left").select("user_id", "ts", "event_id", "region", F.coalesce("items", none).alias("items"))
+
+    def step(key, batches, state: GroupState):
+        last, old, at, event = state.get if state.exists else (None, [], None, None)
+        rows, out = pd.concat(list(batches)).sort_values(["ts", "event_id"]), []
+        for r in rows.itertuples(index=False):
+            now = (r.ts.value, r.event_id)
+            if at is not None and now <= (at, event):
+                continue  # late: a newer place was answered already
+            at, event = now
+            if last is None or r.region != last:
+                items = [int(i) for i in r.items]
+                out += [(key[0], r.event_id, "add", i) for i in items if i not in old] + [(key[0], r.event_id, "remove", i) for i in old if i not in items]
+                last, old = int(r.region), items
+        state.update((last, old, at, event))
+        yield pd.DataFrame(out, columns=["user_id", "event_id", "op", "item_id"])
+
+    schema = "user_id long, event_id long, op string, item_id long"
+    return told.groupBy("user_id").applyInPandasWithState(step, schema, "region long, items array<long>, at long, event long", "append", GroupStateTimeout.NoTimeout)
+
+
+def deduped(events: DataFrame, late: str = "1 hour", keys: tuple[str, ...] = ("event_id",)) -> DataFrame:
+    """Each event once: within the watermark for a stream, over all rows for a table."""
+    return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(list(keys)) if events.isStreaming else events.dropDuplicates(list(keys))
+
+
+def joined_within(left: DataFrame, right: DataFrame, key: str, seconds: int, late: str = "1 hour") -> DataFrame:
+    """Stream-stream interval join: right rows at most `seconds` after a left row of the same key.
+
+    left: (key, ts, left_id), right: (key, ts, right_id). Both watermarks bound the state.
+    """
+    a = left.select(F.col(key).alias("_k"), F.col("ts").alias("lt"), "left_id")
+    b = right.select(key, F.col("ts").alias("rt"), "right_id")
+    a, b = (x.withWatermark(t, late) if x.isStreaming else x for x, t in ((a, "lt"), (b, "rt")))
+    near = (F.col("_k") == F.col(key)) & (F.col("rt") >= F.col("lt")) & (F.col("rt") <= F.col("lt") + F.expr(f"INTERVAL {seconds} SECOND"))
+    return a.join(b, near).select(key, "left_id", "right_id")

@@ -2,6 +2,7 @@
 
 import math
 
+import pytest
 from pyspark.sql import functions as F
 
 from spatialrec import registry
@@ -51,12 +52,102 @@ def test_cells_nest(spark):
 
 
 def test_early_stop_forms_agree(spark):
-    p, pens, _ = methods._global(spark, SF)
-    cand = p.join(pens, ["qid", "item_id"])
+    cand, q, predictor = methods._global(spark, SF)
+    cand = cand.cache()
     cols = ["qid", "item_id", "score", "rank"]
-    want = rows(travel.rank_travel(p, pens, 3).select(*cols))
+    want = rows(travel.rank_travel(cand, 3).select(*cols))
     for got in (travel.topk_threshold(cand, 3), travel.topk_threshold(cand, 3, "user"), travel.topk_sequential(cand, 3)):
         assert rows(got.select(*cols)) == want
+    items = views.item_loc(spark, SF)
+    for probe in (3, 10, 30):  # more or fewer nearest items first: the answers are the same
+        assert rows(travel.topk_lazy(q, items, predictor, 3, probe).select(*cols)) == want
+
+
+def test_early_stop_plans_pair_no_query_with_every_item(spark):
+    cand, q, predictor = methods._global(spark, SF)
+    items = views.item_loc(spark, SF)
+    near, known = travel.probe_nearest(q, items, predictor, 30)
+    for df in (cand, near, known, travel.survivors(q, items, near, known, 10), travel.topk_lazy(q, items, predictor)):
+        plan = df._jdf.queryExecution().executedPlan().toString()
+        assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
+
+
+def test_early_stop_asks_for_fewer_predictions(spark):
+    sf = "/root/testdata/sf0.01"
+    asked = {r.method: r.predicted for r in registry.QUERIES["snapshot_work"](spark, sf).collect()}
+    assert asked["travel"] < 0.95 * asked["plain"] and asked["combined"] < asked["partition"] < asked["plain"]
+
+
+def test_rings_reach_any_plane(spark):
+    """Places far beyond the fixture plane, sparse items, ties, fewer items than asked for, and no items."""
+    import random
+
+    rng = random.Random(9)
+    items = [(i, rng.randrange(-5000, 90_000), rng.randrange(0, 40_000)) for i in range(60)] + [(100, 7, 7), (101, 7, 7)]
+    asks = [(i, rng.randrange(-9000, 99_000), rng.randrange(-9000, 60_000)) for i in range(40)] + [(90, 7, 7)]
+    i, q = spark.createDataFrame(items, "item_id long, ix int, iy int"), spark.createDataFrame(asks, "qid long, x int, y int")
+    for k in (1, 5, 100):
+        got = {}
+        for r in travel.ring_nearest(q, i, k, 64).collect():
+            got.setdefault(r.qid, []).append((r.pos, r.item_id))
+        for qid, x, y in asks:
+            want = [n for _, n in sorted((math.sqrt(float((x - ix) ** 2 + (y - iy) ** 2)), n) for n, ix, iy in items)[:k]]
+            assert [n for _, n in sorted(got[qid])] == want
+    assert travel.ring_nearest(q, i.limit(0), 3).count() == 0
+    near = travel.within(q.withColumnsRenamed({"x": "ux", "y": "uy"}), 7, 7, 0.5)
+    assert [r.qid for r in near.collect()] == [90]
+
+
+def test_a_rating_beyond_the_scale_is_refused(spark):
+    r = spark.createDataFrame([(1, 1, 9)], "user_id long, item_id long, rating int")
+    with pytest.raises(ValueError):
+        travel.ceiling(r)
+    assert travel.ceiling(r, 10) == 10 and travel.ceiling(r.limit(0)) == 5
+
+
+def test_paths_of_any_length(spark):
+    n = 101
+    line = [(i, i + 1, 2) for i in range(n - 1)] + [(0, 50, 1000), (3, 3, 1)]
+    edges = spark.createDataFrame(line, "a long, b long, w long")
+    src = spark.createDataFrame([(0,), (90,), (0,)], "src long")
+    got = rows(travel.relax_distance(edges, src))
+    assert got == rows(travel.network_distance(edges, src)) == rows(travel.network_distance(edges, src, most_edges=5))
+    assert len(got) == n + 11 and max(r[2] for r in got) == 200
+    with pytest.raises(ValueError):
+        travel.network_distance(edges.withColumn("w", -F.col("w")), src)
+
+
+def test_pairs_of_a_hot_user_are_dealt(spark):
+    df = spark.createDataFrame([(u, i, 1 + (u * i) % 5) for u in (1, 2) for i in range(60 if u == 1 else 7)], "user_id long, item_id long, rating int")
+    want = rows(cf.pair_sums(cf.rating_pairs(df)))
+    for most in (1, 7, 16):
+        assert rows(cf.pair_sums(cf.rating_pairs(df, most=most))) == want
+    tasks = cf.dealt_ratings(df, ["user_id"], 16).groupBy("user_id", "_i", "_j").count().agg(F.max("count")).first()[0]
+    assert tasks < 60 and len(want) == 60 * 59 // 2
+
+
+def test_retracted_and_changed_ratings(spark):
+    df = spark.createDataFrame([(u, i, 1 + (u + i) % 5) for u in range(6) for i in range(8) if (u * i) % 3], "user_id long, item_id long, rating int")
+    gone = df.where("item_id = 4 OR user_id = 2")
+    sums = cf.pair_sums(cf.rating_pairs(df))
+    left = df.join(gone, ["user_id", "item_id"], "left_anti").select(*df.columns)
+    assert rows(pyramid.incremental_sums(sums, df, df.limit(0), retracted=gone)) == rows(cf.pair_sums(cf.rating_pairs(left)))
+    new = gone.withColumn("rating", F.lit(5))
+    assert rows(pyramid.incremental_sums(sums, df, new, retracted=gone)) == rows(cf.pair_sums(cf.rating_pairs(left.unionByName(new))))
+
+
+def test_predictions_on_demand_are_the_predictions(spark):
+    r = views.ratings_ss(spark, SF, planted=True).cache()
+    q = methods.home_queries(spark, SF)
+    m = pyramid.build_complete(r).cache()
+    found = pyramid.locate(q, m.select("cid").distinct())
+    every = pyramid.predict_local(found, m, r)
+    pairs = q.select("qid").crossJoin(views.item_loc(spark, SF).select("item_id"))
+    assert rows(cf.predict_pairs(m, pairs, pyramid.profiles(found, r), ("cid",))) == rows(every)
+    way = cf.ItemCosine(n=5)
+    plain = way.fit(r)
+    profiles = r.select(F.col("user_id").alias("qid"), "item_id", "rating")
+    assert rows(way.predict(plain, profiles)) == rows(cf.predict(cf.build_model(cf.item_similarity(r), 5), profiles))
 
 
 def test_merge_extremes():
@@ -101,6 +192,31 @@ def test_stream_equals_batch(spark, tmp_path):
     assert sorted(map(tuple, spark.sql("select user_id, event_id, region from crossed").collect())) == sorted(map(tuple, want))
 
 
+def test_road_grid_by_hand(spark):
+    """Four nodes on a line in a plane of 4 x 4 cells: means over the items of a cell, from the anchor of each cell."""
+    nodes = spark.createDataFrame([(0, 10, 10), (1, 300, 10), (2, 600, 10), (3, 900, 900)], "node long, nx int, ny int")
+    edges = spark.createDataFrame([(0, 1, 5), (1, 0, 5), (1, 2, 7), (2, 1, 7), (2, 3, 11), (3, 2, 11)], "a long, b long, w long")
+    items = spark.createDataFrame([(1, 590, 20), (2, 620, 30), (3, 890, 910)], "item_id long, ix int, iy int")
+    anchors = {r.src: r.node for r in travel.grid_anchors(spark, nodes, 4).collect()}
+    assert len(anchors) == 16 and (anchors[0], anchors[1], anchors[2], anchors[15]) == (0, 1, 2, 3) and anchors[14] == 3
+    got = {(r.src, r.dst): (r.sum_d, r.n) for r in travel.road_grid_sums(items, edges, nodes, 4).collect()}
+    assert got[0, 2] == (24_000, 2) and got[0, 15] == (23_000, 1) and got[2, 2] == (0, 2)
+    due = travel.grid_due(items, 2, 4)
+    assert rows(due) == [(2, 2)]
+
+
+def test_refresh_touches_due_cells_alone(spark):
+    items = views.item_loc(spark, SF)
+    new = F.pmod("item_id", F.lit(4)) == 0
+    before = travel.grid_sums(items.where(~new)).cache()
+    after = travel.refresh_grid(before, items.where(new), least=2)
+    due = {r.dst for r in travel.grid_due(items.where(new), 2).collect()}
+    whole = {(r.src, r.dst): (r.sum_d, r.n) for r in travel.grid_sums(items).collect()}
+    old = {(r.src, r.dst): (r.sum_d, r.n) for r in before.collect()}
+    for r in after.collect():
+        assert (r.sum_d, r.n) == (whole if r.dst in due else old)[r.src, r.dst]
+
+
 def test_versions(spark, tmp_path):
     from spatialrec.sources import store
 
@@ -110,5 +226,28 @@ def test_versions(spark, tmp_path):
     assert store.open_latest(spark, str(tmp_path)).count() == 2
 
 
+def test_two_writers_get_two_numbers(spark, tmp_path, monkeypatch):
+    """Both read the same last number: the second finds its folder taken and goes on to the next."""
+    from spatialrec.sources import store
+
+    one = spark.createDataFrame([(1, 2, 3)], "cid long, item_id long, nbr long")
+    store.commit(one, str(tmp_path))
+    monkeypatch.setattr(store, "latest_number", lambda spark, path: 0)
+    store.commit(one.union(one), str(tmp_path))
+    monkeypatch.undo()
+    assert store.latest_number(spark, str(tmp_path)) == 2 and store.open_latest(spark, str(tmp_path)).count() == 2
+
+
+def test_a_cluster_must_name_its_folder(spark):
+    from types import SimpleNamespace
+
+    from spatialrec.sources import store
+
+    conf = SimpleNamespace(get=lambda *a: None)
+    sc = SimpleNamespace(getConf=lambda: conf, getCheckpointDir=lambda: None, master="spark://host:7077")
+    with pytest.raises(RuntimeError):
+        store.shared_folder(SimpleNamespace(sparkContext=sc, conf=conf))
+
+
 def test_every_oracle_has_a_query():
     assert set(registry.ORACLES) <= set(registry.QUERIES) and registry.FLAGSHIP in registry.QUERIES
