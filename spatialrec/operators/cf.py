@@ -101,17 +101,23 @@ def predict(model: DataFrame, profiles: DataFrame, keys: tuple[str, ...] = ()) -
 
 
 def predict_pairs(model: DataFrame, pairs: DataFrame, profiles: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
-    """Predictions of the given (qid, item_id) alone: a list of n neighbours is read for each pair.
+    """Predictions of the given (qid, item_id) alone. profiles: (qid, keys, item_id, rating) as for predict.
 
-    Rated items are dropped first. profiles: (qid, keys, item_id, rating) as for predict.
+    Few pairs read a list of n neighbours each. When there are more pairs than ratings in the profiles it is cheaper to
+    go from the ratings to the lists that they are in, and to keep what was asked for before anything is added up.
     """
-    wanted = pairs.select("qid", "item_id").join(profiles.select("qid", "item_id"), ["qid", "item_id"], "left_anti")
-    if keys:
-        wanted = wanted.join(profiles.select("qid", *keys).distinct(), "qid")
-    lists = wanted.join(model.select(*keys, "item_id", "nbr", "sim_fp"), [*keys, "item_id"])
-    rated = profiles.select("qid", F.col("item_id").alias("nbr"), F.col("rating").cast("long").alias("r"))
-    sums = lists.join(rated, ["qid", "nbr"]).groupBy("qid", "item_id").agg(F.sum(F.col("sim_fp") * F.col("r")).alias("num"), F.sum(F.abs("sim_fp")).alias("den"), F.count(F.lit(1)).alias("support"))
-    return sums.where("den > 0").select("qid", "item_id", fixed(F.col("num") / F.col("den")).alias("p_fp"), "support")
+    rated = profiles.select("qid", *keys, F.col("item_id").alias("nbr"), F.col("rating").cast("long").alias("r"))
+    entries = model.select(*keys, "item_id", "nbr", "sim_fp")
+    if pairs.count() > profiles.count():
+        parts = entries.join(rated, [*keys, "nbr"]).join(pairs.select("qid", "item_id"), ["qid", "item_id"], "left_semi")
+    else:
+        wanted = pairs.select("qid", "item_id")
+        if keys:
+            wanted = wanted.join(profiles.select("qid", *keys).distinct(), "qid")
+        parts = wanted.join(entries, [*keys, "item_id"]).join(rated.drop(*keys), ["qid", "nbr"])
+    sums = parts.groupBy("qid", "item_id").agg(F.sum(F.col("sim_fp") * F.col("r")).alias("num"), F.sum(F.abs("sim_fp")).alias("den"), F.count(F.lit(1)).alias("support"))
+    unrated = sums.where("den > 0").join(profiles.select("qid", "item_id"), ["qid", "item_id"], "left_anti")
+    return unrated.select("qid", "item_id", fixed(F.col("num") / F.col("den")).alias("p_fp"), "support")
 
 
 def topk(scored: DataFrame, k: int = 10, score: str = "p_fp", ties: tuple[str, ...] = ("item_id",), by: str = "qid") -> DataFrame:

@@ -48,12 +48,16 @@ def predictor(ratings: DataFrame, model: DataFrame, queries: DataFrame, local: b
     return lambda pairs: cf.predict_pairs(model, pairs, profiles, keys)
 
 
-def recommend(queries: DataFrame, ratings: DataFrame, model: DataFrame | None = None, cfg: Config = Config(), items: DataFrame | None = None, cells: DataFrame | None = None) -> DataFrame:
+def recommend(queries: DataFrame, ratings: DataFrame, model: DataFrame | None = None, cfg: Config = Config(), items: DataFrame | None = None, cells: DataFrame | None = None, lazy: bool = False) -> DataFrame:
     """Answers by the method that the class calls for: plain, partition-only, travel-only or combined.
 
     queries: (qid, user_id, x, y, cid), cid the finest cell. model: a pyramid with cid, or a
     global model without it; built from the ratings when it is not given. items: (item_id, ix, iy) if known
     apart from the ratings. cells: the maintained cells of an adaptive pyramid.
+
+    With a penalty a batch of queries goes through the items that their ratings' lists hold, which are as many at any number
+    of items; the bound then drops those too far away. lazy: predictions on demand for the items within reach,
+    nearest first, for few queries among few items.
     """
     at_user, at_item = classify(ratings)
     if model is None:
@@ -61,11 +65,14 @@ def recommend(queries: DataFrame, ratings: DataFrame, model: DataFrame | None =
     if at_item:
         items = ratings.select("item_id", "ix", "iy").distinct() if items is None else items
         most = travel.ceiling(ratings, cfg.max_rating)
-        return travel.topk_lazy(queries, items, predictor(ratings, model, queries, at_user, cfg.leaf, cells), cfg.k, max_rating=most)
+        if lazy:
+            return travel.topk_lazy(queries, items, predictor(ratings, model, queries, at_user, cfg.leaf, cells), cfg.k, max_rating=most)
     if at_user:
         found = pyramid.locate(queries, model.select("cid").distinct() if cells is None else cells.select("cid"), cfg.leaf)
-        return cf.topk(pyramid.predict_local(found, model, ratings), cfg.k)
-    return cf.topk(cf.predict(model, queries.select("qid", "user_id").join(ratings.select("user_id", "item_id", "rating"), "user_id")), cfg.k)
+        scored = pyramid.predict_local(found, model, ratings)
+    else:
+        scored = cf.predict(model, queries.select("qid", "user_id").join(ratings.select("user_id", "item_id", "rating"), "user_id"))
+    return travel.topk_threshold(materialize(travel.penalise(scored, queries, items)), cfg.k, max_rating=most) if at_item else cf.topk(scored, cfg.k)
 
 
 def _merges(ratings: DataFrame, model: DataFrame, queries: DataFrame, plan: DataFrame, cfg: Config) -> DataFrame:

@@ -109,7 +109,7 @@ def topk_lazy(queries: DataFrame, items: DataFrame, predictor: Predictor, k: int
     the items within the radius that it leaves are the only others that are predicted.
     """
     near, known = probe_nearest(queries, items, predictor, probe)
-    more = survivors(queries, items, near, known, k, max_rating)
+    more = materialize(survivors(queries, items, near, known, k, max_rating))
     late = predictor(more.select("qid", "item_id")).join(more, ["qid", "item_id"])
     return topk(known.unionByName(late).withColumn("score", rec_score()), k, "score", ORDER)
 
@@ -212,26 +212,26 @@ def ring_nearest(queries: DataFrame, items: DataFrame, k: int, side: int = 128)
     empty = queries.select("qid", F.lit(None).cast("long").alias("item_id"), F.lit(0.0).alias("d"), F.lit(0).alias("pos")).limit(0)
     if box is None:
         return empty
-    grid = materialize(grid_items(items, side))
-    todo = materialize(queries.select("qid", "x", "y", F.floor(F.col("x") / side).alias("qx"), F.floor(F.col("y") / side).alias("qy")))
-    held, done, before, r = empty.drop("pos"), None, -1, 1
+    place = ("qid", "x", "y", "qx", "qy")
+    todo = queries.select("qid", "x", "y", F.floor(F.col("x") / side).alias("qx"), F.floor(F.col("y") / side).alias("qy"))
+    grid, held, done, before, r = grid_items(items, side), None, None, -1, 1
     best = Window.partitionBy("qid").orderBy("d", "item_id")
     while True:
         edge = [F.col(c) + s * r for c in ("qx", "qy") for s in (-1, 1)]
         ring = cells_between(todo, edge, box).where(F.greatest(F.abs(F.col("gx") - F.col("qx")), F.abs(F.col("gy") - F.col("qy"))) > before)
-        fresh = ring.join(grid, ["gx", "gy"]).select("qid", "item_id", euclid(F.col("x"), F.col("y"), F.col("ix"), F.col("iy")).alias("d"))
-        near = fresh.unionByName(held).withColumn("pos", F.row_number().over(best)).where(F.col("pos") <= k)
-        near = materialize(near)
+        near = ring.join(grid, ["gx", "gy"]).select(*place, "item_id", euclid(F.col("x"), F.col("y"), F.col("ix"), F.col("iy")).alias("d"))
+        near = (near if held is None else near.unionByName(held)).withColumn("pos", F.row_number().over(best)).where(F.col("pos") <= k)
         inner = F.least(*[s * (F.col(c) - (F.col(q) + (r + 1 if s < 0 else -r)) * side) for c, q in (("x", "qx"), ("y", "qy")) for s in (-1, 1)])
         whole = (edge[0] <= box[0]) & (edge[1] >= box[1]) & (edge[2] <= box[2]) & (edge[3] >= box[3])
-        kth = near.where(F.col("pos") == k).select("qid", F.col("d").alias("kth"))
-        told = materialize(todo.join(kth, "qid", "left").withColumn("sure", whole | F.coalesce(F.col("kth") < inner, F.lit(False))))
-        settled = near.join(told.where("sure").select("qid"), "qid", "left_semi")
+        kth = F.max(F.when(F.col("pos") == k, F.col("d"))).over(Window.partitionBy("qid"))
+        near = materialize(near.withColumn("sure", whole | F.coalesce(kth < inner, F.lit(False))))
+        settled = near.where("sure").select("qid", "item_id", "d", "pos")
         done = settled if done is None else done.unionByName(settled)
-        todo = told.where("not sure").drop("kth", "sure")
+        held = near.where("not sure").select(*place, "item_id", "d")
+        todo = materialize(todo.join(settled.select("qid").distinct(), "qid", "left_anti"))
         if todo.isEmpty():
             return done
-        held, before, r = near.join(todo.select("qid"), "qid", "left_semi").drop("pos"), r, 2 * r + 1
+        before, r = r, 2 * r + 1
 
 
 # ---- penalty grid

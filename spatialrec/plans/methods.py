@@ -594,7 +594,7 @@ def _global(spark, d):
     r = materialize(V.ratings_ss(spark, d, planted=True))
     q, m = home_queries(spark, d), materialize(cf.build_model(cf.item_similarity(r)))
     p = cf.predict(m, q.select("qid", "user_id").join(r.select("user_id", "item_id", "rating"), "user_id"))
-    return travel.penalise(p, q, V.item_loc(spark, d)), q, engine.predictor(r, m, q, False)
+    return materialize(travel.penalise(p, q, V.item_loc(spark, d))), q, engine.predictor(r, m, q, False)
 
 
 @query("travel_penalty", _TRAVEL + " SELECT qid, item_id, pen_fp FROM cand")
@@ -766,7 +766,7 @@ def grid_topk_overlap(spark, d):
 @query("combined_topk", _LOCAL + f", {sql_top('cand', 'answer', 'score', _TIES)} SELECT qid, item_id, p_fp, pen_fp, score, rank::INTEGER AS rank FROM answer")
 def combined_topk(spark, d):
     r, m, q = _ssp(spark, d)
-    return travel.topk_lazy(q, V.item_loc(spark, d), engine.predictor(r, m, q, True)).select(*_COLS)
+    return engine.recommend(q, r, m, items=V.item_loc(spark, d)).select(*_COLS)
 
 
 @query("adaptive_combined_topk", _TESTS + f", {sql_adaptive((ADAPTIVE,))}, {sql_located(cells='alive')}, {sql_pred()}, {PENALTIES}, {CANDIDATES}, {sql_top('cand', 'answer', 'score', _TIES)} SELECT qid, item_id, p_fp, pen_fp, score, rank::INTEGER AS rank FROM answer")
@@ -774,7 +774,7 @@ def adaptive_combined_topk(spark, d):
     """The whole system: local model of the maintained cell, travel penalty, early termination."""
     r, m, q = _ssp(spark, d)
     cells = materialize(pyramid.merge_pass(r, m, q, (ADAPTIVE,)).select("cid"))
-    return travel.topk_lazy(q, V.item_loc(spark, d), engine.predictor(r, m, q, True, cells=cells)).select(*_COLS)
+    return engine.recommend(q, r, m, items=V.item_loc(spark, d), cells=cells, lazy=True).select(*_COLS)
 
 
 def _asking(spark, d):
@@ -930,12 +930,11 @@ def quality(spark, d, view: str, level: int | None, penalty: bool):
     train, held = _split_view(spark, d, view)
     q, train = home_queries(spark, d), materialize(train)
     m = materialize(pyramid.build_complete(train) if level else cf.build_model(cf.item_similarity(train)))
-    if penalty:
-        ans = travel.topk_lazy(q, V.item_loc(spark, d), engine.predictor(train, m, q, bool(level), max_level=level))
-    elif level:
-        ans = cf.topk(pyramid.predict_local(pyramid.locate(q, m.select("cid").distinct(), max_level=level), m, train))
+    if level:
+        p = pyramid.predict_local(pyramid.locate(q, m.select("cid").distinct(), max_level=level), m, train)
     else:
-        ans = cf.topk(cf.predict(m, q.select("qid", "user_id").join(train.select("user_id", "item_id", "rating"), "user_id")))
+        p = cf.predict(m, q.select("qid", "user_id").join(train.select("user_id", "item_id", "rating"), "user_id"))
+    ans = travel.topk_threshold(materialize(travel.penalise(p, q, V.item_loc(spark, d)))) if penalty else cf.topk(p)
     ks = spark.range(1, 11).select(F.col("id").alias("k"))
     return ks.join(_hits(ans, held), F.col("rank") <= F.col("k"), "left").groupBy("k").agg(F.coalesce(F.sum("n"), F.lit(0)).cast("long").alias("hits"))
 
@@ -972,9 +971,10 @@ def _by_level(spark, d, view: str, leaf: int, penalty: bool):
     m = materialize(pyramid.build_complete(train, leaf=leaf))
     cells, out = materialize(m.select("cid").distinct()), None
     for h in range(leaf + 1):  # over the levels
-        ways = [("partition", cf.topk(pyramid.predict_local(pyramid.locate(q, cells, leaf, h), m, train)))]
+        p = materialize(pyramid.predict_local(pyramid.locate(q, cells, leaf, h), m, train))
+        ways = [("partition", cf.topk(p))]
         if penalty:
-            ways.append(("combined", travel.topk_lazy(q, V.item_loc(spark, d), engine.predictor(train, m, q, True, leaf, max_level=h))))
+            ways.append(("combined", travel.topk_threshold(travel.penalise(p, q, V.item_loc(spark, d)))))
         for name, ans in ways:
             n = _hits(ans, held).agg(*[F.coalesce(F.sum(F.when(F.col("rank") <= k, F.col("n"))), F.lit(0)).cast("long").alias(str(k)) for k in (1, 5, 10)])
             n = n.unpivot([], [str(k) for k in (1, 5, 10)], "k", "hits").select(F.lit(name).alias("method"), F.lit(h).alias("level"), F.col("k").cast("int").alias("k"), "hits")

@@ -40,6 +40,8 @@ def test_each_class_gets_its_method(spark, ratings):
     assert rows(recommend(q, local, m, CFG).select(cols)) == rows(pyramid.recommend_partition(q, m, ratings, leaf=2).select(cols))
     own = pyramid.predict_local(pyramid.locate(q, m.select("cid").distinct(), 2), m, ratings)
     assert rows(recommend(q, ratings, m, CFG).select(cols)) == rows(travel.rank_travel(travel.penalise(own, q, items)).select(cols))
+    for r, model in ((far, None), (ratings, m)):  # predictions on demand give the same
+        assert rows(recommend(q, r, model, CFG, lazy=True).select(cols)) == rows(recommend(q, r, model, CFG).select(cols))
     with pytest.raises(ValueError):
         classify(ratings.drop("rating"))
 
