@@ -6,8 +6,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
-def _marked(events: DataFrame, late: str) -> DataFrame:
-    return events.withWatermark("ts", late) if events.isStreaming else events
+def _marked(events: DataFrame, late: str, ts: str = "ts") -> DataFrame:
+    """A stream with its watermark, which needs a time with a zone: one without is taken in the session's."""
+    return events.withColumn(ts, F.col(ts).cast("timestamp")).withWatermark(ts, late) if events.isStreaming else events
 
 
 def tumbling(events: DataFrame, width: str, late: str = "1 hour") -> DataFrame:
@@ -83,7 +84,7 @@ def answer_stream(moves: DataFrame, answers: DataFrame) -> DataFrame:
 
 def deduped(events: DataFrame, late: str = "1 hour", keys: tuple[str, ...] = ("event_id",)) -> DataFrame:
     """Each event once: within the watermark for a stream, over all rows for a table."""
-    return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(list(keys)) if events.isStreaming else events.dropDuplicates(list(keys))
+    return _marked(events, late).dropDuplicatesWithinWatermark(list(keys)) if events.isStreaming else events.dropDuplicates(list(keys))
 
 
 def joined_within(left: DataFrame, right: DataFrame, key: str, seconds: int, late: str = "1 hour") -> DataFrame:
@@ -93,6 +94,6 @@ def joined_within(left: DataFrame, right: DataFrame, key: str, seconds: int, lat
     """
     a = left.select(F.col(key).alias("_k"), F.col("ts").alias("lt"), "left_id")
     b = right.select(key, F.col("ts").alias("rt"), "right_id")
-    a, b = (x.withWatermark(t, late) if x.isStreaming else x for x, t in ((a, "lt"), (b, "rt")))
+    a, b = _marked(a, late, "lt"), _marked(b, late, "rt")
     near = (F.col("_k") == F.col(key)) & (F.col("rt") >= F.col("lt")) & (F.col("rt") <= F.col("lt") + F.expr(f"INTERVAL {seconds} SECOND"))
     return a.join(b, near).select(key, "left_id", "right_id")
