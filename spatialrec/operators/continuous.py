@@ -20,6 +20,19 @@ def moves(spark, sf_dir: str) -> DataFrame:
     return rows.select("user_id", "ts", "event_id", clip(F.col("ux") + F.pmod("k", F.lit(10)) * 6 - 27).alias("x"), clip(F.col("uy") + F.floor(F.col("k") / 10) * 6 - 27).alias("y"))
 
 
+STEP = 8  # units of one step of the walk in x or y
+
+
+def walk(spark, sf_dir: str, step: int = STEP) -> DataFrame:
+    """(user_id, ts, event_id, x, y): a random walk from home, a step of -1, 0 or 1 times `step` each way at every event."""
+    k = F.get_json_object("props", "$.k").cast("int")
+    rows = table(spark, sf_dir, "events").select("user_id", "ts", "event_id", k.alias("k")).join(user_loc(spark, sf_dir).select("user_id", "ux", "uy"), "user_id")
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, 0)
+    clip = lambda c: F.least(F.greatest(c, F.lit(0)), F.lit(1023)).cast("int")
+    dx, dy = (F.pmod("k", F.lit(3)) - 1) * step, (F.pmod(F.floor(F.col("k") / 3), F.lit(3)) - 1) * step
+    return rows.select("user_id", "ts", "event_id", clip(F.col("ux") + F.sum(dx).over(w)).alias("x"), clip(F.col("uy") + F.sum(dy).over(w)).alias("y"))
+
+
 def crossings(moves_: DataFrame, region) -> DataFrame:
     """Moves whose region differs from the user's last one; the first counts as a crossing."""
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")

@@ -116,11 +116,11 @@ def maintain(old: DataFrame, new: DataFrame, model: DataFrame, queries: DataFram
     return pyramid.apply_merge(fresh, gone).unionByName(pyramid.rebuild(ratings, kids, cfg.n, cfg.leaf))
 
 
-def adaptive_cells(ratings: DataFrame, model: DataFrame, queries: DataFrame, ms: tuple[float, ...], cfg: Config = Config(), sample: int | None = None, pool: int = 512) -> DataFrame:
+def adaptive_cells(ratings: DataFrame, model: DataFrame, queries: DataFrame, ms: tuple[float, ...], cfg: Config = Config(), sample: int | None = 32, pool: int = 512) -> DataFrame:
     """(m, cid): the maintained cells of the adaptive pyramid for each tradeoff.
 
-    queries: users with their finest cell; they stand for their cells, all of them, or with `sample` so many
-    diverse ones of each quad, chosen from at most `pool` by a hash.
+    queries: users with their finest cell. `sample` diverse ones stand for each quad, chosen from at most `pool`
+    by a hash, so a test costs the same at any number of users; None: all users of a quad stand for it.
     """
     if sample is None:
         return pyramid.merge_pass(ratings, model, queries, ms, cfg.leaf, cfg.k)
@@ -134,7 +134,7 @@ def adaptive_cells(ratings: DataFrame, model: DataFrame, queries: DataFrame, ms:
     return pyramid.merged_directory(cells, decided, ms, cfg.leaf)
 
 
-def storage_by_tradeoff(ratings: DataFrame, model: DataFrame, queries: DataFrame, ms: tuple[float, ...], cfg: Config = Config(), sample: int | None = None) -> DataFrame:
+def storage_by_tradeoff(ratings: DataFrame, model: DataFrame, queries: DataFrame, ms: tuple[float, ...], cfg: Config = Config(), sample: int | None = 32) -> DataFrame:
     """(m, cells, bytes) after the bottom-up merge pass with each tradeoff."""
     alive = adaptive_cells(ratings, model, queries, ms, cfg, sample)
     sizes = model.groupBy("cid").agg((F.count(F.lit(1)) * cfg.entry_bytes).alias("bytes"))

@@ -61,13 +61,22 @@ def locate(queries: DataFrame, cells: DataFrame, leaf: int = LEAF, max_level: in
     return queries.join(found, "qid")
 
 
-def profiles(queries: DataFrame, ratings: DataFrame) -> DataFrame:
-    """(qid, cid = region, item_id, rating): the user's ratings beside the query's cell."""
-    return queries.select("qid", "user_id", F.col("region").alias("cid")).join(ratings.select("user_id", "item_id", "rating"), "user_id")
+def profiles(queries: DataFrame, ratings: DataFrame, scope: str = "global", leaf: int = LEAF) -> DataFrame:
+    """(qid, cid = region, item_id, rating): the user's ratings beside the query's cell.
+
+    scope='cell': only ratings given inside the region count, for users who rate at several places.
+    """
+    asked = queries.select("qid", "user_id", F.col("region").alias("cid"))
+    if scope == "global":
+        return asked.join(ratings.select("user_id", "item_id", "rating"), "user_id")
+    if scope != "cell":
+        raise ValueError(scope)
+    mine = with_leaf(ratings, leaf).select("user_id", "item_id", "rating", F.explode(ancestors("cid", leaf)).alias("cid"))
+    return asked.join(mine, ["user_id", "cid"]).select("user_id", "qid", "cid", "item_id", "rating")
 
 
-def predict_local(queries: DataFrame, model: DataFrame, ratings: DataFrame) -> DataFrame:
-    return predict(model, profiles(queries, ratings), ("cid",))
+def predict_local(queries: DataFrame, model: DataFrame, ratings: DataFrame, scope: str = "global", leaf: int = LEAF) -> DataFrame:
+    return predict(model, profiles(queries, ratings, scope, leaf), ("cid",))
 
 
 def recommend_partition(queries: DataFrame, model: DataFrame, ratings: DataFrame, k: int = 10, leaf: int = LEAF, max_level: int | None = None) -> DataFrame:

@@ -416,7 +416,7 @@ def merge_pass(spark, d):
 
 @query("adaptive_storage", _TESTS + f", {sql_adaptive()} SELECT m, count(*) AS cells, sum(entries)::BIGINT * 16 AS bytes FROM alive JOIN size USING (cid) GROUP BY m")
 def adaptive_storage(spark, d):
-    return engine.storage_by_tradeoff(*_ssp(spark, d), MS)
+    return engine.storage_by_tradeoff(*_ssp(spark, d), MS, sample=None)
 
 
 _REGIONS = """path AS (SELECT qid, user_id, cid >> (2 * s) AS c FROM q, range(0, 5) t(s)), region AS (SELECT m, qid, user_id, max(c) AS region FROM path JOIN alive ON alive.cid = c GROUP BY ALL),
@@ -446,7 +446,24 @@ _MULTI = f"WITH {sql_model('multip')}, {HOME}, {LOSSES}, {sql_adaptive((0.0, 0.3
 def adaptive_storage_multi(spark, d):
     """Ratings of one user at several places: co-ratings across children exist only in the parent."""
     r = materialize(V.ratings_ss(spark, d, planted=True, multi=True))
-    return engine.storage_by_tradeoff(r, materialize(pyramid.build_complete(r)), home_queries(spark, d), (0.0, 0.3, 0.55, 1.0))
+    return engine.storage_by_tradeoff(r, materialize(pyramid.build_complete(r)), home_queries(spark, d), (0.0, 0.3, 0.55, 1.0), sample=None)
+
+
+_CELL_SCOPE = f"""WITH {sql_model('multip')}, {HOME}, {sql_located()},
+mine AS (SELECT user_id, item_id, rating, unnest({_cells()}) AS cid FROM r),
+pred AS (SELECT qid, m.item_id, floor(sum(sim_fp * rating)::BIGINT / sum(abs(sim_fp))::BIGINT * 1000000 + 0.5)::BIGINT AS p_fp, count(*) AS support
+  FROM located l JOIN mine ON mine.user_id = l.user_id AND mine.cid = l.region JOIN model m ON m.cid = l.region AND m.nbr = mine.item_id
+  WHERE NOT EXISTS (SELECT 1 FROM mine z WHERE z.user_id = l.user_id AND z.cid = l.region AND z.item_id = m.item_id) GROUP BY qid, m.item_id HAVING sum(abs(sim_fp)) > 0), {sql_top()}
+SELECT qid, item_id, p_fp, support, rank::INTEGER AS rank FROM answer"""
+
+
+@query("partition_topk_cell_scope", _CELL_SCOPE)
+def partition_topk_cell_scope(spark, d):
+    """Users who rate at several places are known in a cell by what they rated there."""
+    r = materialize(V.ratings_ss(spark, d, planted=True, multi=True))
+    m = materialize(pyramid.build_complete(r))
+    found = pyramid.locate(home_queries(spark, d), m.select("cid").distinct())
+    return cf.topk(pyramid.predict_local(found, m, r, "cell"))
 
 
 @query("adaptive_diverse_storage")
@@ -554,11 +571,15 @@ def partial_merge_gain(spark, d):
     return pyramid.partial_gain(cand, cells, pyramid.speculative_merge(r, cand, 2))
 
 
-@query("maint_cost_model", f"""WITH {V.sql_views('ssp')}, c AS (SELECT item_id, unnest({_cells()}) AS cid, unnest(range(0, 5))::INTEGER AS level FROM r), d AS (SELECT cid, level, count(DISTINCT item_id) AS n_items FROM c GROUP BY ALL)
-SELECT cid, level, 10000.0::DOUBLE * 10000 / 500 / pow(4, level) AS rebuild, 32 * (40.0::DOUBLE * n_items / pow(4, level) + 10) AS merge_check, 4 * 5000.0::DOUBLE * 5000 / (pow(4, level) * 4 * 500) + 32 * (40.0::DOUBLE * n_items / pow(4, level) + 10) AS split_check FROM d""")
+@query("maint_cost_model", f"""WITH {V.sql_views('ssp')}, c AS (SELECT item_id, unnest({_cells()}) AS cid, unnest(range(0, 5))::INTEGER AS level FROM r), d AS (SELECT cid, level, count(DISTINCT item_id) AS n_items FROM c GROUP BY ALL),
+n AS (SELECT count(*)::DOUBLE AS r, count(DISTINCT user_id)::DOUBLE AS u FROM r)
+SELECT cid, level, n.r * n.r / n.u / pow(4, level) AS rebuild, 32 * (40.0::DOUBLE * n_items / pow(4, level) + 10) AS merge_check, 4 * (0.5 * n.r) * (0.5 * n.r) / (pow(4, level) * 4 * n.u) + 32 * (40.0::DOUBLE * n_items / pow(4, level) + 10) AS split_check FROM d, n""")
 def maint_cost_model(spark, d):
-    cells = pyramid.by_cell(V.ratings_ss(spark, d, planted=True)).groupBy("cid").agg(F.count_distinct("item_id").alias("n_items"))
-    return pyramid.maintenance_cost(cells.withColumn("level", C.level_of("cid")), 10_000, 500)
+    """Modelled counts from the ratings and users that there are."""
+    r = materialize(V.ratings_ss(spark, d, planted=True))
+    n = r.agg(F.count(F.lit(1)).alias("r"), F.count_distinct("user_id").alias("u")).first()
+    cells = pyramid.by_cell(r).groupBy("cid").agg(F.count_distinct("item_id").alias("n_items"))
+    return pyramid.maintenance_cost(cells.withColumn("level", C.level_of("cid")), n["r"], n["u"])
 
 
 @query("user_cosine_distance", f"""WITH {V.sql_views('ssp')}, {HOME}, pool AS (SELECT user_id, cid >> 4 AS p, row_number() OVER (PARTITION BY cid >> 4 ORDER BY (user_id * 2654435761) % 4294967296, user_id) AS k FROM q QUALIFY k <= 512),
@@ -869,7 +890,10 @@ def cont_updates_adaptive(spark, d):
 
 
 MILES = (1, 5, 10, 20, 30, 100, 1000)
-_CONT = f"""{_MOVES}, stepped AS (SELECT *, coalesce(floor(sqrt((x - px)::DOUBLE * (x - px) + (y - py)::DOUBLE * (y - py)) * 1000 + 0.5)::BIGINT, 0) AS step
+_WALK = f"""mv0 AS (SELECT user_id, ts, event_id, json_extract_string(props, '$.k')::INTEGER AS k FROM events),
+sums_ AS (SELECT user_id, ts, event_id, sum((k % 3 - 1) * {continuous.STEP}) OVER w AS sx, sum((k // 3 % 3 - 1) * {continuous.STEP}) OVER w AS sy FROM mv0 WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING)),
+moves AS (SELECT user_id, ts, event_id, least(greatest(ux + sx, 0), 1023)::INTEGER AS x, least(greatest(uy + sy, 0), 1023)::INTEGER AS y FROM sums_ JOIN user_loc USING (user_id))"""
+_CONT = f"""{_WALK}, stepped AS (SELECT *, coalesce(floor(sqrt((x - px)::DOUBLE * (x - px) + (y - py)::DOUBLE * (y - py)) * 1000 + 0.5)::BIGINT, 0) AS step
   FROM (SELECT *, lag(x) OVER w AS px, lag(y) OVER w AS py FROM moves WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id))),
 walked AS (SELECT *, sum(step) OVER (PARTITION BY user_id ORDER BY ts, event_id)::BIGINT AS far, {V.sql_cell('x', 'y', 4)} AS leaf FROM stepped),
 lowest(method, leaf, region) AS (SELECT 'plain', leaf, 1::BIGINT FROM (SELECT DISTINCT leaf FROM walked)
@@ -882,9 +906,9 @@ SELECT method, miles::INTEGER AS miles, count(*) FILTER (WHERE far <= miles * 10
 
 @query("continuous_work", _TESTS + f", {sql_adaptive((ADAPTIVE,))}, {_CONT}")
 def continuous_work(spark, d):
-    """How often each method answers again while users walk so many miles: boundaries are cells, maintained cells or grid cells."""
+    """How often each method answers again while users walk at random for so many miles: boundaries are cells, maintained cells or grid cells."""
     r, m, q = _ssp(spark, d)
-    mv = materialize(continuous.walked(continuous.moves(spark, d)))
+    mv = materialize(continuous.walked(continuous.walk(spark, d)))
     cells = {"plain": m.where("cid = 1").select("cid").distinct(), "complete": m.select("cid").distinct(), "adaptive": materialize(pyramid.merge_pass(r, m, q, (ADAPTIVE,)).select("cid"))}
     seen = [continuous.climbed(mv, c).withColumn("method", F.lit(name)) for name, c in cells.items()]
     seen.append(mv.withColumn("region", continuous.grid_region()).withColumn("method", F.lit("travel")))

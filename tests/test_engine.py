@@ -81,7 +81,7 @@ def test_storage_grows_and_loss_falls_with_the_tradeoff(spark):
 
 def test_extremes_answer_as_root_and_complete(spark, ratings):
     q, m = queries(spark, 2), pyramid.build_complete(ratings, leaf=2).cache()
-    alive = adaptive_cells(ratings, m, q, (0.0, 1.0), CFG)
+    alive = adaptive_cells(ratings, m, q, (0.0, 1.0), CFG, sample=None)
     got = answers_by_tradeoff(ratings, m, q, alive, CFG).cache()
     cols = ["qid", "item_id", "rank"]
     for t, top in ((0.0, 0), (1.0, 2)):
@@ -93,7 +93,7 @@ def test_diverse_sample_decides_like_its_users(spark, ratings):
     q, m = queries(spark, 2), pyramid.build_complete(ratings, leaf=2).cache()
     ms = (0.0, 0.5, 0.55, 0.6, 1.0)
     raters = q.join(ratings.select("user_id").distinct(), "user_id", "left_semi")
-    assert rows(adaptive_cells(ratings, m, q, ms, CFG, sample=10_000, pool=10_000)) == rows(adaptive_cells(ratings, m, raters, ms, CFG))
+    assert rows(adaptive_cells(ratings, m, q, ms, CFG, sample=10_000, pool=10_000)) == rows(adaptive_cells(ratings, m, raters, ms, CFG, sample=None))
     few = adaptive_cells(ratings, m, q, ms, CFG, sample=3)
     assert {r[1] for r in rows(few.where("m = 0"))} == {1} and few.where("m = 1").count() == m.select("cid").distinct().count()
 

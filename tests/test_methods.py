@@ -251,3 +251,12 @@ def test_a_cluster_must_name_its_folder(spark):
 
 def test_every_oracle_has_a_query():
     assert set(registry.ORACLES) <= set(registry.QUERIES) and registry.FLAGSHIP in registry.QUERIES
+
+
+def test_scans_read_the_columns_they_need(spark):
+    mode = spark._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted")
+    told = lambda df: df._jdf.queryExecution().explainString(mode)
+    read = [x for x in told(views.ratings_ss(spark, SF)).split("\n") if x.startswith("ReadSchema") and "l_suppkey" in x]
+    assert read and all(x.count(":") == 1 + 3 for x in read), read  # the key, the supplier and the quantity
+    near = told(views.table(spark, SF, "customer").where("c_custkey < 5").select("c_name"))
+    assert "LessThan(c_custkey,5)" in near and "ReadSchema: struct<c_custkey:bigint,c_name:string>" in near
