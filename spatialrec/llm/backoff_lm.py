@@ -166,7 +166,7 @@ def grams_of(table: pa.Table, n: int, folds: int, order: int) -> Grams:
 
 
 def _tally(keys: np.ndarray, weight: np.ndarray):
-    order = np.argsort(keys, kind="stable")
+    order = np.argsort(keys)
     keys, weight = keys[order], weight[order]
     begin = np.flatnonzero(_firsts(keys))
     return keys[begin], (np.add.reduceat(weight, begin) if len(begin) else weight).astype(np.int64)
@@ -210,14 +210,14 @@ def _tell(table: pa.Table, orders: tuple[int, ...]) -> pa.Table:
         rows = _rows(table, kind)
         if not rows:
             continue
-        keys = np.concatenate([r[1] for r in rows])
-        known, total = _tally(keys, np.concatenate([r[2] for r in rows]))
-        holders = _tally(keys, np.ones(len(keys), np.int64))[1]
-        for block, own, _ in rows:
-            at = np.searchsorted(known, own)
-            more = holders[at] > 1  # else the block has the whole count; it knows the order in which it asked
+        known, own = _index(np.concatenate([r[1] for r in rows]))
+        total = np.bincount(own, np.concatenate([r[2] for r in rows]), len(known)).astype(np.int64)  # exact below 2**53
+        holders, at = np.bincount(own, minlength=len(known)), 0
+        for block, keys, _ in rows:
+            mine = own[at : (at := at + len(keys))]
+            more = holders[mine] > 1  # else the block has the whole count; it knows the order in which it asked
             if more.any():
-                out.append((block, bucket, kind, put(np.packbits(more), total[at[more]])))
+                out.append((block, bucket, kind, put(np.packbits(more), total[mine[more]])))
     return _table(out, _ANSWER)
 
 
