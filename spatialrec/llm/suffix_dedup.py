@@ -11,8 +11,9 @@ share can matter, about one byte in thirteen is an anchor, and no window is miss
    anchors by a mergesort whose comparisons are binary searches on prefix polynomial
    hashes, checks the neighbours' bytes (a collision falls back to the bytes themselves)
    and finds the least document of each window;
-3. blocks mark and remove. Anchors in many documents (`hot`) are asked for by
-   window instead of by anchor, so no bucket holds a hot anchor's contexts alone.
+3. blocks mark and remove. Anchors in more than `hot` documents are asked for by
+   window instead of by anchor, so a bucket holds at most `hot` contexts of an anchor (some 2.5 MB); windows
+   take far more bytes, so only anchors that need it go that way.
 
 Cases: a null text is empty; documents shorter than `length` lose nothing; rows with
 equal doc_id never remove each other's bytes; a null doc_id counts as the smallest id
@@ -454,7 +455,7 @@ def _table(rows: list[tuple], schema: pa.Schema) -> pa.Table:
     return pa.table([pa.array(list(c), f.type) for c, f in zip(cols, schema)], schema=schema)
 
 
-def remove_repeats(docs: DataFrame, length: int = 50, block_bytes: int = 4_000_000, hot: int = 4096, n_blocks: int | None = None, with_kept: bool = False, direct: int = DIRECT) -> DataFrame:
+def remove_repeats(docs: DataFrame, length: int = 50, block_bytes: int = 4_000_000, hot: int = 32_768, n_blocks: int | None = None, with_kept: bool = False, direct: int = DIRECT) -> DataFrame:
     """One row per document: digest columns, and `kept` (the bytes that stay) if with_kept."""
     if length < 4:
         raise ValueError("length: 4 or more")
