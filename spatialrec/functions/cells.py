@@ -77,3 +77,17 @@ def cell_bounds(cid, level: int) -> tuple[Column, Column, Column]:
     code = _col(cid) - (1 << (2 * level))
     side = 1 << (BITS - level)
     return _squeeze(code) * side, _squeeze(F.shiftright(code, 1)) * side, F.lit(side).cast("long")
+
+
+def equi_depth(places, level: int, x: str = "ux", y: str = "uy", accuracy: int = 1_000_000):
+    """places with (cx, cy) of 4**level cells of about equal counts: the alternative that follows the data.
+
+    Columns are cut at the quantiles of x, and each column at its own quantiles of y. Such cells cover only the
+    data that they were cut from and move when it grows, which is why the pyramid has cells of equal size.
+    """
+    parts = [i / 2**level for i in range(1, 2**level)]
+    cut = lambda c: F.percentile_approx(c, parts, accuracy)
+    place = lambda edges, c: F.size(F.filter(edges, lambda v: v < F.col(c)))
+    columns = places.crossJoin(F.broadcast(places.agg(cut(x).alias("_x")))).withColumn("cx", place("_x", x)).drop("_x")  # one row of edges
+    rows = columns.groupBy("cx").agg(cut(y).alias("_y"))
+    return columns.join(F.broadcast(rows), "cx").withColumn("cy", place("_y", y)).drop("_y")  # one row for each column

@@ -238,6 +238,13 @@ def cell_census(spark, d):
     return leaf.groupBy(C.level_of("cid").alias("level"), "cid").agg(F.count(F.lit(1)).alias("users"))
 
 
+@query("cell_equi_depth", f"""WITH {V.sql_views()}, xe AS (SELECT quantile_disc(ux, [{', '.join(str(i / 8) for i in range(1, 8))}]) AS e FROM user_loc), c AS (SELECT ux, uy, len(list_filter(e, lambda v: v < ux))::INTEGER AS cx FROM user_loc, xe),
+ye AS (SELECT cx, quantile_disc(uy, [{', '.join(str(i / 8) for i in range(1, 8))}]) AS e FROM c GROUP BY cx) SELECT cx, len(list_filter(e, lambda v: v < uy))::INTEGER AS cy, count(*) AS users FROM c JOIN ye USING (cx) GROUP BY ALL""")
+def cell_equi_depth(spark, d):
+    """Cells cut at quantiles, in place of equal ones: the ablation."""
+    return C.equi_depth(V.user_loc(spark, d), 3).groupBy("cx", "cy").agg(F.count(F.lit(1)).alias("users"))
+
+
 @query("cell_rollup", f"WITH {V.sql_views()}, c AS (SELECT rating, unnest({_cells()}) AS cid FROM r) SELECT cid, count(*) AS n, sum(rating)::BIGINT AS total FROM c GROUP BY ALL")
 def cell_rollup(spark, d):
     return pyramid.by_cell(V.ratings_ss(spark, d)).groupBy("cid").agg(F.count(F.lit(1)).alias("n"), F.sum("rating").alias("total"))
