@@ -267,3 +267,26 @@ def test_equal_depth_cells_are_even(spark):
     even = [r["count"] for r in cells.equi_depth(u, 2).groupBy("cx", "cy").count().collect()]
     equal = [r["count"] for r in u.groupBy(cells.cell_id("ux", "uy", 2)).count().collect()]
     assert len(even) == 16 and max(even) - min(even) < max(equal) - min(equal) and max(even) < 1.5 * sum(even) / 16
+
+
+def test_a_popular_item_is_split_by_the_runtime_plan(spark):
+    """A third of all ratings belong to one item: the join of profiles and lists is split at run time."""
+    how = {
+        "spark.sql.autoBroadcastJoinThreshold": "-1", "spark.sql.adaptive.autoBroadcastJoinThreshold": "-1", "spark.sql.shuffle.partitions": "8", "spark.sql.adaptive.skewJoin.skewedPartitionFactor": "2",
+        "spark.sql.adaptive.skewJoin.skewedPartitionThresholdInBytes": "20000", "spark.sql.adaptive.advisoryPartitionSizeInBytes": "20000", "spark.sql.adaptive.coalescePartitions.enabled": "false",
+    }
+    r = spark.range(0, 60_000, 1, 8).select(F.col("id").alias("qid"), F.when(F.col("id") % 3 == 0, 7).otherwise(F.col("id") % 997).cast("long").alias("item_id"), (1 + F.col("id") % 5).cast("int").alias("rating"))
+    m = spark.range(2000).select((1000 + F.col("id")).alias("item_id"), F.when(F.col("id") % 2 == 0, 7).otherwise(F.col("id") % 997).cast("long").alias("nbr"), F.lit(500_000).cast("long").alias("sim_fp"))
+    m = m.where("nbr <> 7 OR item_id < 1020")
+    old = {k: spark.conf.get(k, None) for k in how}
+    try:
+        for k, v in how.items():
+            spark.conf.set(k, v)
+        got = cf.predict(m, r)
+        n = got.agg(F.count(F.lit(1)), F.sum("p_fp"))
+        total = n.collect()[0]
+        assert "skew=true" in n._jdf.queryExecution().executedPlan().toString()
+    finally:
+        for k, v in old.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+    assert tuple(cf.predict(m, r).agg(F.count(F.lit(1)), F.sum("p_fp")).collect()[0]) == tuple(total)
