@@ -56,23 +56,23 @@ def recommend(queries: DataFrame, ratings: DataFrame, model: DataFrame | None =
     apart from the ratings. cells: the maintained cells of an adaptive pyramid.
 
     With a penalty a batch of queries goes through the items that their ratings' lists hold, which are as many at any number
-    of items; the bound then drops those too far away. lazy: predictions on demand for the items within reach,
-    nearest first, for few queries among few items.
+    of items, and each task keeps the k best of a query before they are exchanged. lazy: early termination with predictions
+    on demand for the items within reach, nearest first, for few queries among few items.
     """
     at_user, at_item = classify(ratings)
     if model is None:
         model = pyramid.build_complete(ratings, cfg.n, cfg.leaf) if at_user else cf.build_model(cf.item_similarity(ratings), cfg.n)
     if at_item:
         items = ratings.select("item_id", "ix", "iy").distinct() if items is None else items
-        most = travel.ceiling(ratings, cfg.max_rating)
         if lazy:
+            most = travel.ceiling(ratings, cfg.max_rating)
             return travel.topk_lazy(queries, items, predictor(ratings, model, queries, at_user, cfg.leaf, cells), cfg.k, max_rating=most)
     if at_user:
         found = pyramid.locate(queries, model.select("cid").distinct() if cells is None else cells.select("cid"), cfg.leaf)
         scored = pyramid.predict_local(found, model, ratings)
     else:
         scored = cf.predict(model, queries.select("qid", "user_id").join(ratings.select("user_id", "item_id", "rating"), "user_id"))
-    return travel.topk_threshold(materialize(travel.penalise(scored, queries, items)), cfg.k, max_rating=most) if at_item else cf.topk(scored, cfg.k)
+    return travel.rank_travel(travel.penalise(scored, queries, items), cfg.k) if at_item else cf.topk(scored, cfg.k)
 
 
 def _merges(ratings: DataFrame, model: DataFrame, queries: DataFrame, plan: DataFrame, cfg: Config) -> DataFrame:

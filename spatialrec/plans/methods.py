@@ -965,7 +965,7 @@ def quality(spark, d, view: str, level: int | None, penalty: bool):
         p = pyramid.predict_local(pyramid.locate(q, m.select("cid").distinct(), max_level=level), m, train)
     else:
         p = cf.predict(m, q.select("qid", "user_id").join(train.select("user_id", "item_id", "rating"), "user_id"))
-    ans = travel.topk_threshold(materialize(travel.penalise(p, q, V.item_loc(spark, d)))) if penalty else cf.topk(p)
+    ans = travel.rank_travel(travel.penalise(p, q, V.item_loc(spark, d))) if penalty else cf.topk(p)
     ks = spark.range(1, 11).select(F.col("id").alias("k"))
     return ks.join(_hits(ans, held), F.col("rank") <= F.col("k"), "left").groupBy("k").agg(F.coalesce(F.sum("n"), F.lit(0)).cast("long").alias("hits"))
 
@@ -1005,7 +1005,7 @@ def _by_level(spark, d, view: str, leaf: int, penalty: bool):
         p = materialize(pyramid.predict_local(pyramid.locate(q, cells, leaf, h), m, train))
         ways = [("partition", cf.topk(p))]
         if penalty:
-            ways.append(("combined", travel.topk_threshold(travel.penalise(p, q, V.item_loc(spark, d)))))
+            ways.append(("combined", travel.rank_travel(travel.penalise(p, q, V.item_loc(spark, d)))))
         for name, ans in ways:
             n = _hits(ans, held).agg(*[F.coalesce(F.sum(F.when(F.col("rank") <= k, F.col("n"))), F.lit(0)).cast("long").alias(str(k)) for k in (1, 5, 10)])
             n = n.unpivot([], [str(k) for k in (1, 5, 10)], "k", "hits").select(F.lit(name).alias("method"), F.lit(h).alias("level"), F.col("k").cast("int").alias("k"), "hits")
