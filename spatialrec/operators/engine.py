@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.cells import ancestors, level_of
@@ -35,6 +35,22 @@ def classify(ratings: DataFrame) -> tuple[bool, bool]:
     return {"ux", "uy"} <= names, {"ix", "iy"} <= names
 
 
+@dataclass(frozen=True)
+class Lists:
+    """A predictor from the lists of neighbours: of given pairs, or of the items that a condition on their distance lets through."""
+
+    model: DataFrame
+    profiles: DataFrame
+    keys: tuple[str, ...]
+
+    def __call__(self, pairs: DataFrame) -> DataFrame:
+        return cf.predict_pairs(self.model, pairs, self.profiles, self.keys)
+
+    def within(self, asks: DataFrame, items: DataFrame, keep: Column) -> DataFrame:
+        found = cf.predict_where(self.model, self.profiles, self.keys, asks, items, keep)
+        return found.select("qid", "item_id", "p_fp", "support", travel.travel_penalty(F.col("d")).alias("pen_fp"))
+
+
 def predictor(ratings: DataFrame, model: DataFrame, queries: DataFrame, local: bool, leaf: int = LEAF, cells: DataFrame | None = None, max_level: int | None = None) -> travel.Predictor:
     """Predictions on demand: from the model of each query's cell (or the global one) and its user's ratings.
 
@@ -45,7 +61,7 @@ def predictor(ratings: DataFrame, model: DataFrame, queries: DataFrame, local: b
         profiles, keys = materialize(pyramid.profiles(found, ratings)), ("cid",)
     else:
         profiles, keys = materialize(queries.select("qid", "user_id").join(ratings.select("user_id", "item_id", "rating"), "user_id")), ()
-    return lambda pairs: cf.predict_pairs(model, pairs, profiles, keys)
+    return Lists(model, profiles, keys)
 
 
 def recommend(queries: DataFrame, ratings: DataFrame, model: DataFrame | None = None, cfg: Config = Config(), items: DataFrame | None = None, cells: DataFrame | None = None, lazy: bool = False) -> DataFrame:
