@@ -81,3 +81,42 @@ def register_recommend(spark: SparkSession, model, ratings, leaf: int = 4) -> No
                 yield rank + 1, t, -score
 
     spark.udtf.register("recommend", Recommend)
+
+
+def register_recommend_in(spark: SparkSession) -> None:
+    """The table function recommend_in(TABLE(rows) PARTITION BY (region), k): (user_id, rank, item_id, p_fp), at any size.
+
+    rows: (region, user_id, item_id, nbr, v). Entries of the region's model have no user and v is the similarity; ratings of
+    the users who ask there have no nbr and v is the rating. A task holds the rows of one region, never the whole snapshot.
+    """
+
+    @udtf(returnType="user_id bigint, rank int, item_id bigint, p_fp bigint")
+    class RecommendIn:
+        """Keeps a region's model and profiles, and ranks the predictions of each of its users at the end."""
+
+        def __init__(self):
+            self.lists, self.own, self.k = {}, {}, 0
+
+        def eval(self, row, k: int):
+            self.k = k
+            if row["user_id"] is None:
+                self.lists.setdefault(row["nbr"], []).append((row["item_id"], row["v"]))
+            else:
+                self.own.setdefault(row["user_id"], {})[row["item_id"]] = row["v"]
+
+        def terminate(self):
+            import math
+
+            for user, own in self.own.items():
+                num: dict = {}
+                den: dict = {}
+                for n, rate in own.items():
+                    for t, s in self.lists.get(n, ()):
+                        if t not in own:
+                            num[t] = num.get(t, 0) + s * rate
+                            den[t] = den.get(t, 0) + abs(s)
+                best = sorted(((-math.floor(num[t] / den[t] * 1_000_000 + 0.5), t) for t in num if den[t] > 0))[: self.k]
+                for rank, (score, t) in enumerate(best):
+                    yield user, rank + 1, t, -score
+
+    spark.udtf.register("recommend_in", RecommendIn)
