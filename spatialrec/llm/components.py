@@ -1,17 +1,42 @@
-"""Connected components of an edge table by alternating star contractions.
+"""Connected components of an edge table: in one task up to `FEW` edges, by alternating star contractions beyond.
 
-A node with very many neighbours is dealt over `SALTS` tasks: the least neighbour is found for each
+The contractions take some ten exchanges a round, which for few edges is nothing but small files: a file and
+its index for each task of each exchange. In the contractions a node with very many neighbours is dealt over `SALTS` tasks: the least neighbour is found for each
 (node, salt) first, then over the few salts of a node, and goes back to the edges by (node, salt).
 """
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.store import materialize as checkpointed
 
 SALTS = 64
+FEW = 1 << 19  # edges that one task solves: some 8 MB, and a few arrays of that size
+
+
+def least_members(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(node, root) of edges in memory: roots hook onto lesser ones next to them, so their number halves a round."""
+    node, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+    a, b, root = at[: len(a)], at[len(a) :], np.arange(len(node))
+    while len(a):
+        x, y = root[a], root[b]
+        open_ = x != y
+        a, b, x, y = a[open_], b[open_], x[open_], y[open_]
+        np.minimum.at(root, np.maximum(x, y), np.minimum(x, y))
+        while (root[root] != root).any():
+            root = root[root]
+    return node, node[root]
+
+
+def _solve(batches):
+    ends = [(b.column(0).to_numpy(), b.column(1).to_numpy()) for b in batches]
+    if ends:
+        node, root = least_members(*map(np.concatenate, zip(*ends)))
+        yield pa.RecordBatch.from_arrays([pa.array(node), pa.array(root)], ["node", "root"])
 
 
 def _both(edges: DataFrame) -> DataFrame:
@@ -35,12 +60,14 @@ def _star(edges: DataFrame, large: bool) -> DataFrame:
     return out.where("a <> b").distinct()
 
 
-def components(edges: DataFrame, rounds: int = 200) -> DataFrame:
+def components(edges: DataFrame, rounds: int = 200, few: int = FEW) -> DataFrame:
     """(node, root): root is the least node of the component; only nodes with an edge.
 
     The rounds needed grow with the logarithm of the longest path; without an end by `rounds` this raises.
     """
     now = checkpointed(edges.select(F.least("a", "b").alias("b"), F.greatest("a", "b").alias("a")).where("a <> b").distinct())
+    if now.count() <= few:
+        return now.coalesce(1).mapInArrow(_solve, "node long, root long")
     mark = None
     for _ in range(rounds):
         now = checkpointed(_star(_star(now, True), False))

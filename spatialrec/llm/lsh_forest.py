@@ -310,17 +310,20 @@ def _pairs_within(rows: list, threshold: float, cross: bool):
     col, own = col[many], own[many]
     col = np.unique(col, return_inverse=True)[1] if len(col) else col
     common = np.zeros((m, m), np.float32)
-    width = max(64, 8_000_000 // max(m, 1))
+    width = max(64, 2_000_000 // max(m, 1))
     for lo in range(0, int(col.max()) + 1 if len(col) else 0, width):
         pick = (col >= lo) & (col < lo + width)
         x = np.zeros((m, min(width, int(col.max()) + 1 - lo)), np.float32)
         x[own[pick], col[pick] - lo] = 1
         common += x @ x.T
-    both = size[:, None] + size[None, :] - common
-    like = common >= threshold * both - 1e-6
-    np.fill_diagonal(like, False)
-    if cross:
-        like &= side[:, None] != side[None, :]
+    like, links = np.zeros((m, m), bool), np.zeros(m, weight.dtype)
+    for lo in range(0, m, 256):  # in strips, so that nothing but `common` and `like` is as wide as the block pair
+        part = common[lo : lo + 256]
+        like[lo : lo + 256] = part >= threshold * (size[lo : lo + 256, None] + size[None, :] - part) - 1e-6
+        if cross:
+            like[lo : lo + 256] &= side[lo : lo + 256, None] != side[None, :]
+        like[np.arange(lo, min(lo + 256, m)), np.arange(lo, min(lo + 256, m))] = False
+        links[lo : lo + 256] = like[lo : lo + 256] @ weight
     root, todo = np.arange(m), np.ones(m, bool)
     for s in range(m):  # components of the links, breadth first
         if todo[s]:
@@ -328,7 +331,7 @@ def _pairs_within(rows: list, threshold: float, cross: bool):
             while len(front):
                 front = np.flatnonzero(like[front].any(axis=0) & todo)
                 todo[front], root[front] = False, s
-    return ids, like @ weight, ids[root]
+    return ids, links, ids[root]
 
 
 def _verify(docs: DataFrame, members: DataFrame, threshold: float, block: int) -> DataFrame:

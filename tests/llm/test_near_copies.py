@@ -94,3 +94,12 @@ def test_components_with_a_hub_and_a_long_path(spark):
     edges = [(0, i) for i in range(1, 3000)] + [(10_000 + i, 10_001 + i) for i in range(500)] + [(5, 20_000), (20_000, 20_001)]
     got = {r.node: r.root for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}
     assert got[20_001] == 0 and got[2_999] == 0 and got[10_500] == 10_000 and len(got) == 3000 + 501 + 2
+
+
+def test_components_of_few_edges_take_one_task_and_agree_with_the_contractions(spark):
+    rng = random.Random(5)
+    edges = spark.createDataFrame([(rng.randrange(4000), rng.randrange(4000)) for _ in range(2500)] + [(5000 + i, 5001 + i) for i in range(300)], "a long, b long")
+    few, many = components(edges), components(edges, few=0)
+    assert "Exchange" not in few._jdf.queryExecution().executedPlan().toString()
+    assert {(r.node, r.root) for r in few.collect()} == {(r.node, r.root) for r in many.collect()}
+    assert components(edges.limit(0)).count() == 0
