@@ -27,6 +27,7 @@ def alone(monkeypatch):
 
 CHANGED = [
     "adaptive_locality_loss",
+    "adaptive_storage",
 ]
 
 
