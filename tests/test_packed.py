@@ -28,6 +28,7 @@ def alone(monkeypatch):
 CHANGED = [
     "adaptive_locality_loss",
     "adaptive_storage",
+    "locality_loss",
 ]
 
 
