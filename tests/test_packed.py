@@ -29,6 +29,7 @@ CHANGED = [
     "adaptive_locality_loss",
     "adaptive_storage",
     "locality_loss",
+    "merge_decisions",
 ]
 
 
