@@ -30,6 +30,7 @@ CHANGED = [
     "adaptive_storage",
     "locality_loss",
     "merge_decisions",
+    "merge_pass",
 ]
 
 
