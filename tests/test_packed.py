@@ -31,6 +31,7 @@ CHANGED = [
     "locality_loss",
     "merge_decisions",
     "merge_pass",
+    "storage_growth",
 ]
 
 
