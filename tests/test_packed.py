@@ -32,6 +32,7 @@ CHANGED = [
     "merge_decisions",
     "merge_pass",
     "storage_growth",
+    "quality_hits_natural_partition",
 ]
 
 
