@@ -33,6 +33,7 @@ CHANGED = [
     "merge_pass",
     "storage_growth",
     "quality_hits_natural_partition",
+    "quality_by_level_movies",
 ]
 
 
