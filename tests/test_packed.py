@@ -34,6 +34,7 @@ CHANGED = [
     "storage_growth",
     "quality_hits_natural_partition",
     "quality_by_level_movies",
+    "quality_by_level",
 ]
 
 
@@ -43,7 +44,7 @@ def test_packed_equals_sql(spark, alone, name):
     same(registry.QUERIES[name](spark, SF), oracle(name, TABLES))
 
 
-@pytest.mark.parametrize("name", ["merge_pass", "adaptive_locality_loss"])
+@pytest.mark.parametrize("name", ["merge_pass", "quality_by_level"])
 def test_more_ratings_than_are_packed(spark, monkeypatch, name):
     monkeypatch.setattr(packed, "PACKED", 10)
     same(registry.QUERIES[name](spark, SF), oracle(name, TABLES))
