@@ -35,6 +35,7 @@ CHANGED = [
     "quality_hits_natural_partition",
     "quality_by_level_movies",
     "quality_by_level",
+    "adaptive_topk",
 ]
 
 
