@@ -36,6 +36,7 @@ CHANGED = [
     "quality_by_level_movies",
     "quality_by_level",
     "adaptive_topk",
+    "pyramid_pair_rollup",
 ]
 
 
