@@ -37,6 +37,7 @@ CHANGED = [
     "quality_by_level",
     "adaptive_topk",
     "pyramid_pair_rollup",
+    "adaptive_storage_multi",
 ]
 
 
