@@ -38,6 +38,7 @@ CHANGED = [
     "adaptive_topk",
     "pyramid_pair_rollup",
     "adaptive_storage_multi",
+    "cont_updates_adaptive",
 ]
 
 
