@@ -75,6 +75,25 @@ def grid_region(side: int = 8, size: int = 1024):
     return F.floor(F.col("y") / step) * side + F.floor(F.col("x") / step)
 
 
+def answered_again(walked_: DataFrame, cells: dict[str, set[int]], miles: tuple[int, ...], leaf: int = LEAF) -> DataFrame:
+    """(method, miles, answered_again): crossings after the first place, within so many miles, of each method's maintained cells (and of grid cells: travel).
+
+    All methods are counted in one pass over the moves. cells: few sets of cells; they are looked up by the finest cell.
+    """
+    from .packed import lowest
+
+    session, names = walked_.sparkSession, list(cells)
+    look = session.createDataFrame([(c, *[lowest(c, cells[n], leaf) for n in names]) for c in range(4**leaf, 2 * 4**leaf)], "cid long, " + ", ".join(f"_{n} long" for n in names))
+    moves_ = walked_.withColumn("cid", cell_id("x", "y", leaf)).join(F.broadcast(look), "cid").withColumn("_travel", grid_region())  # one row for each finest cell
+    names, w = [*names, "travel"], Window.partitionBy("user_id").orderBy("ts", "event_id")
+    moves_ = moves_.select("far", *[F.col(f"_{n}").isNotNull().alias(f"in_{n}") for n in names], *[(F.lag(f"_{n}").over(w) != F.col(f"_{n}")).alias(n) for n in names])
+    total = moves_.agg(
+        *[F.max(f"in_{n}").alias(f"in_{n}") for n in names], *[F.coalesce(F.sum(F.when(F.col(n) & (F.col("far") <= x * 1000), 1)), F.lit(0)).cast("long").alias(f"{n}_{x}") for n in names for x in miles]
+    )
+    rows = F.array(*[F.struct(F.lit(n).alias("method"), F.lit(x).cast("int").alias("miles"), F.col(f"{n}_{x}").alias("answered_again"), F.col(f"in_{n}").alias("there")) for n in names for x in miles])
+    return total.select(F.explode(rows).alias("r")).select("r.*").where("there").drop("there")
+
+
 def updates(crossed: DataFrame, answers: DataFrame) -> DataFrame:
     """(user_id, ts, op, item_id): what is added and removed at each crossing.
 

@@ -39,6 +39,7 @@ CHANGED = [
     "pyramid_pair_rollup",
     "adaptive_storage_multi",
     "cont_updates_adaptive",
+    "continuous_work",
 ]
 
 
