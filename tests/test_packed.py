@@ -40,6 +40,7 @@ CHANGED = [
     "adaptive_storage_multi",
     "cont_updates_adaptive",
     "continuous_work",
+    "maintenance_growth",
 ]
 
 
