@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..functions.cells import ancestors, level_of
 from ..sources.store import materialize
 from ..sources.views import LEAF
-from . import cf, pyramid, travel
+from . import cf, packed, pyramid, travel
 
 
 @dataclass(frozen=True)
@@ -64,7 +64,7 @@ def predictor(ratings: DataFrame, model: DataFrame, queries: DataFrame, local: b
     return Lists(model, profiles, keys)
 
 
-def recommend(queries: DataFrame, ratings: DataFrame, model: DataFrame | None = None, cfg: Config = Config(), items: DataFrame | None = None, cells: DataFrame | None = None, lazy: bool = False) -> DataFrame:
+def recommend(queries: DataFrame, ratings: DataFrame, model: DataFrame | packed.Pyramid | None = None, cfg: Config = Config(), items: DataFrame | None = None, cells: DataFrame | None = None, lazy: bool = False) -> DataFrame:
     """Answers by the method that the class calls for: plain, partition-only, travel-only or combined.
 
     queries: (qid, user_id, x, y, cid), cid the finest cell. model: a pyramid with cid, or a
@@ -73,9 +73,13 @@ def recommend(queries: DataFrame, ratings: DataFrame, model: DataFrame | None =
 
     With a penalty a batch of queries goes through the items that their ratings' lists hold, which are as many at any number
     of items, and each task keeps the k best of a query before they are exchanged. lazy: early termination with predictions
-    on demand for the items within reach, nearest first, for few queries among few items.
+    on demand for the items within reach, nearest first, for few queries among few items, or with a packed pyramid as the model.
     """
     at_user, at_item = classify(ratings)
+    if isinstance(model, packed.Pyramid):
+        if not (at_user and at_item and lazy and items is not None and cells is not None):
+            raise ValueError("a packed pyramid answers by early termination, for given items and cells")
+        return packed.topk_lazy(model, queries, items, cells, cfg.k, max_rating=cfg.max_rating)
     if model is None:
         model = pyramid.build_complete(ratings, cfg.n, cfg.leaf) if at_user else cf.build_model(cf.item_similarity(ratings), cfg.n)
     if at_item:
