@@ -86,7 +86,8 @@ def register_recommend(spark: SparkSession, model, ratings, leaf: int = 4) -> No
 def register_recommend_in(spark: SparkSession) -> None:
     """The table function recommend_in(TABLE(rows) PARTITION BY (region), k): (user_id, rank, item_id, p_fp), at any size.
 
-    rows: (region, user_id, item_id, nbr, v). Entries of the region's model have no user and v is the similarity; ratings of
+    rows: those of operators.packed.region_rows, which hold a region's lists and the ratings of users who ask there in arrays, and
+    need no PARTITION BY. Or (region, user_id, item_id, nbr, v). Entries of the region's model have no user and v is the similarity; ratings of
     the users who ask there have no nbr and v is the rating. A task holds the rows of one region, never the whole snapshot.
     """
 
@@ -99,7 +100,12 @@ def register_recommend_in(spark: SparkSession) -> None:
 
         def eval(self, row, k: int):
             self.k = k
-            if row["user_id"] is None:
+            if "sim" in row:
+                from ..operators.packed import region_answers
+
+                for answer in region_answers(row, k):
+                    yield from zip(*[c.tolist() for c in answer])
+            elif row["user_id"] is None:
                 self.lists.setdefault(row["nbr"], []).append((row["item_id"], row["v"]))
             else:
                 self.own.setdefault(row["user_id"], {})[row["item_id"]] = row["v"]
